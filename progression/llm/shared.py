@@ -10,6 +10,8 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from progression.functions.shipping import ship
+
 #: Words are runs of anything but these ASCII blanks (fixed value).
 BLANK_CLASS = "[ \\x09-\\x0D]+"
 WORD_CLASS = "[^ \\x09-\\x0D]+"
@@ -58,3 +60,9 @@ def lower_ascii(text: Column) -> Column:
 def parts_for(spark: SparkSession, factor: int = 1) -> int:
     """Shuffle partitions of the session times ``factor``."""
     return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200"))) * factor
+
+
+def map_arrow(df: DataFrame, function, schema: str) -> DataFrame:
+    """``mapInArrow`` with this package at hand in the workers."""
+    ship(df.sparkSession)
+    return df.mapInArrow(function, schema)
