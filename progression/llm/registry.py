@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from progression.llm import phrases, quality, secrets, tokens
+from progression.llm import archives, mixing, phrases, quality, secrets, tokens
 
-MODULES = (secrets, tokens, quality, phrases)
+MODULES = (secrets, tokens, archives, mixing, quality, phrases)
 QUERIES = {k: v for m in MODULES for k, v in m.QUERIES.items()}
 ORACLES = {k: v for m in MODULES for k, v in m.ORACLES.items()}
