@@ -128,6 +128,16 @@ class PieceEncoder:
         return out, counts + 1
 
 
+_encoders: dict[str, PieceEncoder] = {}
+
+
+def encoder_for(path: str) -> PieceEncoder:
+    """The encoder of this worker process; what it has learnt serves its later tasks."""
+    if path not in _encoders:
+        _encoders[path] = PieceEncoder(path)
+    return _encoders[path]
+
+
 class WaveletMatrix:
     """Bit planes of a sequence with rank and select."""
 
@@ -275,7 +285,7 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, shard_tokens: int =
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         part, seq = TaskContext.get().partitionId(), 0
-        encoder = PieceEncoder(tokenizer)
+        encoder = encoder_for(tokenizer)
         held, size = [], 0
 
         def flush() -> pa.RecordBatch:
