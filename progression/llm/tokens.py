@@ -62,23 +62,31 @@ class PieceEncoder:
     def _reset(self) -> None:
         self.keys = np.zeros(0, U)
         self.at = np.zeros(0, np.int64)
-        self.length = np.zeros(0, np.int32)
+        self.length = np.zeros(0, np.int64)
         self.held = np.zeros(0, self.kind)
 
-    def _fresh(self, pieces: list[bytes]) -> list[np.ndarray]:
-        """Encode new pieces; plain ones (one space, in front) go through in one long string."""
-        out: list = [None] * len(pieces)
-        plain = [k for k, p in enumerate(pieces) if p[:1] == b" " and p.count(b" ") == 1]
-        if plain:
-            ids = np.array(self.tokenizer.encode_batch_fast([b"".join(pieces[k] for k in plain).decode("utf-8", "replace")], add_special_tokens=False)[0].ids, self.kind)
-            cuts = np.flatnonzero(self.opens[ids])
-            if len(cuts) == len(plain) and (not len(cuts) or cuts[0] == 0):
-                for k, part in zip(plain, np.split(ids, cuts[1:]), strict=True):
-                    out[k] = part
-        rest = [k for k, x in enumerate(out) if x is None]
-        for k, e in zip(rest, self.tokenizer.encode_batch_fast([pieces[k].decode("utf-8", "replace") for k in rest], add_special_tokens=False), strict=True):
-            out[k] = np.array(e.ids, self.kind)
-        return out
+    def _fresh(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of new pieces one after another and how many each has; plain ones (one space, in front) go through in one long string."""
+        plain = np.array([p[:1] == b" " and p.count(b" ") == 1 for p in pieces])
+        apart, size = np.flatnonzero(~plain), np.zeros(len(pieces), np.int64)
+        joined = np.zeros(0, self.kind)
+        if plain.any():
+            text = b"".join(p for p, ok in zip(pieces, plain.tolist(), strict=True) if ok).decode("utf-8", "replace")
+            joined = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, self.kind)
+            cuts = np.flatnonzero(self.opens[joined])
+            if len(cuts) == plain.sum() and cuts[0] == 0:
+                size[plain] = np.diff(np.append(cuts, len(joined)))
+            else:
+                apart, joined = np.arange(len(pieces)), joined[:0]
+        alone = [np.array(e.ids, self.kind) for e in self.tokenizer.encode_batch_fast([pieces[k].decode("utf-8", "replace") for k in apart], add_special_tokens=False)]
+        size[apart] = [len(x) for x in alone]
+        out = np.empty(size.sum(), self.kind)
+        own = np.zeros(len(pieces), bool)
+        own[apart] = True
+        mask = np.repeat(own, size)
+        out[~mask] = joined
+        out[mask] = np.concatenate([*alone, joined[:0]])
+        return out, size
 
     def encode(self, data: np.ndarray, offsets: np.ndarray, end_id: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all rows one after another, the end id behind each, and the number of ids of each row."""
@@ -94,7 +102,13 @@ class PieceEncoder:
             ends = np.append(starts[1:], n)
             up, down = powers(n)
             hashed = mix(np.add.reduceat(_BYTE[data] * up[:n], starts) * down[starts] ^ (ends - starts).astype(U))
-            uniq, sample, inverse = np.unique(hashed, return_index=True, return_inverse=True)
+            order = np.argsort(hashed)
+            ranked = hashed[order]
+            first = np.ones(len(ranked), bool)
+            first[1:] = ranked[1:] != ranked[:-1]
+            uniq, sample = ranked[first], order[first]
+            inverse = np.empty(len(ranked), np.int64)
+            inverse[order] = np.cumsum(first) - 1
             known = np.zeros(len(uniq), bool)
             if len(self.keys):
                 pos = np.minimum(np.searchsorted(self.keys, uniq), len(self.keys) - 1)
@@ -105,15 +119,14 @@ class PieceEncoder:
                     self._reset()
                     new = np.arange(len(uniq))
                 raw = data.tobytes()
-                ids = self._fresh([raw[a:b] for a, b in zip(starts[sample[new]].tolist(), ends[sample[new]].tolist(), strict=True)])
-                length = np.array([len(x) for x in ids], np.int32)
-                at = len(self.held) + np.concatenate([[0], np.cumsum(length[:-1], dtype=np.int64)])
-                self.held = np.concatenate([self.held, *ids])
+                ids, length = self._fresh([raw[a:b] for a, b in zip(starts[sample[new]].tolist(), ends[sample[new]].tolist(), strict=True)])
+                at = len(self.held) + np.cumsum(length) - length
+                self.held = np.concatenate([self.held, ids])
                 keys = np.concatenate([self.keys, uniq[new]])
                 order = np.argsort(keys, kind="stable")
                 self.keys, self.at, self.length = keys[order], np.concatenate([self.at, at])[order], np.concatenate([self.length, length])[order]
             pos = np.searchsorted(self.keys, uniq)
-            size = self.length[pos].astype(np.int64)[inverse]
+            size = self.length[pos][inverse]
             begin = self.at[pos][inverse]
             before = np.concatenate([[0], np.cumsum(size)])
             piece = np.concatenate([np.searchsorted(starts, offsets[:-1]), [len(starts)]])
