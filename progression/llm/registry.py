@@ -2,8 +2,8 @@
 
 from __future__ import annotations
 
-from progression.llm import archives, mixing, phrases, pseudonyms, quality, secrets, tokens
+from progression.llm import archives, mixing, phrases, pseudonyms, quality, secrets, similar, tokens
 
-MODULES = (secrets, tokens, archives, pseudonyms, mixing, quality, phrases)
+MODULES = (secrets, tokens, archives, pseudonyms, mixing, similar, quality, phrases)
 QUERIES = {k: v for m in MODULES for k, v in m.QUERIES.items()}
 ORACLES = {k: v for m in MODULES for k, v in m.ORACLES.items()}
