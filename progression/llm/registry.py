@@ -2,8 +2,9 @@
 
 from __future__ import annotations
 
+import corpus_pipeline
 from progression.llm import archives, mixing, phrases, pseudonyms, quality, secrets, similar, tokens
 
 MODULES = (secrets, tokens, archives, pseudonyms, mixing, similar, quality, phrases)
-QUERIES = {k: v for m in MODULES for k, v in m.QUERIES.items()}
-ORACLES = {k: v for m in MODULES for k, v in m.ORACLES.items()}
+QUERIES = {k: v for m in MODULES for k, v in m.QUERIES.items()} | {"pipeline": corpus_pipeline.run}
+ORACLES = {k: v for m in MODULES for k, v in m.ORACLES.items()} | ({"pipeline": corpus_pipeline.ORACLE_SQL} if corpus_pipeline.ORACLE_SQL else {})
