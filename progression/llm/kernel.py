@@ -9,6 +9,7 @@ chance near 2**-60.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -77,6 +78,16 @@ def text_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.uint8)[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
+_libc = ctypes.CDLL(None)
+
+
+def trim() -> None:
+    """Give freed memory back to the system, so that pooled workers stay small."""
+    pa.default_memory_pool().release_unused()
+    if hasattr(_libc, "malloc_trim"):
+        _libc.malloc_trim(0)
+
+
 def chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
     """Runs of whole rows of about ``limit`` bytes: first row, end row, bytes, offsets from 0."""
     data, offsets = text_buffer(column)
@@ -86,6 +97,7 @@ def chunks(column: pa.Array, limit: int = CHUNK_BYTES) -> Iterator[tuple[int, in
         to = min(to, n)
         yield at, to, data[offsets[at] : offsets[to]], offsets[at : to + 1] - offsets[at]
         at = to
+    trim()
 
 
 def words(data: np.ndarray, offsets: np.ndarray, is_word: np.ndarray, lower: bool = True):

@@ -26,13 +26,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from progression.llm.kernel import _BYTE, U, chunks, mix, powers
+from progression.llm.kernel import _BYTE, U, chunks, mix, powers, trim
 from progression.llm.shared import fresh_path, map_arrow, materialise, table
 
 END_ID = 2
 VOCABULARY = "byte_bpe_50k.json"
 #: Tokens per shard: the file stays near this many times two bytes at most.
-SHARD_TOKENS = 4 << 20
+SHARD_TOKENS = 2 << 20
+#: Text bytes encoded at a time.
+ENCODE_BYTES = 1 << 20
 _RANK_BITS = 1024
 
 #: Bytes that may follow a space at which a text is cut: visible ASCII and lead bytes of characters that are no blanks.
@@ -60,10 +62,35 @@ class PieceEncoder:
         self._reset()
 
     def _reset(self) -> None:
-        self.keys = np.zeros(0, U)
-        self.at = np.zeros(0, np.int64)
-        self.length = np.zeros(0, np.int64)
-        self.held = np.zeros(0, self.kind)
+        """Two sorted tables of piece hash, place and number of ids: a large one and a small one that grows into it."""
+        none = lambda: (np.zeros(0, U), np.zeros(0, np.uint32), np.zeros(0, np.uint16))
+        self.tables = [none(), none()]
+        self.flat = np.zeros(0, self.kind)
+
+    @staticmethod
+    def _merge(one: tuple, two: tuple) -> tuple:
+        keys = np.concatenate([one[0], two[0]])
+        order = np.argsort(keys, kind="stable").astype(np.uint32)
+        return keys[order], np.concatenate([one[1], two[1]])[order], np.concatenate([one[2], two[2]])[order]
+
+    def _look(self, uniq: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Place and number of the ids of pieces, and which are known."""
+        at, size, known = np.zeros(len(uniq), np.int64), np.zeros(len(uniq), np.int64), np.zeros(len(uniq), bool)
+        for keys, places, sizes in self.tables:
+            if len(keys):
+                pos = np.minimum(np.searchsorted(keys, uniq), len(keys) - 1)
+                hit = keys[pos] == uniq
+                at[hit], size[hit] = places[pos[hit]], sizes[pos[hit]]
+                known |= hit
+        return at, size, known
+
+    def _learn(self, keys: np.ndarray, ids: np.ndarray, size: np.ndarray) -> None:
+        at = len(self.flat) + np.cumsum(size) - size
+        self.flat = np.concatenate([self.flat, ids])
+        order = np.argsort(keys)
+        self.tables[1] = self._merge(self.tables[1], (keys[order], at[order].astype(np.uint32), size[order].astype(np.uint16)))
+        if len(self.tables[1][0]) > self.most // 16:
+            self.tables = [self._merge(*self.tables), (np.zeros(0, U), np.zeros(0, np.uint32), np.zeros(0, np.uint16))]
 
     def _fresh(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of new pieces one after another and how many each has; plain ones (one space, in front) go through in one long string."""
@@ -71,8 +98,9 @@ class PieceEncoder:
         apart, size = np.flatnonzero(~plain), np.zeros(len(pieces), np.int64)
         joined = np.zeros(0, self.kind)
         if plain.any():
-            text = b"".join(p for p, ok in zip(pieces, plain.tolist(), strict=True) if ok).decode("utf-8", "replace")
-            joined = np.array(self.tokenizer.encode_batch_fast([text], add_special_tokens=False)[0].ids, self.kind)
+            own = [p for p, ok in zip(pieces, plain.tolist(), strict=True) if ok]
+            parts = (b"".join(own[k : k + 8192]).decode("utf-8", "replace") for k in range(0, len(own), 8192))
+            joined = np.concatenate([np.array(self.tokenizer.encode_batch_fast([x], add_special_tokens=False)[0].ids, self.kind) for x in parts])
             cuts = np.flatnonzero(self.opens[joined])
             if len(cuts) == plain.sum() and cuts[0] == 0:
                 size[plain] = np.diff(np.append(cuts, len(joined)))
@@ -109,29 +137,25 @@ class PieceEncoder:
             uniq, sample = ranked[first], order[first]
             inverse = np.empty(len(ranked), np.int64)
             inverse[order] = np.cumsum(first) - 1
-            known = np.zeros(len(uniq), bool)
-            if len(self.keys):
-                pos = np.minimum(np.searchsorted(self.keys, uniq), len(self.keys) - 1)
-                known = self.keys[pos] == uniq
+            at, length, known = self._look(uniq)
             new = np.flatnonzero(~known)
             if len(new):
-                if len(self.keys) + len(new) > self.most and len(self.keys):
-                    self._reset()
-                    new = np.arange(len(uniq))
                 raw = data.tobytes()
-                ids, length = self._fresh([raw[a:b] for a, b in zip(starts[sample[new]].tolist(), ends[sample[new]].tolist(), strict=True)])
-                at = len(self.held) + np.cumsum(length) - length
-                self.held = np.concatenate([self.held, ids])
-                keys = np.concatenate([self.keys, uniq[new]])
-                order = np.argsort(keys, kind="stable")
-                self.keys, self.at, self.length = keys[order], np.concatenate([self.at, at])[order], np.concatenate([self.length, length])[order]
-            pos = np.searchsorted(self.keys, uniq)
-            size = self.length[pos][inverse]
-            begin = self.at[pos][inverse]
+                wanted = [raw[a:b] for a, b in zip(starts[sample[new]].tolist(), ends[sample[new]].tolist(), strict=True)]
+                ids, fresh = self._fresh(wanted)
+                at[new], length[new] = len(self.flat) + np.cumsum(fresh) - fresh, fresh
+                source = np.concatenate([self.flat, ids]) if fresh.max() > 0xFFFF else None
+                if source is None:
+                    self._learn(uniq[new], ids, fresh)
+            else:
+                source = None
+            size, begin = length[inverse], at[inverse]
             before = np.concatenate([[0], np.cumsum(size)])
             piece = np.concatenate([np.searchsorted(starts, offsets[:-1]), [len(starts)]])
             counts = before[piece[1:]] - before[piece[:-1]]
-            flat = self.held[np.repeat(begin - before[:-1], size) + np.arange(before[-1])]
+            flat = (self.flat if source is None else source)[np.repeat(begin - before[:-1], size) + np.arange(before[-1])]
+            if sum(len(t[0]) for t in self.tables) > self.most:
+                self._reset()
         else:
             counts, flat = np.zeros(rows, np.int64), np.zeros(0, self.kind)
         if end_id is None:
@@ -309,13 +333,14 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, shard_tokens: int =
             doc_id = batch.column(0)
             known = np.asarray(doc_id.is_valid())
             numbers = doc_id.fill_null(0).to_numpy()
-            for at, to, data, offsets in chunks(batch.column(1)):
+            for at, to, data, offsets in chunks(batch.column(1), ENCODE_BYTES):
                 ids, counts = encoder.encode(data, offsets, end_id)
                 held.append((numbers[at:to], known[at:to], counts, ids))
                 size += len(ids)
                 if size >= shard_tokens:
                     yield flush()
                     held, size, seq = [], 0, seq + 1
+                    trim()
         if held:
             yield flush()
 
@@ -342,6 +367,7 @@ def read_shards(spark: SparkSession, path: str) -> DataFrame:
                 yield pa.RecordBatch.from_pydict(
                     {"part": np.full(n, part), "seq": np.full(n, seq), "doc_id": pa.array(doc_ids, pa.int64(), mask=~known), "offset": ends - counts, "n_tokens": counts, "ids_crc32": pa.array(crc, pa.int64())}
                 )
+                trim()
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("content")
     return map_arrow(files, decode, "part long, seq long, doc_id long, offset long, n_tokens long, ids_crc32 long")
