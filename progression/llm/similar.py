@@ -28,26 +28,21 @@ import math
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.functions.shipping import ship
-from progression.llm.components import components
+from progression.llm.joining import linked_components, meet
 from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, words
-from progression.llm.shared import map_arrow, materialise, parts_for, table
+from progression.llm.shared import map_arrow, materialise, table
 
 SHINGLE = 3
 #: Similarity 100 * common >= PERCENT * union.
 PERCENT = 90
 #: Weight of a false candidate against a signature row in the cost model.
 PAIR_COST = 8.0
-#: Signatures that a task gathers before it sends them on.
-FLUSH = 1 << 20
 #: Up to this many candidate nodes (16 bytes each) their list is broadcast; beyond, it is joined by shuffle.
 BROADCAST_ROWS = 500_000
-STAR_ROUNDS = 3
 _LOW = U(0xFFFFFFFF)
 
 
@@ -183,74 +178,16 @@ def band_counts(nodes: DataFrame, percent: int) -> Bands:
 
 
 def shared_signatures(docs: DataFrame, bands: Bands, size: int = SHINGLE, text: str = "text") -> DataFrame:
-    """``sig, node`` of all signatures that several nodes have.
-
-    A task sorts its own signatures first: those it sees at several nodes are
-    passed on as they are, and only their least node goes on to meet other
-    tasks' nodes. Signatures travel as packed arrays by hash range, so a range
-    holds at most one entry for each task and signature.
-    """
-    ranges = parts_for(docs.sparkSession, 2)
-
-    def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
-        serial = -1 - TaskContext.get().partitionId()
-        held: list[tuple[np.ndarray, np.ndarray]] = []
-
-        def flush() -> pa.RecordBatch:
-            sig, node = (np.concatenate([h[k] for h in held]) for k in (0, 1))
-            order = np.lexsort((node, sig))
-            sig, node = sig[order], node[order]
-            twin = np.zeros(len(sig), bool)
-            twin[1:] = (sig[1:] == sig[:-1]) & (node[1:] == node[:-1])
-            sig, node = sig[~twin], node[~twin]
-            lead = np.ones(len(sig), bool)
-            lead[1:] = sig[1:] != sig[:-1]
-            crowd = ~lead
-            crowd[:-1] |= ~lead[1:]
-            part = (sig[lead] >> U(32)) * U(ranges) >> U(32)
-            cuts = np.searchsorted(part, np.arange(ranges + 1))
-            rows = [(serial, sig[crowd].tobytes(), node[crowd].tobytes())] if crowd.any() else []
-            s, d = sig[lead], node[lead]
-            rows += [(k, s[a:b].tobytes(), d[a:b].tobytes()) for k, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)) if b > a]
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["part", "sigs", "nodes"])
-
-        total = 0
+    """``sig, node`` of all signatures that several nodes have."""
+
+    def signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
         for batch in batches:
             for _, _, data, offsets in chunks(batch.column(0)):
                 sets = shingle_sets(data, offsets, size)
                 sig, owner = bands.signatures(sets)
-                if len(sig):
-                    ids = np.array([fingerprint(s) if len(s) else 0 for s in sets], np.int64)
-                    held.append((sig, ids[owner]))
-                    total += len(sig)
-                if total >= FLUSH:
-                    yield flush()
-                    held, total = [], 0
-        if held:
-            yield flush()
-
-    def meet(pdf: pd.DataFrame) -> pd.DataFrame:
-        sig = np.frombuffer(b"".join(pdf.sigs), U)
-        node = np.frombuffer(b"".join(pdf.nodes), np.int64)
-        if pdf.part.iloc[0] >= 0:
-            order = np.lexsort((node, sig))
-            sig, node = sig[order], node[order]
-            same = np.zeros(len(sig), bool)
-            same[1:] = sig[1:] == sig[:-1]
-            twin = same.copy()
-            twin[1:] &= node[1:] == node[:-1]
-            sig, node = sig[~twin], node[~twin]
-            same = np.zeros(len(sig) + 1, bool)
-            same[1:-1] = sig[1:] == sig[:-1]
-            crowd = same[:-1] | same[1:]
-            sig, node = sig[crowd], node[crowd]
-        return pd.DataFrame({"sig": sig.astype(np.int64), "node": node})
-
-    ship(docs.sparkSession)
-    sent = docs.select(F.col(text).alias("text")).mapInArrow(emit, "part long, sigs binary, nodes binary")
-    return materialise(sent.groupBy("part").applyInPandas(meet, "sig long, node long"), "signatures")
+                yield sig, np.array([fingerprint(s) if len(s) else 0 for s in sets], np.int64)[owner]
+
+    return meet(docs.select(F.col(text).alias("text")), signatures)
 
 
 def set_table(docs: DataFrame, wanted: DataFrame, size: int = SHINGLE, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -303,34 +240,23 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
 def link_components(docs: DataFrame, nodes: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """``node, root`` of all nodes that are linked with another one."""
-    bands = band_counts(nodes, percent)
-    groups = shared_signatures(docs, bands, size)
+    groups = shared_signatures(docs, band_counts(nodes, percent), size)
     holders = nodes.where("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
-    wanted = holders.join(groups.select("node").distinct(), "node")
-    sets = set_table(docs, wanted, size)
-    label = groups.select("node", F.col("node").alias("root")).limit(0)
-    links = tried = None
-    for turn in range(STAR_ROUNDS + 1):
-        placed = groups.join(label, "node", "left").select("sig", "node", F.coalesce("root", "node").alias("root")) if turn else groups.select("sig", "node", F.col("node").alias("root"))
-        spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.min_by("node", F.struct(F.xxhash64("root", F.lit(turn)), F.xxhash64("node", F.lit(turn)))).alias("hub")).where("r0 <> r1")
-        live = placed.join(spread, "sig")
-        if turn < STAR_ROUNDS:
-            hub = placed.select("sig", F.col("node").alias("hub"), F.col("root").alias("hub_root"))
-            pairs = live.join(hub, ["sig", "hub"]).where("root <> hub_root").select("node", "hub")
-        else:
-            other = placed.select("sig", F.col("node").alias("hub"), F.col("root").alias("other_root"))
-            pairs = live.select("sig", "node", "root").join(other, "sig").where("root < other_root").select("node", "hub")
-        pairs = pairs.select(F.least("node", "hub").alias("a"), F.greatest("node", "hub").alias("b")).distinct()
-        if tried is not None:
-            pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = materialise(pairs, "pairs")
-        if pairs.isEmpty():
-            break
-        found = materialise(verify(pairs, sets, percent), "links")
-        tried = pairs if tried is None else tried.union(pairs)
-        links = found if links is None else links.union(found)
-        label = materialise(components(links), "components")
-    return label
+    sets = set_table(docs, holders.join(groups.select("node").distinct(), "node"), size)
+    def tokens(live: DataFrame) -> DataFrame:
+        """The shingles of the nodes in question; linked sets share one of the first ``size - ceil(share * size) + 1``."""
+
+        def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                for node, blob in zip(batch.column(0), batch.column(1), strict=True):
+                    own = np.frombuffer(blob.as_py(), np.int64)
+                    n = len(own)
+                    yield pa.RecordBatch.from_arrays([pa.array(np.full(n, node.as_py())), pa.array(own), pa.array(np.full(n, n)), pa.array(np.full(n, n - -(-percent * n // 100) + 1))], names=["node", "token", "size", "keep"])
+
+        return map_arrow(sets.join(live, "node").select("node", "members"), spread, "node long, token long, size long, keep long")
+
+    within = lambda a, b: f"100 * least({a}, {b}) >= {percent} * greatest({a}, {b})"
+    return linked_components(groups, lambda pairs: verify(pairs, sets, percent), tokens, within)
 
 
 def similarity_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
