@@ -25,6 +25,8 @@ from progression.llm.shared import materialise, parts_for
 #: Signatures that a task gathers before it sends them on.
 FLUSH = 1 << 20
 STAR_ROUNDS = 3
+#: Words of 64 bits in a parity sketch.
+SKETCH_WORDS = 8
 _ROLE = U(1)
 
 
@@ -128,28 +130,54 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
     return materialise(met.select("sig", "node").join(indexed, "sig", "left_semi"), "signatures")
 
 
-def rare_pairs(placed: DataFrame, tokens: DataFrame, within: Callable[[str, str], str]) -> DataFrame:
+def node_tokens(batches: Iterator[pa.RecordBatch], read: Callable[[bytes], tuple[np.ndarray, int]]) -> Iterator[pa.RecordBatch]:
+    """Rows ``node, size, keep, tokens, sketch`` of (node, blob) batches; ``read`` gives a blob's tokens and ``keep``.
+
+    The sketch has one bit for each hash bucket, whether an odd number of
+    tokens fall there: two sets differ in at least as many tokens as bits.
+    """
+    for batch in batches:
+        rows = []
+        for node, blob in zip(batch.column(0), batch.column(1), strict=True):
+            own, keep = read(blob.as_py())
+            odd = np.bincount((own.view(U) >> U(40)) % U(64 * SKETCH_WORDS), minlength=64 * SKETCH_WORDS) & 1
+            rows.append((node.as_py(), len(own), keep, own, np.packbits(odd.astype(bool), bitorder="little").view(np.int64)))
+        if rows:
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["node", "size", "keep", "tokens", "sketch"])
+
+
+TOKENS = "node long, size long, keep long, tokens array<long>, sketch array<long>"
+
+
+def rare_pairs(placed: DataFrame, tokens: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
     """Pairs of nodes (``a, b``) of different roots that share one of their rarest tokens.
 
-    ``tokens`` has ``node, token, size, keep``: linked nodes share at least one
-    of the ``keep`` first tokens of each, in whatever common order. Tokens are
-    ordered by how many nodes have them, and those of a single node, which no
-    other can share, only use up places. ``within`` gives the condition on two
-    sizes that linked nodes meet.
+    ``tokens`` has ``node, size, keep, tokens, sketch`` (see ``node_tokens``):
+    linked nodes share at least one of the ``keep`` first tokens of each, in
+    whatever common order. Tokens are ordered by how many nodes have them, and
+    those of a single node, which no other can share, only use up places.
+    ``overlap`` gives SQL for the least number of tokens that linked nodes of
+    two sizes share: what a pair has left from its first shared token on must
+    reach it, and the sketches must not differ in more bits than it allows.
     """
-    tokens = materialise(tokens, "tokens")
+    held = materialise(tokens, "tokens")
+    tokens = held.select("node", "size", "keep", F.explode("tokens").alias("token"))
     common = tokens.groupBy("token").agg(F.count("*").alias("df")).where("df > 1")
     shared = tokens.join(common, "token")
     place = F.row_number().over(Window.partitionBy("node").orderBy("df", "token"))
     lone = F.col("size") - F.count("*").over(Window.partitionBy("node"))
-    first = shared.withColumn("place", place).withColumn("lone", lone).where("place + lone <= keep").select("node", "token", "size")
-    first = materialise(first.join(placed, "node"), "rare")
-    other = first.select("token", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size")])
-    pairs = first.join(other, "token").where(f"node < node_2 AND root <> root_2 AND {within('size', 'size_2')}")
+    first = shared.withColumn("place", place).withColumn("lone", lone).selectExpr("node", "token", "size", "keep", "place + lone AS at").where("at <= keep").drop("keep")
+    first = materialise(first.join(placed, "node").join(held.select("node", "sketch"), "node"), "rare")
+    other = first.select("token", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "at", "sketch")])
+    left = "1 + least(size - at, size_2 - at_2)"
+    differ = " + ".join(f"bit_count(sketch[{k}] ^ sketch_2[{k}])" for k in range(SKETCH_WORDS))
+    least = overlap("size", "size_2")
+    pairs = first.join(other, "token").where(f"node < node_2 AND root <> root_2 AND {left} >= {least} AND {differ} <= size + size_2 - 2 * {least}")
     return pairs.select(F.col("node").alias("a"), F.col("node_2").alias("b"))
 
 
-def linked_components(groups: DataFrame, verify: Callable[[DataFrame], DataFrame], tokens: Callable[[DataFrame], DataFrame], within: Callable[[str, str], str], stars: int = STAR_ROUNDS) -> DataFrame:
+def linked_components(groups: DataFrame, verify: Callable[[DataFrame], DataFrame], tokens: Callable[[DataFrame], DataFrame], overlap: Callable[[str, str], str], stars: int = STAR_ROUNDS) -> DataFrame:
     """``node, root`` of all nodes with a link.
 
     ``verify`` keeps the linked ones of pairs (``a, b``). Every round compares,
@@ -170,7 +198,7 @@ def linked_components(groups: DataFrame, verify: Callable[[DataFrame], DataFrame
             pairs = pairs.select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b"))
         else:
             live = placed.join(spread.select("sig"), "sig").select("node", "root").distinct()
-            pairs = rare_pairs(live, tokens(live.select("node")), within)
+            pairs = rare_pairs(live, tokens(live.select("node")), overlap)
         pairs = pairs.distinct()
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")

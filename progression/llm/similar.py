@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.joining import linked_components, meet
+from progression.llm.joining import TOKENS, linked_components, meet, node_tokens
 from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, words
 from progression.llm.shared import map_arrow, materialise, table
 
@@ -246,17 +246,14 @@ def link_components(docs: DataFrame, nodes: DataFrame, size: int = SHINGLE, perc
     def tokens(live: DataFrame) -> DataFrame:
         """The shingles of the nodes in question; linked sets share one of the first ``size - ceil(share * size) + 1``."""
 
-        def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                for node, blob in zip(batch.column(0), batch.column(1), strict=True):
-                    own = np.frombuffer(blob.as_py(), np.int64)
-                    n = len(own)
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(n, node.as_py())), pa.array(own), pa.array(np.full(n, n)), pa.array(np.full(n, n - -(-percent * n // 100) + 1))], names=["node", "token", "size", "keep"])
+        def read(blob: bytes) -> tuple[np.ndarray, int]:
+            own = np.frombuffer(blob, np.int64)
+            return own, len(own) - -(-percent * len(own) // 100) + 1
 
-        return map_arrow(sets.join(live, "node").select("node", "members"), spread, "node long, token long, size long, keep long")
+        return map_arrow(sets.join(live, "node").select("node", "members"), lambda batches: node_tokens(batches, read), TOKENS)
 
-    within = lambda a, b: f"100 * least({a}, {b}) >= {percent} * greatest({a}, {b})"
-    return linked_components(groups, lambda pairs: verify(pairs, sets, percent), tokens, within)
+    overlap = lambda a, b: f"({percent} * ({a} + {b}) / {100 + percent}.0)"
+    return linked_components(groups, lambda pairs: verify(pairs, sets, percent), tokens, overlap)
 
 
 def similarity_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
