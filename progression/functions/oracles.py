@@ -16,6 +16,12 @@ LOGS = {
 _W = "(PARTITION BY user_id ORDER BY ts, seq ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)"
 
 
+def double(x: float) -> str:
+    """A number as a DOUBLE literal (a plain one would be a decimal)."""
+    text = repr(float(x))
+    return text if "e" in text else f"{text}e0"
+
+
 def milestone_sql(kind: str, *args) -> str:
     """The running condition of a milestone."""
     if kind == "first":
@@ -69,14 +75,14 @@ def decode_ctes(model: StageModel, steps: str = "steps", end: str = "observed")
     """Recursive CTEs: ``f`` suffix scores per position, ``path`` (user_id, pos, stage), ``scores`` (user_id, score), ``a`` assigned steps."""
     k = model.spec.open
     t = model.logs()
-    lit = lambda x: repr(float(x))
+    lit = double
     by_item = lambda column, row, names: f"CASE {column} " + " ".join(f"WHEN {n} THEN {lit(x)}" for n, x in zip(names, row, strict=True)) + " END"
     acts = [f"'{a}'" for a in model.spec.actions]
     obs = []
     for s in range(k):
         wait = by_item("gap", t["wait"][s], range(t["wait"].shape[1]))
-        obs.append(f"{by_item('action', t['emit'][s], acts)} + CASE WHEN pos = 1 OR gap IS NULL THEN 0.0 ELSE {wait} END AS o{s}")
-    fin = [("0.0" if end == "ignore" else f"CASE WHEN hit = 1 THEN {lit(t['hit'][s])} ELSE {lit(t['miss'][s])} END") for s in range(k)]
+        obs.append(f"{by_item('action', t['emit'][s], acts)} + CASE WHEN pos = 1 OR gap IS NULL THEN 0e0 ELSE {wait} END AS o{s}")
+    fin = [("0e0" if end == "ignore" else f"CASE WHEN hit = 1 THEN {lit(t['hit'][s])} ELSE {lit(t['miss'][s])} END") for s in range(k)]
     on = lambda s, f: [f"{lit(t['move'][s, to])} + {f}f{to}" for to in range(s, k)]
     best = lambda s, f: f"greatest({', '.join(on(s, f))})"
 

@@ -226,12 +226,12 @@ def assign_chunked(seqs: DataFrame, model: StageModel, end: str = "observed", ch
             entering.append(state)
             state = int((np.asarray(m).reshape(k, k)[state] + after).argmax())
             leaving.append(state)
-        return pdf[["user_id", "begin"]].assign(entering=entering, leaving=leaving, tail=[list(t) for t in tails[1:]], score=float(tails[0][0]))
+        return pdf[["user_id", "begin"]].assign(entering=entering, leaving=leaving, after=[list(t) for t in tails[1:]], score=float(tails[0][0]))
 
     def trace(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for pdf in batches:
             out = []
-            for acts, gaps, state, tail in zip(pdf.acts, pdf.gaps, pdf.entering, pdf.tail, strict=True):
+            for acts, gaps, state, tail in zip(pdf.acts, pdf.gaps, pdf.entering, pdf.after, strict=True):
                 obs = scores(np.asarray(acts, np.int64), np.asarray(gaps, np.int64))
                 back, f = np.zeros(obs.shape, np.int8), np.asarray(tail)
                 for j in range(len(obs) - 1, -1, -1):
@@ -246,7 +246,7 @@ def assign_chunked(seqs: DataFrame, model: StageModel, end: str = "observed", ch
     ship(seqs.sparkSession)
     parts = F.transform(F.sequence(F.lit(0), F.greatest(F.col("n") - 1, F.lit(0)), F.lit(chunk)), lambda a: F.struct(a.alias("begin"), F.slice("acts", a + 1, F.lit(chunk)).alias("acts"), F.slice("gaps", a + 1, F.lit(chunk)).alias("gaps")))
     pieces = seqs.where("n > 0").select("user_id", "hit", "n", F.explode(parts).alias("p")).select("user_id", "hit", "n", "p.*")
-    folded = pieces.mapInPandas(matrix, "user_id long, hit int, n int, begin int, m array<double>").groupBy("user_id").applyInPandas(fold, "user_id long, begin int, entering int, leaving int, tail array<double>, score double")
+    folded = pieces.mapInPandas(matrix, "user_id long, hit int, n int, begin int, m array<double>").groupBy("user_id").applyInPandas(fold, "user_id long, begin int, entering int, leaving int, after array<double>, score double")
     traced = pieces.select("user_id", "begin", "acts", "gaps").join(folded, ["user_id", "begin"]).mapInPandas(trace, "user_id long, begin int, score double, stages array<tinyint>")
     whole = traced.groupBy("user_id").agg(F.first("score").alias("score"), F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("begin", "stages"))), lambda x: x["stages"])).alias("stages"))
     none = F.when(F.lit(end == "ignore"), 0.0).when(F.col("hit") == 1, float(tables["hit"][0])).otherwise(float(tables["miss"][0]))

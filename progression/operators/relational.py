@@ -261,7 +261,7 @@ def fn_math(s, d):
     return t(s, d, "events").where("value >= 0").select("event_id", F.round(F.log(v + 1), 6).alias("l"), F.round(F.sqrt(v), 6).alias("r"), F.floor(v).cast("double").alias("f"), (F.round(v).cast("long") % 7).alias("m"), F.greatest(v, F.lit(10.0)).alias("g"))
 
 
-@query("SELECT user_id, len(list_distinct(list(event_type))) AS kinds, array_to_string(list_sort(list_distinct(list(event_type))), ',') AS names, list_contains(list(event_type), 'purchase') AS bought, list_sum([x FOR x IN list(event_id) IF x % 2 = 0]) AS even_sum FROM events GROUP BY user_id")
+@query("SELECT user_id, len(list_distinct(list(event_type))) AS kinds, array_to_string(list_sort(list_distinct(list(event_type))), ',') AS names, list_contains(list(event_type), 'purchase') AS bought, CAST(list_sum([x FOR x IN list(event_id) IF x % 2 = 0]) AS BIGINT) AS even_sum FROM events GROUP BY user_id")
 def fn_array(s, d):
     g = t(s, d, "events").groupBy("user_id").agg(F.collect_list("event_type").alias("k"), F.collect_list("event_id").alias("i"))
     total = F.aggregate(F.filter("i", lambda x: x % 2 == 0), F.lit(0).cast("long"), lambda a, x: a + x)

@@ -158,16 +158,16 @@ add(
 def _enumerated() -> str:
     """All monotone paths of three stages, as two change points, scored and compared."""
     t = TURN_MODEL.logs()
-    emit = "CASE stage " + " ".join(f"WHEN {s + 1} THEN CASE action " + " ".join(f"WHEN '{a}' THEN {float(x)!r}" for a, x in zip(TURNS, t["emit"][s], strict=True)) + " END" for s in range(3)) + " END"
-    move = "CASE before * 10 + stage " + " ".join(f"WHEN {(s + 1) * 10 + q + 1} THEN {float(t['move'][s, q])!r}" for s in range(3) for q in range(s, 3)) + " END"
-    end = lambda name: "CASE stage " + " ".join(f"WHEN {s + 1} THEN {float(t[name][s])!r}" for s in range(3)) + " END"
+    emit = "CASE stage " + " ".join(f"WHEN {s + 1} THEN CASE action " + " ".join(f"WHEN '{a}' THEN {o.double(x)}" for a, x in zip(TURNS, t["emit"][s], strict=True)) + " END" for s in range(3)) + " END"
+    move = "CASE before * 10 + stage " + " ".join(f"WHEN {(s + 1) * 10 + q + 1} THEN {o.double(t['move'][s, q])}" for s in range(3) for q in range(s, 3)) + " END"
+    end = lambda name: "CASE stage " + " ".join(f"WHEN {s + 1} THEN {o.double(t[name][s])}" for s in range(3)) + " END"
     return o.sql(
         [
             *ctes("turns"),
             "cand AS (SELECT u.user_id, x.i AS c1, y.i AS c2 FROM users u, range(0, 6) x(i), range(0, 6) y(i) WHERE u.n > 0 AND x.i <= y.i AND y.i <= u.n)",
             "placed AS (SELECT s.*, c1, c2, CASE WHEN pos <= c1 THEN 1 WHEN pos <= c2 THEN 2 ELSE 3 END AS stage FROM steps s JOIN cand USING (user_id))",
             "chain AS (SELECT *, coalesce(lag(stage) OVER (PARTITION BY user_id, c1, c2 ORDER BY pos), 1) AS before FROM placed)",
-            f"scored AS (SELECT user_id, c1, c2, sum({emit} + {move} + CASE WHEN pos < n THEN 0.0 WHEN hit = 1 THEN {end('hit')} ELSE {end('miss')} END) AS score, string_agg(CAST(stage AS VARCHAR), ',' ORDER BY pos) AS stages FROM chain GROUP BY ALL)",
+            f"scored AS (SELECT user_id, c1, c2, sum({emit} + {move} + CASE WHEN pos < n THEN 0e0 WHEN hit = 1 THEN {end('hit')} ELSE {end('miss')} END) AS score, string_agg(CAST(stage AS VARCHAR), ',' ORDER BY pos) AS stages FROM chain GROUP BY ALL)",
             "best AS (SELECT *, row_number() OVER (PARTITION BY user_id ORDER BY round(score, 9) DESC, c1 DESC, c2 DESC) AS k FROM scored)",
         ],
         "SELECT user_id, round(score, 6) AS score, stages FROM best WHERE k = 1",
