@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
-from progression.llm.kernel import SPACE_WORDS, U, chunks, grams, words
+from progression.llm.kernel import SPACE_WORDS, U, chunks, gaps, grams, pack, ungaps, unpack, words
 from progression.llm.shared import materialise, parts_for, table
 
 ORDER = 3
@@ -39,28 +39,6 @@ ALPHA = 0.4
 BLOCK_WORDS = 1_500_000
 
 
-def pack(x: np.ndarray) -> bytes:
-    """Compress whole numbers byte plane by byte plane."""
-    return pa.compress(np.ascontiguousarray(x.view(np.uint8).reshape(len(x), -1).T), "zstd", asbytes=True) if len(x) else b""
-
-
-def unpack(blob: bytes, kind, n: int) -> np.ndarray:
-    """What ``pack`` has packed."""
-    if not n:
-        return np.zeros(0, kind)
-    width = np.dtype(kind).itemsize
-    raw = np.frombuffer(pa.decompress(blob, n * width, "zstd"), np.uint8).reshape(width, n)
-    return np.ascontiguousarray(raw.T).reshape(-1).view(kind)
-
-
-def _gaps(keys: np.ndarray) -> bytes:
-    return pack(np.diff(keys, prepend=U(0)))
-
-
-def _ungaps(blob: bytes, n: int) -> np.ndarray:
-    return np.cumsum(unpack(blob, np.uint64, n), dtype=np.uint64)
-
-
 def _blocks(batches: Iterator[pa.RecordBatch], block_words: int):
     """Blocks of documents: number, document ids (Arrow), word hashes, first word of each document."""
     from pyspark import TaskContext
@@ -101,7 +79,7 @@ def ask(docs: DataFrame, ranges: int, order: int = ORDER, block_words: int = BLO
             at = np.flatnonzero(_runs(ranked))
             keys, counts = ranked[at], np.diff(np.append(at, len(ranked))).astype(np.uint32)
             cuts = np.searchsorted((keys >> U(32)) * U(ranges) >> U(32), np.arange(ranges + 1))
-            rows = [(k, block, int(b - a), _gaps(keys[a:b]), pack(counts[a:b])) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a]
+            rows = [(k, block, int(b - a), gaps(keys[a:b]), pack(counts[a:b])) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if b > a]
             if rows:
                 kinds = (pa.int64(), pa.int64(), pa.int64(), pa.binary(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["part", "block", "n", "keys", "counts"])
@@ -113,7 +91,7 @@ def answer(asked: DataFrame) -> DataFrame:
     """``part, block, n, totals``: corpus counts of the n-grams asked for, in the order asked."""
 
     def total(pdf: pd.DataFrame) -> pd.DataFrame:
-        keys = np.concatenate([_ungaps(k, n) for k, n in zip(pdf["keys"], pdf.n, strict=True)])
+        keys = np.concatenate([ungaps(k, n) for k, n in zip(pdf["keys"], pdf.n, strict=True)])
         counts = np.concatenate([unpack(c, np.uint32, n) for c, n in zip(pdf.counts, pdf.n, strict=True)])
         order = np.argsort(keys)
         fresh = _runs(keys[order])
@@ -138,7 +116,7 @@ def streams(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
             distinct = hashes[order][fresh]
             known = np.asarray(ids.is_valid()).astype(np.uint8)
             numbers = ids.fill_null(0).to_numpy()
-            row = {"block": block, "ids": pack(numbers), "known": pack(known), "lengths": pack(np.diff(first)), "n_docs": len(ids), "n_words": len(hashes), "n_distinct": len(distinct), "distinct": _gaps(distinct), "places": pack(place)}
+            row = {"block": block, "ids": pack(numbers), "known": pack(known), "lengths": pack(np.diff(first)), "n_docs": len(ids), "n_words": len(hashes), "n_distinct": len(distinct), "distinct": gaps(distinct), "places": pack(place)}
             yield pa.RecordBatch.from_pylist([row])
 
     return docs.mapInArrow(emit, "block long, ids binary, known binary, lengths binary, n_docs long, n_words long, n_distinct long, distinct binary, places binary")
@@ -201,7 +179,7 @@ def score(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, leave_out:
         b = blocks.iloc[0]
         lengths = unpack(b.lengths, np.int64, b.n_docs)
         first = np.concatenate([[0], np.cumsum(lengths)])
-        hashes = _ungaps(b.distinct, b.n_distinct)[unpack(b.places, np.uint32, b.n_words)]
+        hashes = ungaps(b.distinct, b.n_distinct)[unpack(b.places, np.uint32, b.n_words)]
         replies = replies.sort_values("part")
         counts = np.concatenate([np.zeros(0, np.int64), *(unpack(t, np.uint64, n).astype(np.int64) for t, n in zip(replies.totals, replies.n, strict=True))])
         found = score_block(hashes, first, counts, order, alpha, leave_out)

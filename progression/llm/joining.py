@@ -19,12 +19,14 @@ from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
 from progression.llm.components import components
-from progression.llm.kernel import U
-from progression.llm.shared import materialise, parts_for
+from progression.llm.kernel import U, gaps, ungaps
+from progression.llm.shared import keep, materialise, parts_for, scratch
 
 #: Signatures that a task gathers before it sends them on.
 FLUSH = 1 << 20
-STAR_ROUNDS = 3
+STAR_ROUNDS = 2
+#: Groups of up to this many nodes are compared one by one in the last round.
+SMALL_GROUP = 8
 #: Words of 64 bits in a parity sketch.
 SKETCH_WORDS = 8
 _ROLE = U(1)
@@ -62,6 +64,17 @@ def _crowded(sig: np.ndarray, node: np.ndarray, lead: np.ndarray) -> np.ndarray:
     return np.repeat(np.minimum.reduceat(node, starts) != np.maximum.reduceat(node, starts), size)
 
 
+def _entry(part: int, sig: np.ndarray, node: np.ndarray) -> tuple:
+    """Sorted signatures as differences, nodes by their place in a list of those that occur."""
+    names, places = np.unique(node, return_inverse=True)
+    return part, len(sig), gaps(sig), names.tobytes(), places.astype(np.uint16 if len(names) <= 1 << 16 else np.uint32).tobytes()
+
+
+def _read_entry(n: int, sigs: bytes, names: bytes, places: bytes) -> tuple[np.ndarray, np.ndarray]:
+    kind = np.uint16 if len(places) == 2 * n else np.uint32
+    return ungaps(sigs, n), np.frombuffer(names, np.int64)[np.frombuffer(places, kind)]
+
+
 def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Iterator[tuple[np.ndarray, np.ndarray]]], roles: bool = False) -> DataFrame:
     """``sig, node`` of all signatures that several nodes have.
 
@@ -83,7 +96,7 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
         def flush() -> pa.RecordBatch:
             sig, node, lead = _grouped(*(np.concatenate([h[k] for h in held]) for k in (0, 1)))
             crowd = _crowded(sig, node, lead)
-            rows = [(serial, sig[crowd].tobytes(), node[crowd].tobytes())] if crowd.any() else []
+            rows = [_entry(serial, sig[crowd], node[crowd])] if crowd.any() else []
             # Of a group, the first entry of each role goes on; the group itself is passed on whole.
             run = np.cumsum(lead) - 1
             role = (sig & _ROLE).astype(np.int64) if roles else np.zeros(len(sig), np.int64)
@@ -97,8 +110,9 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
                 lone[by[first]] = True
             s, d = sig[lone], node[lone]
             cuts = np.searchsorted((s >> U(32)) * U(ranges) >> U(32), np.arange(ranges + 1))
-            rows += [(k, s[a:b].tobytes(), d[a:b].tobytes()) for k, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)) if b > a]
-            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.binary(), pa.binary()), strict=True)], names=["part", "sigs", "nodes"])
+            rows += [_entry(k, s[a:b], d[a:b]) for k, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)) if b > a]
+            kinds = (pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.binary())
+            return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["part", "n", "sigs", "names", "places"])
 
         total = 0
         for sig, node in signatures(batches):
@@ -112,8 +126,7 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
             yield flush()
 
     def gather(pdf: pd.DataFrame) -> pd.DataFrame:
-        sig = np.frombuffer(b"".join(pdf.sigs), U)
-        node = np.frombuffer(b"".join(pdf.nodes), np.int64)
+        sig, node = (np.concatenate(x) for x in zip(*(_read_entry(*r) for r in zip(pdf.n, pdf.sigs, pdf["names"], pdf.places, strict=True)), strict=True))
         if pdf.part.iloc[0] >= 0:
             sig, node, lead = _grouped(sig, node)
             crowd = _crowded(sig, node, lead)
@@ -121,7 +134,7 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
         return pd.DataFrame({"sig": (sig >> _ROLE).astype(np.int64), "node": node, "role": (sig & _ROLE).astype(np.int64)})
 
     ship(docs.sparkSession)
-    sent = docs.mapInArrow(emit, "part long, sigs binary, nodes binary")
+    sent = docs.mapInArrow(emit, "part long, n long, sigs binary, names binary, places binary")
     met = sent.groupBy("part").applyInPandas(gather, "sig long, node long, role long")
     if not roles:
         return materialise(met.select("sig", "node"), "signatures")
@@ -130,85 +143,100 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
     return materialise(met.select("sig", "node").join(indexed, "sig", "left_semi"), "signatures")
 
 
-def node_tokens(batches: Iterator[pa.RecordBatch], read: Callable[[bytes], tuple[np.ndarray, int]]) -> Iterator[pa.RecordBatch]:
-    """Rows ``node, size, keep, tokens, sketch`` of (node, blob) batches; ``read`` gives a blob's tokens and ``keep``.
+def parity_sketch(own: np.ndarray) -> np.ndarray:
+    """One bit for each hash bucket, whether an odd number of tokens fall there: two sets differ in at least as many tokens as bits."""
+    odd = np.bincount((own.view(U) >> U(40)) % U(64 * SKETCH_WORDS), minlength=64 * SKETCH_WORDS) & 1
+    return np.packbits(odd.astype(bool), bitorder="little").view(np.int64)
 
-    The sketch has one bit for each hash bucket, whether an odd number of
-    tokens fall there: two sets differ in at least as many tokens as bits.
-    """
+
+def apart(one: str, two: str) -> str:
+    """SQL for the number of bits in which two sketches differ."""
+    return "(" + " + ".join(f"bit_count({one}[{k}] ^ {two}[{k}])" for k in range(SKETCH_WORDS)) + ")"
+
+
+def node_tokens(batches: Iterator[pa.RecordBatch], read: Callable[[bytes], tuple[np.ndarray, int]]) -> Iterator[pa.RecordBatch]:
+    """Rows ``node, size, keep, tokens`` of (node, blob) batches; ``read`` gives a blob's tokens and ``keep``."""
     for batch in batches:
         rows = []
         for node, blob in zip(batch.column(0), batch.column(1), strict=True):
             own, keep = read(blob.as_py())
-            odd = np.bincount((own.view(U) >> U(40)) % U(64 * SKETCH_WORDS), minlength=64 * SKETCH_WORDS) & 1
-            rows.append((node.as_py(), len(own), keep, own, np.packbits(odd.astype(bool), bitorder="little").view(np.int64)))
+            rows.append((node.as_py(), len(own), keep, own))
         if rows:
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["node", "size", "keep", "tokens", "sketch"])
+            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()))
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["node", "size", "keep", "tokens"])
 
 
-TOKENS = "node long, size long, keep long, tokens array<long>, sketch array<long>"
+TOKENS = "node long, size long, keep long, tokens array<long>"
 
 
-def rare_pairs(placed: DataFrame, tokens: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
+def rare_pairs(placed: DataFrame, tokens: DataFrame, sketches: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
     """Pairs of nodes (``a, b``) of different roots that share one of their rarest tokens.
 
-    ``tokens`` has ``node, size, keep, tokens, sketch`` (see ``node_tokens``):
-    linked nodes share at least one of the ``keep`` first tokens of each, in
-    whatever common order. Tokens are ordered by how many nodes have them, and
-    those of a single node, which no other can share, only use up places.
-    ``overlap`` gives SQL for the least number of tokens that linked nodes of
-    two sizes share: what a pair has left from its first shared token on must
-    reach it, and the sketches must not differ in more bits than it allows.
+    ``tokens`` has ``node, size, keep, tokens``: linked nodes share at least
+    one of the ``keep`` first tokens of each, in whatever common order. Tokens
+    are ordered by how many nodes have them, and those of a single node, which
+    no other can share, only use up places. What a pair has left from its first
+    shared token on must reach ``overlap``, and its sketches must not differ
+    in more bits than that allows.
     """
-    held = materialise(tokens, "tokens")
-    tokens = held.select("node", "size", "keep", F.explode("tokens").alias("token"))
+    tokens = materialise(tokens.select("node", "size", "keep", F.explode("tokens").alias("token")), "tokens")
     common = tokens.groupBy("token").agg(F.count("*").alias("df")).where("df > 1")
     shared = tokens.join(common, "token")
     place = F.row_number().over(Window.partitionBy("node").orderBy("df", "token"))
     lone = F.col("size") - F.count("*").over(Window.partitionBy("node"))
     first = shared.withColumn("place", place).withColumn("lone", lone).selectExpr("node", "token", "size", "keep", "place + lone AS at").where("at <= keep").drop("keep")
-    first = materialise(first.join(placed, "node").join(held.select("node", "sketch"), "node"), "rare")
+    first = materialise(first.join(placed, "node").join(sketches.select("node", "sketch"), "node"), "rare")
     other = first.select("token", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "at", "sketch")])
-    left = "1 + least(size - at, size_2 - at_2)"
-    differ = " + ".join(f"bit_count(sketch[{k}] ^ sketch_2[{k}])" for k in range(SKETCH_WORDS))
     least = overlap("size", "size_2")
-    pairs = first.join(other, "token").where(f"node < node_2 AND root <> root_2 AND {left} >= {least} AND {differ} <= size + size_2 - 2 * {least}")
+    pairs = first.join(other, "token").where(f"node < node_2 AND root <> root_2 AND 1 + least(size - at, size_2 - at_2) >= {least} AND {apart('sketch', 'sketch_2')} <= size + size_2 - 2 * {least}")
     return pairs.select(F.col("node").alias("a"), F.col("node_2").alias("b"))
 
 
-def linked_components(groups: DataFrame, verify: Callable[[DataFrame], DataFrame], tokens: Callable[[DataFrame], DataFrame], overlap: Callable[[str, str], str], stars: int = STAR_ROUNDS) -> DataFrame:
+def plausible(pairs: DataFrame, sketches: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
+    """Pairs (``a, b``) whose sketches do not rule a link out; only a few words a node are joined."""
+    side = lambda x: sketches.select(F.col("node").alias(x), F.col("size").alias(f"size_{x}"), F.col("sketch").alias(f"sketch_{x}"))
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
+    return both.where(f"{apart('sketch_a', 'sketch_b')} <= size_a + size_b - 2 * {overlap('size_a', 'size_b')}").select("a", "b")
+
+
+def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[DataFrame], DataFrame], tokens: Callable[[DataFrame], DataFrame], overlap: Callable[[str, str], str], stars: int = STAR_ROUNDS) -> DataFrame:
     """``node, root`` of all nodes with a link.
 
-    ``verify`` keeps the linked ones of pairs (``a, b``). Every round compares,
-    in each group that still spans several components, all nodes of other
-    components with one hub, another one each time. The last round compares
-    nodes across components; as large groups of half-similar nodes would make
-    squares of pairs there, the nodes still in question must also share one of
-    their rarest tokens (see ``rare_pairs``).
+    ``sketches`` has ``node, size, sketch``; ``overlap`` gives SQL for the
+    least number of tokens that linked nodes of two sizes share; ``verify``
+    keeps the linked ones of pairs (``a, b``). Star rounds compare, in each
+    group that still spans several components, all nodes of other components
+    with one hub, another one each time. The last round compares nodes across
+    components: one by one in groups of up to ``SMALL_GROUP`` nodes; as large
+    groups of half-similar nodes would make squares of pairs, nodes of those
+    must also share one of their rarest tokens (see ``rare_pairs``).
     """
+    spark = groups.sparkSession
     label = groups.select("node", F.col("node").alias("root")).limit(0)
     links = tried = None
     for turn in range(stars + 1):
         placed = groups.join(label, "node", "left").select("sig", "node", F.coalesce("root", "node").alias("root")) if turn else groups.select("sig", "node", F.col("node").alias("root"))
-        hub = F.min_by(F.struct("node", "root"), F.struct(F.xxhash64("root", F.lit(turn)), F.xxhash64("node", F.lit(turn))))
-        spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), hub.alias("hub")).where("r0 <> r1")
         if turn < stars:
+            hub = F.min_by(F.struct("node", "root"), F.struct(F.xxhash64("root", F.lit(turn)), F.xxhash64("node", F.lit(turn))))
+            spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), hub.alias("hub")).where("r0 <> r1")
             pairs = placed.join(spread, "sig").where("root <> hub.root")
             pairs = pairs.select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b"))
         else:
-            live = placed.join(spread.select("sig"), "sig").select("node", "root").distinct()
-            pairs = rare_pairs(live, tokens(live.select("node")), overlap)
+            spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count("*").alias("members")).where("r0 <> r1")
+            live = materialise(placed.join(spread.select("sig", "members"), "sig"), "live")
+            small = live.where(F.col("members") <= SMALL_GROUP)
+            other = small.select("sig", F.col("node").alias("b"), F.col("root").alias("other_root"))
+            pairs = small.join(other, "sig").where("root <> other_root AND node < b").select(F.col("node").alias("a"), "b")
+            large = live.where(F.col("members") > SMALL_GROUP).select("node", "root").distinct()
+            pairs = pairs.unionByName(rare_pairs(large, tokens(large.select("node")), sketches, overlap))
         pairs = pairs.distinct()
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = materialise(pairs, "pairs")
-        if pairs.isEmpty():
-            if turn == stars:
-                break
-            continue
-        found = materialise(verify(pairs), "links")
-        tried = pairs if tried is None else tried.union(pairs)
-        links = found if links is None else links.union(found)
-        label = materialise(components(links), "components")
+        pairs = materialise(plausible(pairs, sketches, overlap), "pairs")
+        if not pairs.isEmpty():
+            found = materialise(verify(pairs), "links")
+            tried = pairs if tried is None else tried.union(pairs)
+            links = found if links is None else links.union(found)
+            with scratch(spark):
+                label = keep(components(links), "components")
     return label

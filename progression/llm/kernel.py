@@ -154,3 +154,27 @@ def row_hash(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
         starts = offsets[:-1][some]
         out[some] = np.add.reduceat(_BYTE[data] * up[:n], starts) * down[starts]
     return mix(out ^ length.astype(U))
+
+
+def pack(x: np.ndarray) -> bytes:
+    """Compress whole numbers byte plane by byte plane."""
+    return pa.compress(np.ascontiguousarray(x.view(np.uint8).reshape(len(x), -1).T), "zstd", asbytes=True) if len(x) else b""
+
+
+def unpack(blob: bytes, kind, n: int) -> np.ndarray:
+    """What ``pack`` has packed."""
+    if not n:
+        return np.zeros(0, kind)
+    width = np.dtype(kind).itemsize
+    raw = np.frombuffer(pa.decompress(blob, n * width, "zstd"), np.uint8).reshape(width, n)
+    return np.ascontiguousarray(raw.T).reshape(-1).view(kind)
+
+
+def gaps(keys: np.ndarray) -> bytes:
+    """Sorted 64-bit numbers as packed differences."""
+    return pack(np.diff(keys, prepend=U(0)))
+
+
+def ungaps(blob: bytes, n: int) -> np.ndarray:
+    """What ``gaps`` has packed."""
+    return np.cumsum(unpack(blob, np.uint64, n), dtype=np.uint64)

@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progression.llm.kernel import ALNUM_WORDS, U, chunks, words
-from progression.llm.shared import map_arrow, materialise, table
+from progression.llm.shared import keep, map_arrow, materialise, scratch, table
 
 WINDOW = 10
 #: Test text per block; blocks are broadcast one at a time, so this bounds the broadcast.
@@ -292,7 +292,8 @@ def proximity(index: DataFrame, terms: list[str], within: int) -> DataFrame:
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """``docs`` without those that hold a test phrase; rows that share a document id go together."""
-    bad = find_contamination(docs, benchmark).where("n_hit > 0").select(F.col("doc_id").alias("_bad")).distinct()
+    with scratch(docs.sparkSession):
+        bad = keep(find_contamination(docs, benchmark).where("n_hit > 0").select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
     return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_bad"]), "left_anti")
 
 

@@ -6,6 +6,7 @@ import atexit
 import shutil
 import tempfile
 import uuid
+from contextlib import contextmanager
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -35,9 +36,35 @@ def shared_dir(spark: SparkSession) -> str:
     return f"file://{held}"
 
 
+_scratch: list[str] = []
+
+
 def fresh_path(spark: SparkSession, tag: str) -> str:
-    """A path in the shared folder that nothing else uses."""
-    return f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    """A path in the shared folder, or in the innermost scratch folder, that nothing else uses."""
+    return f"{_scratch[-1] if _scratch else shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+
+
+@contextmanager
+def scratch(spark: SparkSession):
+    """Intermediate tables written inside are deleted at the end; what is to stay is written outside (see ``keep``)."""
+    path = f"{shared_dir(spark)}/scratch-{uuid.uuid4().hex}"
+    _scratch.append(path)
+    try:
+        yield
+    finally:
+        _scratch.remove(path)
+        target = spark._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+
+
+def keep(df: DataFrame, tag: str) -> DataFrame:
+    """``materialise`` one scratch level further out, so that the table outlives the current one."""
+    held = _scratch.pop() if _scratch else None
+    try:
+        return materialise(df, tag)
+    finally:
+        if held:
+            _scratch.append(held)
 
 
 def materialise(df: DataFrame, tag: str) -> DataFrame:

@@ -32,15 +32,17 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.joining import TOKENS, linked_components, meet, node_tokens
+from progression.llm.joining import TOKENS, linked_components, meet, node_tokens, parity_sketch
 from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, words
-from progression.llm.shared import map_arrow, materialise, table
+from progression.llm.shared import keep, map_arrow, materialise, scratch, table
 
 SHINGLE = 3
 #: Similarity 100 * common >= PERCENT * union.
 PERCENT = 90
 #: Weight of a false candidate against a signature row in the cost model.
-PAIR_COST = 8.0
+PAIR_COST = 1.0
+#: Share of its shingles that a set is taken to have in common with an unrelated one of its band.
+COMMON = 0.05
 #: Up to this many candidate nodes (16 bytes each) their list is broadcast; beyond, it is joined by shuffle.
 BROADCAST_ROWS = 500_000
 _LOW = U(0xFFFFFFFF)
@@ -81,8 +83,7 @@ class Bands:
         self.edges = np.array(self.low)
         counts = counts or {}
         self.plan = [self._allocate(k, counts.get(k, 0) + counts.get(k + 1, 0)) for k in range(len(self.low))]
-        self.exact = np.array([e for e, _ in self.plan])
-        self.loose = np.array([l for _, l in self.plan])
+        self.exact, self.loose, self.spare = np.array(self.plan).T
 
     def of(self, n: np.ndarray) -> np.ndarray:
         """The band of each set size."""
@@ -96,24 +97,29 @@ class Bands:
         """The largest partner of a set in the band."""
         return self.high[band] * 100 // self.percent
 
-    def _allocate(self, band: int, sets: int) -> tuple[int, int]:
-        """Segments asked to agree exactly and up to one deletion, at least cost.
+    def _allocate(self, band: int, sets: int) -> tuple[int, int, int]:
+        """Segments asked to agree exactly, those up to one deletion, and how many may be empty, at least cost.
 
-        Cost is signature rows plus weighted false candidates; two unrelated
-        sets agree on a segment of mean size s about when both are (nearly)
-        empty there.
+        Cost is signature rows plus weighted false candidates. Two sets that
+        are both empty in a segment agree there, which says nothing; so some
+        segments more are cut than the differences ask for, and a set with no
+        more empty ones than that leaves them out (see ``signatures``). Two
+        unrelated sets then agree on an exact segment of mean size s when all
+        they have there is common, on a loose one also when nearly empty.
         """
         need, size = self.differences(band) + 1, (self.low[band] + self.high[band]) / 2
         best = None
         for loose in sorted({need // 2 * k // 8 for k in range(9)}):
             exact = need - 2 * loose
-            s = size / (exact + loose)
-            rows = exact + loose * (1 + s)
-            false = sets / 2 * (exact * math.exp(-2 * s) + loose * math.exp(-2 * s) * (1 + s) ** 2)
+            empty = exact * math.exp(-size / (exact + loose))
+            spare = math.ceil(empty + 3 * math.sqrt(empty)) if empty > 1e-3 else 0
+            s = size / (exact + spare + loose)
+            rows = exact + spare + loose * (1 + s)
+            false = sets / 2 * math.exp(-2 * s) * ((exact + spare) * s * COMMON + loose * (1 + s) ** 2)
             cost = rows + PAIR_COST * false
             if best is None or cost < best[0]:
-                best = (cost, exact, loose)
-        return best[1], best[2]
+                best = (cost, exact + spare, loose, spare)
+        return best[1:]
 
     def signatures(self, sets: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
         """Signatures of all sets and the index of the set that each belongs to."""
@@ -145,9 +151,11 @@ class Bands:
             holder = np.repeat(np.arange(len(which)), m)
             local = (np.arange(base[-1]) - base[holder]).astype(U)
             tag = (group[which][holder].astype(U) << U(32)) | local
-            out.append(combine(total, tag))
-            owner.append(some[which][holder])
             loose = self.loose[group[which]]
+            bare = (np.bincount(slot, minlength=base[-1]) == 0) & (local >= loose[holder].astype(U))
+            bare &= (np.bincount(holder, bare, len(which)) <= self.spare[group[which]])[holder]
+            out.append(combine(total[~bare], tag[~bare]))
+            owner.append(some[which][holder[~bare]])
             if loose.any():
                 cut = seg.astype(np.int64) < loose[turn]
                 out.append(combine(total[slot[cut]] - value[cut], tag[slot[cut]]))
@@ -191,7 +199,7 @@ def shared_signatures(docs: DataFrame, bands: Bands, size: int = SHINGLE, text:
 
 
 def set_table(docs: DataFrame, wanted: DataFrame, size: int = SHINGLE, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``node, members``: the packed sets of the nodes in ``wanted`` (``doc_id, node``: a document that has each)."""
+    """``node, size, sketch, members``: the packed sets of the nodes in ``wanted`` (``doc_id, node``: a document that has each)."""
     few = wanted.count() <= BROADCAST_ROWS
     pick = wanted.select(F.col("doc_id").alias("_doc"), F.col("node").alias("_node"))
     texts = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
@@ -200,15 +208,19 @@ def set_table(docs: DataFrame, wanted: DataFrame, size: int = SHINGLE, doc_id: s
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for at, _, data, offsets in chunks(batch.column(1)):
-                nodes, blobs = [], []
+                nodes, blobs, sizes, sketches = [], [], [], []
                 for k, own in enumerate(shingle_sets(data, offsets, size)):
                     node = batch.column(0)[at + k].as_py()
                     if len(own) and fingerprint(own) == node:
                         nodes.append(node)
                         blobs.append(own.tobytes())
-                yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(blobs, pa.binary())], names=["node", "members"])
+                        sizes.append(len(own))
+                        sketches.append(parity_sketch(own))
+                columns = [pa.array(nodes, pa.int64()), pa.array(sizes, pa.int64()), pa.array(sketches, pa.list_(pa.int64())), pa.array(blobs, pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, names=["node", "size", "sketch", "members"])
 
-    return materialise(map_arrow(texts, pack, "node long, members binary").dropDuplicates(["node"]), "sets")
+    found = map_arrow(texts, pack, "node long, size long, sketch array<long>, members binary")
+    return materialise(found.dropDuplicates(["node"]), "sets")
 
 
 def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
@@ -243,6 +255,7 @@ def link_components(docs: DataFrame, nodes: DataFrame, size: int = SHINGLE, perc
     groups = shared_signatures(docs, band_counts(nodes, percent), size)
     holders = nodes.where("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
     sets = set_table(docs, holders.join(groups.select("node").distinct(), "node"), size)
+
     def tokens(live: DataFrame) -> DataFrame:
         """The shingles of the nodes in question; linked sets share one of the first ``size - ceil(share * size) + 1``."""
 
@@ -253,13 +266,14 @@ def link_components(docs: DataFrame, nodes: DataFrame, size: int = SHINGLE, perc
         return map_arrow(sets.join(live, "node").select("node", "members"), lambda batches: node_tokens(batches, read), TOKENS)
 
     overlap = lambda a, b: f"({percent} * ({a} + {b}) / {100 + percent}.0)"
-    return linked_components(groups, lambda pairs: verify(pairs, sets, percent), tokens, overlap)
+    return linked_components(groups, sets.select("node", "size", "sketch"), lambda pairs: verify(pairs, sets, percent), tokens, overlap)
 
 
 def similarity_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """``doc_id, n_shingles, node, component_id`` of every row."""
     nodes = materialise(described(docs, size), "nodes")
-    roots = link_components(docs, nodes, size, percent)
+    with scratch(docs.sparkSession):
+        roots = keep(link_components(docs, nodes, size, percent), "roots")
     rooted = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
     least = rooted.where("root IS NOT NULL").groupBy("root").agg(F.min("doc_id").alias("least"))
     return rooted.join(least, "root", "left").select("doc_id", "n_shingles", "node", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("least")).alias("component_id"))
