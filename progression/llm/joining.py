@@ -27,7 +27,7 @@ FLUSH = 1 << 20
 STAR_ROUNDS = 2
 #: Groups of up to this many nodes are compared one by one in the last round.
 SMALL_GROUP = 8
-#: Words of 64 bits in a parity sketch.
+#: Least words of 64 bits in a parity sketch.
 SKETCH_WORDS = 8
 _ROLE = U(1)
 
@@ -144,14 +144,20 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
 
 
 def parity_sketch(own: np.ndarray) -> np.ndarray:
-    """One bit for each hash bucket, whether an odd number of tokens fall there: two sets differ in at least as many tokens as bits."""
-    odd = np.bincount((own.view(U) >> U(40)) % U(64 * SKETCH_WORDS), minlength=64 * SKETCH_WORDS) & 1
+    """One bit for each hash bucket, whether an odd number of tokens fall there: two sets differ in at least as many tokens as bits.
+
+    There are about two buckets for each token, a power of two of words.
+    """
+    words = max(SKETCH_WORDS, 1 << max(0, (len(own) - 1) // 32).bit_length())
+    odd = np.bincount((own.view(U) >> U(20)) % U(64 * words), minlength=64 * words) & 1
     return np.packbits(odd.astype(bool), bitorder="little").view(np.int64)
 
 
 def apart(one: str, two: str) -> str:
-    """SQL for the number of bits in which two sketches differ."""
-    return "(" + " + ".join(f"bit_count({one}[{k}] ^ {two}[{k}])" for k in range(SKETCH_WORDS)) + ")"
+    """SQL for the number of bits in which two sketches differ; one of twice the other's length is folded first."""
+    words = f"least(size({one}), size({two}))"
+    fold = lambda s: f"if(size({s}) > {words}, zip_with(slice({s}, 1, {words}), slice({s}, {words} + 1, {words}), (x, y) -> x ^ y), {s})"
+    return f"aggregate(zip_with({fold(one)}, {fold(two)}, (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
 
 
 def node_tokens(batches: Iterator[pa.RecordBatch], read: Callable[[bytes], tuple[np.ndarray, int]]) -> Iterator[pa.RecordBatch]:
@@ -196,7 +202,14 @@ def plausible(pairs: DataFrame, sketches: DataFrame, overlap: Callable[[str, str
     """Pairs (``a, b``) whose sketches do not rule a link out; only a few words a node are joined."""
     side = lambda x: sketches.select(F.col("node").alias(x), F.col("size").alias(f"size_{x}"), F.col("sketch").alias(f"sketch_{x}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
-    return both.where(f"{apart('sketch_a', 'sketch_b')} <= size_a + size_b - 2 * {overlap('size_a', 'size_b')}").select("a", "b")
+    return both.where(f"least(size_a, size_b) >= {overlap('size_a', 'size_b')} AND {apart('sketch_a', 'sketch_b')} <= size_a + size_b - 2 * {overlap('size_a', 'size_b')}").select("a", "b")
+
+
+def one_each(found: DataFrame, tag: str) -> DataFrame:
+    """Write ``found`` with one row for each node; only where nodes repeat, as with repeated ids, are whole rows shuffled."""
+    held = materialise(found, tag)
+    total = held.agg(F.count("*").alias("n"), F.count_distinct("node").alias("d")).first()
+    return held if total["n"] == total["d"] else materialise(held.dropDuplicates(["node"]), tag)
 
 
 def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[DataFrame], DataFrame], tokens: Callable[[DataFrame], DataFrame], overlap: Callable[[str, str], str], stars: int = STAR_ROUNDS) -> DataFrame:

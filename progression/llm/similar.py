@@ -32,15 +32,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.joining import TOKENS, linked_components, meet, node_tokens, parity_sketch
+from progression.llm.joining import TOKENS, linked_components, meet, node_tokens, one_each, parity_sketch
 from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, words
 from progression.llm.shared import keep, map_arrow, materialise, scratch, table
 
 SHINGLE = 3
 #: Similarity 100 * common >= PERCENT * union.
 PERCENT = 90
-#: Weight of a false candidate against a signature row in the cost model.
-PAIR_COST = 1.0
+#: Weight of a signature that has a false partner against one more signature row in the cost model.
+PAIR_COST = 2.0
 #: Share of its shingles that a set is taken to have in common with an unrelated one of its band.
 COMMON = 0.05
 #: Up to this many candidate nodes (16 bytes each) their list is broadcast; beyond, it is joined by shuffle.
@@ -100,7 +100,8 @@ class Bands:
     def _allocate(self, band: int, sets: int) -> tuple[int, int, int]:
         """Segments asked to agree exactly, those up to one deletion, and how many may be empty, at least cost.
 
-        Cost is signature rows plus weighted false candidates. Two sets that
+        Cost is signature rows plus those with a false partner, weighted; as
+        groups are compared as stars, more partners cost no more. Two sets that
         are both empty in a segment agree there, which says nothing; so some
         segments more are cut than the differences ask for, and a set with no
         more empty ones than that leaves them out (see ``signatures``). Two
@@ -115,7 +116,8 @@ class Bands:
             spare = math.ceil(empty + 3 * math.sqrt(empty)) if empty > 1e-3 else 0
             s = size / (exact + spare + loose)
             rows = exact + spare + loose * (1 + s)
-            false = sets / 2 * math.exp(-2 * s) * ((exact + spare) * s * COMMON + loose * (1 + s) ** 2)
+            partner = lambda p: 1 - math.exp(-min(700.0, sets * p * math.exp(-2 * s)))  # noqa: E731, B023
+            false = (exact + spare) * partner(s * COMMON) + loose * (1 + s) * partner((1 + s) ** 2)
             cost = rows + PAIR_COST * false
             if best is None or cost < best[0]:
                 best = (cost, exact + spare, loose, spare)
@@ -220,7 +222,7 @@ def set_table(docs: DataFrame, wanted: DataFrame, size: int = SHINGLE, doc_id: s
                 yield pa.RecordBatch.from_arrays(columns, names=["node", "size", "sketch", "members"])
 
     found = map_arrow(texts, pack, "node long, size long, sketch array<long>, members binary")
-    return materialise(found.dropDuplicates(["node"]), "sets")
+    return one_each(found, "sets")
 
 
 def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
