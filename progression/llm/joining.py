@@ -23,7 +23,7 @@ from progression.llm.kernel import U, gaps, ungaps
 from progression.llm.shared import keep, materialise, parts_for, scratch
 
 #: Signatures that a task gathers before it sends them on.
-FLUSH = 1 << 20
+FLUSH = 1 << 19
 STAR_ROUNDS = 2
 #: Groups of up to this many nodes are compared one by one in the last round.
 SMALL_GROUP = 8

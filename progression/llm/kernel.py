@@ -22,7 +22,7 @@ _BASE = 0x9E3779B97F4A7C15 & ~7 | 5
 _BASE_INV = pow(_BASE, -1, 2**64)
 _STEP = [U(x) for x in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3, 0x589965CC75374CC3)]
 #: Text bytes handled at a time; a longer document makes a longer chunk.
-CHUNK_BYTES = 4 << 20
+CHUNK_BYTES = 1 << 20
 
 SPACE_WORDS = np.ones(256, bool)
 SPACE_WORDS[[0x20, *range(0x09, 0x0E)]] = False

@@ -32,6 +32,8 @@ from progression.llm.shared import keep, map_arrow, materialise, scratch, table
 WINDOW = 10
 #: Test text per block; blocks are broadcast one at a time, so this bounds the broadcast.
 BLOCK_BYTES = 16 << 20
+#: Text bytes in an index segment.
+SEGMENT_BYTES = 4 << 20
 _SEGMENT = "segment long, doc_ids array<long>, n_words long, n_terms long, first binary, terms binary, counts binary, positions binary"
 _FOUND = "segment long, row long, doc_id long, n_words long, n_hit long, spans array<struct<start:long,end:long>>, items array<string>"
 
@@ -158,7 +160,7 @@ def build_index(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
         for batch in batches:
             ids = batch.column(0).to_pylist()
             rows = []
-            for at, to, data, offsets in chunks(batch.column(1)):
+            for at, to, data, offsets in chunks(batch.column(1), SEGMENT_BYTES):
                 hashes, _, _, first = words(data, offsets, ALNUM_WORDS)
                 rows.append(Segment.of_words(ids[at:to], hashes, first).row(serial))
                 serial += 1

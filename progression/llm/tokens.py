@@ -35,6 +35,8 @@ VOCABULARY = "byte_bpe_50k.json"
 SHARD_TOKENS = 2 << 20
 #: Text bytes encoded at a time.
 ENCODE_BYTES = 1 << 20
+#: Pieces of text that a worker remembers (about 40 bytes each).
+REMEMBERED = 2_000_000
 _RANK_BITS = 1024
 
 #: Bytes that may follow a space at which a text is cut: visible ASCII and lead bytes of characters that are no blanks.
@@ -45,7 +47,7 @@ _NEXT[[*range(0x21, 0x7F), 0xC3, *range(0xC4, 0xE1), *range(0xE4, 0xF5)]] = True
 class PieceEncoder:
     """Token ids of texts by memoised pieces; equal to encoding each whole text."""
 
-    def __init__(self, path: str, most: int = 3_000_000):
+    def __init__(self, path: str, most: int = REMEMBERED):
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
