@@ -186,8 +186,7 @@ def rare_pairs(placed: DataFrame, tokens: DataFrame, sketches: DataFrame, overla
     in more bits than that allows.
     """
     tokens = materialise(tokens.select("node", "size", "keep", F.explode("tokens").alias("token")), "tokens")
-    common = tokens.groupBy("token").agg(F.count("*").alias("df")).where("df > 1")
-    shared = tokens.join(common, "token")
+    shared = tokens.withColumn("df", F.count("*").over(Window.partitionBy("token"))).where("df > 1")
     place = F.row_number().over(Window.partitionBy("node").orderBy("df", "token"))
     lone = F.col("size") - F.count("*").over(Window.partitionBy("node"))
     first = shared.withColumn("place", place).withColumn("lone", lone).selectExpr("node", "token", "size", "keep", "place + lone AS at").where("at <= keep").drop("keep")
