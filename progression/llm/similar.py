@@ -265,7 +265,7 @@ def link_components(docs: DataFrame, nodes: DataFrame, size: int = SHINGLE, perc
             own = np.frombuffer(blob, np.int64)
             return own, len(own) - -(-percent * len(own) // 100) + 1
 
-        return map_arrow(sets.join(live, "node").select("node", "members"), lambda batches: node_tokens(batches, read), TOKENS)
+        return map_arrow(sets.join(live, "node").select("node", "members").repartition("node"), lambda batches: node_tokens(batches, read), TOKENS)
 
     overlap = lambda a, b: f"({percent} * ({a} + {b}) / {100 + percent}.0)"
     return linked_components(groups, sets.select("node", "size", "sketch"), lambda pairs: verify(pairs, sets, percent), tokens, overlap)
