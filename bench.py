@@ -42,7 +42,7 @@ def scale(spark: SparkSession, cpus: int) -> dict:
     model = random_model(spec, 1)
     out: dict = {}
     points = []
-    for users in (200, 600, 2000):
+    for users in (500, 2000, 6000):
         data = simulate(spark, model, users, fixed_len=1000, seed=1, partitions=2 * cpus).drop("truth").cache()
         data.count()
         run = lambda d=data: round_counts(d, [model]).collect()
@@ -50,12 +50,12 @@ def scale(spark: SparkSession, cpus: int) -> dict:
         sec = min(timed(run), timed(run))
         points.append((users * 1000, sec))
         data.unpersist()
-    (n0, s0), (n1, s1) = points[0], points[-1]
+    (n0, s0), (n1, s1) = points[-2:]
     out["round_sec"] = {str(n): round(s, 3) for n, s in points}
     out["slope"] = round(math.log(s1 / s0) / math.log(n1 / n0), 3)
     out["actions_per_sec_core"] = round(n1 / s1 / cpus)
     path = f"/tmp/bench-logs-{os.getpid()}"
-    simulate(spark, model, 2000, fixed_len=1000, seed=1, partitions=2 * cpus).drop("truth").write.mode("overwrite").parquet(path)
+    simulate(spark, model, 6000, fixed_len=1000, seed=1, partitions=2 * cpus).drop("truth").write.mode("overwrite").parquet(path)
     disk = spark.read.parquet(path)
     round_counts(disk, [model]).collect()
     out["disk_over_memory"] = round(timed(lambda: round_counts(disk, [model]).collect()) / s1, 3)
