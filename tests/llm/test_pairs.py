@@ -131,6 +131,46 @@ def test_line_classes_equal_brute_force(spark, make):
     assert lines.per_document(make(rows).limit(0)).count() == 0
 
 
+@pytest.mark.parametrize("most", [3, 31, 32, 90])
+def test_wide_distance(most):
+    rng = random.Random(most)
+    for n in (0, 1, most, 5 * most):
+        a = [rng.randrange(4) for _ in range(n)]
+        b = list(a)
+        for _ in range(rng.randrange(2 * most + 2)):
+            at = rng.randrange(len(b) + 1)
+            b[at : at + rng.randrange(3)] = [rng.randrange(4)] * rng.randrange(3)
+        x, y = (np.array(v, np.uint32) for v in (a, b))
+        want = min(lev(a, b), most + 1)
+        assert lines.wide_distance(x, y, most) == lines.wide_distance(y, x, most) == want
+        if most <= lines.WORD_EDITS:
+            assert lines.banded_distance([x], [y], most).tolist() == [want]
+
+
+def test_long_lines_link_within_their_percentage(spark, make):
+    """Edits spread as evenly as can be, up to the most a length allows, and one more; a chain is no link."""
+    rng = random.Random(9)
+    rows, want = [], {}
+    for k, n in enumerate([100, 101, 119, 139, 160, 333, 400, 639, 640, 700, 1500, 4000]):
+        base = "".join(rng.choice("abcdefgh ijklmnop") for _ in range(n - 1)) + "x"
+        allowed = int(lines.edits_for(np.array([n]))[0])
+        assert allowed == n * lines.PERCENT // 100 > 2
+        for j, (edits, put) in enumerate([(allowed, "#"), (allowed + 1, "#"), (allowed, "#?"), (allowed + 1, "#?")]):
+            own = list(base)
+            for e in range(edits):
+                at = (e + 1) * n // (edits + 1)
+                own[at] = own[at] + "?" if len(put) == 2 else put
+            doc = 10 * k + 1000 * j
+            line, other = "".join(own), base
+            if j:  # another alphabet keeps the four pairs of a length apart
+                line, other = (x.translate({ord(c): chr(ord(c) + 0x100 * j) for c in set(base)}) for x in (line, other))
+            assert lev(line, other) == edits if n < 700 else True
+            rows += [(doc, other), (doc + 1, line)]
+            want[doc + 1] = int(edits <= allowed)
+    got = {r.doc_id: r.n_dropped for r in lines.per_document(make(rows).repartition(3)).collect()}
+    assert {d: got[d] for d in want} == want and sum(got.values()) == sum(want.values())
+
+
 def test_phrases_equal_brute_force(spark, make):
     rng = random.Random(7)
     word = lambda: rng.choice(["the", "of", "Zeta", "naïve", "x9", "漢字", "q", "unit"])
