@@ -8,6 +8,8 @@ lookup from the one compressed file.
 Encoding is memoised by text piece: the pre-tokenizer always cuts before a
 single space that a visible character follows, so texts are cut there, each
 distinct piece is encoded once per worker, and ids are gathered with NumPy.
+Texts that hold an added token of the vocabulary (such as an end mark written
+out) are encoded whole, as the tokenizer finds these before it cuts anything.
 
 Defined cases: null text counts as empty and has the end id alone; documents
 are ordered by id, nulls first, ties by text hash; repeated rows are kept; an
@@ -51,12 +53,12 @@ class PieceEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         self.tokenizer.no_padding()
         self.tokenizer.no_truncation()
         size = self.tokenizer.get_vocab_size()
         self.bits = max(1, (size - 1).bit_length())
         self.kind = np.uint16 if self.bits <= 16 else np.uint32
+        self.added = [t.content.encode() for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.opens = np.zeros(size, bool)
         for token, k in self.tokenizer.get_vocab().items():
             self.opens[k] = token.startswith("Ġ")
@@ -96,7 +98,9 @@ class PieceEncoder:
 
     def _fresh(self, pieces: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of new pieces one after another and how many each has; plain ones (one space, in front) go through in one long string."""
-        plain = np.array([p[:1] == b" " and p.count(b" ") == 1 for p in pieces])
+        # An added token with a space in it could arise where pieces are joined.
+        apt = not any(b" " in x for x in self.added)
+        plain = np.array([apt and p[:1] == b" " and p.count(b" ") == 1 for p in pieces])
         apart, size = np.flatnonzero(~plain), np.zeros(len(pieces), np.int64)
         joined = np.zeros(0, self.kind)
         if plain.any():
@@ -118,8 +122,42 @@ class PieceEncoder:
         out[mask] = np.concatenate([*alone, joined[:0]])
         return out, size
 
+    def _marked(self, raw: bytes, offsets: np.ndarray) -> np.ndarray:
+        """Whether each row holds the content of an added token."""
+        out = np.zeros(len(offsets) - 1, bool)
+        for content in self.added:
+            at = raw.find(content)
+            while at >= 0:
+                row = int(np.searchsorted(offsets, at, "right")) - 1
+                inside = at + len(content) <= offsets[row + 1]
+                out[row] |= inside
+                at = raw.find(content, int(offsets[row + 1]) if inside else at + 1)
+        return out
+
     def encode(self, data: np.ndarray, offsets: np.ndarray, end_id: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all rows one after another, the end id behind each, and the number of ids of each row."""
+        rows, raw = len(offsets) - 1, data.tobytes()
+        marked = self._marked(raw, offsets)
+        if marked.any():
+            size = np.diff(offsets)
+            flat, counts = self._by_pieces(data[~np.repeat(marked, size)], np.concatenate([[0], np.cumsum(np.where(marked, 0, size))]))
+            texts = [raw[offsets[k] : offsets[k + 1]].decode("utf-8", "replace") for k in np.flatnonzero(marked)]
+            whole = [np.array(self.tokenizer.encode(x, add_special_tokens=False).ids, self.kind) for x in texts]
+            counts[marked] = [len(x) for x in whole]
+            mask = np.repeat(marked, counts)
+            both = np.empty(len(mask), self.kind)
+            both[~mask], both[mask] = flat, np.concatenate(whole)
+            flat = both
+        else:
+            flat, counts = self._by_pieces(data, offsets)
+        if end_id is None:
+            return flat, counts
+        out = np.full(len(flat) + rows, end_id, self.kind)
+        out[np.arange(len(flat)) + np.repeat(np.arange(rows), counts)] = flat
+        return out, counts + 1
+
+    def _by_pieces(self, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all rows one after another and the number of ids of each row; no row holds an added token."""
         rows, n = len(offsets) - 1, len(data)
         if n:
             follows = np.zeros(n, bool)
@@ -160,11 +198,7 @@ class PieceEncoder:
                 self._reset()
         else:
             counts, flat = np.zeros(rows, np.int64), np.zeros(0, self.kind)
-        if end_id is None:
-            return flat, counts
-        out = np.full(len(flat) + rows, end_id, self.kind)
-        out[np.arange(len(flat)) + np.repeat(np.arange(rows), counts)] = flat
-        return out, counts + 1
+        return flat, counts
 
 
 _encoders: dict[str, PieceEncoder] = {}

@@ -68,6 +68,26 @@ def test_encoder_equals_whole_texts(encoder, plain, rows):
         assert ids.tolist() == sum(want, [])
 
 
+@pytest.fixture(scope="module")
+def library():
+    from tokenizers import Tokenizer
+
+    return Tokenizer.from_file(T.vocabulary_path())
+
+
+marks = st.lists(st.sampled_from(["<|endoftext|>", "<|endof", "text|>", " ", "a", " two", "\n", "é", ">", "<"]), max_size=9).map("".join)
+
+
+@settings(max_examples=150, deadline=None)
+@given(st.lists(st.one_of(st.none(), marks), min_size=1, max_size=8))
+def test_encoder_equals_unmodified_tokenizer(encoder, library, rows):
+    for at, to, data, offsets in K.chunks(pa.array([*rows, "one <|endoftext|> two", "<|endof", "text|>"])):
+        ids, counts = encoder.encode(data, offsets)
+        want = [[*library.encode(x or "", add_special_tokens=False).ids, T.END_ID] for x in [*rows, "one <|endoftext|> two", "<|endof", "text|>"][at:to]]
+        assert counts.tolist() == [len(w) for w in want]
+        assert ids.tolist() == sum(want, [])
+
+
 @settings(max_examples=60, deadline=None)
 @given(st.lists(st.integers(0, 300), max_size=200))
 def test_wavelet_matrix(values):
