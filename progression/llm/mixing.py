@@ -67,6 +67,13 @@ def fit_subset(counts: dict[int, int], budget: int, exact: int = EXACT_WORDS) ->
     if budget >= total:
         return dict(counts)
     taken = {n: c * budget // total for n, c in counts.items()}
+    # Parts of documents are carried on to shorter lengths until they make one: never over the budget, short of it by about the longest length.
+    part = 0
+    for n in sorted(counts, reverse=True):
+        part += counts[n] * budget % total
+        if part >= total:
+            part -= total
+            taken[n] += 1
     left = {n: c - taken[n] for n, c in counts.items()}
     rest = budget - sum(n * k for n, k in taken.items())
     for n in sorted(left, reverse=True):

@@ -212,3 +212,14 @@ def test_backoff_scores(spark, make, order, leave_out):
 
 def test_digest_helper():
     assert archives.digest(b"") == "3I42H3S6NNFQ2MSVX7XZKYAYSCX5QBYJ" and hashlib.sha1(b"").digest()
+
+
+def test_fit_of_single_documents_does_not_lean_to_long_ones():
+    counts = {40 + 23 * k: 1 for k in range(500)}
+    total = sum(counts)
+    got = mixing.fit_subset(counts, total // 2)
+    assert 0 <= total // 2 - sum(n * k for n, k in got.items()) <= 1 and all(0 <= k <= 1 for k in got.values())
+    taken = [n for n, k in got.items() if k]
+    assert abs(len(taken) - 250) <= 10
+    longest = sorted(counts)[-50:]
+    assert 20 <= sum(got[n] for n in longest) <= 30
