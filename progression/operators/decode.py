@@ -11,6 +11,8 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -19,7 +21,6 @@ from progression.operators.model import StageModel
 
 #: Steps that a worker decodes together.
 BATCH_STEPS = 1 << 20
-ASSIGNED = "user_id long, n int, hit int, acts array<smallint>, gaps array<smallint>, stages array<tinyint>, score double"
 
 
 def _padded(tables: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
@@ -36,77 +37,111 @@ def ends_of(tables: dict[str, np.ndarray], hit: np.ndarray, end: str) -> np.ndar
     return np.where(np.asarray(hit)[:, None] == 1, tables["hit"], tables["miss"])
 
 
-def best_paths(acts: list, gaps: list, hit: np.ndarray, model: StageModel, end: str = "observed") -> tuple[list[np.ndarray], np.ndarray]:
-    """Paths (stages from 1) and scores of users; all advance one position at a time, from the last to the first."""
+def decode_flat(acts: np.ndarray, gaps: np.ndarray, offsets: np.ndarray, hit: np.ndarray, model: StageModel, end: str = "observed") -> tuple[np.ndarray, np.ndarray]:
+    """Stages (from 1) of all steps and scores of all users; ``offsets`` bound each user's steps.
+
+    Users of like length advance together, ``BATCH_STEPS`` at a time.
+    """
+    offsets = np.asarray(offsets, np.int64)
+    n = np.diff(offsets)
+    order = np.argsort(-n, kind="stable")
+    stages, totals = np.empty(len(acts), np.int8), np.empty(len(n))
+    at = 0
+    while at < len(order):
+        to = at + max(1, min(len(order) - at, BATCH_STEPS // max(1, int(n[order[at]]))))
+        own = order[at:to]
+        row = np.repeat(np.arange(len(own)), n[own])
+        pos = np.arange(len(row)) - np.repeat(np.cumsum(n[own]) - n[own], n[own])
+        flat = np.repeat(offsets[own], n[own]) + pos
+        stages[flat], totals[own] = _decode_run(acts[flat], gaps[flat], row, pos, n[own], np.asarray(hit)[own], model, end)
+        at = to
+    return stages, totals
+
+
+def _decode_run(acts: np.ndarray, gaps: np.ndarray, row: np.ndarray, pos: np.ndarray, size: np.ndarray, hit: np.ndarray, model: StageModel, end: str) -> tuple[np.ndarray, np.ndarray]:
+    """One run of users, longest first, from their last position to the first; only forward moves are evaluated."""
     tables = model.logs()
     emit, wait = _padded(tables)
-    k, users = len(emit), len(acts)
-    n = np.array([len(a) for a in acts])
-    order = np.argsort(-n, kind="stable")
-    longest = int(n.max(initial=0))
-    code = np.zeros((users, longest), np.int64)
-    gap = np.full((users, longest), wait.shape[1] - 1, np.int64)
-    for row, u in enumerate(order):
-        code[row, : n[u]] = np.minimum(acts[u], emit.shape[1] - 1)
-        if n[u] > 1:
-            g = np.asarray(gaps[u], np.int64)[1:]
-            gap[row, 1 : n[u]] = np.where(g < 0, wait.shape[1] - 1, g)
-    size = n[order]
-    final = ends_of(tables, np.asarray(hit)[order], end)
-    score = np.zeros((users, k))
-    back = np.zeros((longest, users, k), np.int8)
+    move = tables["move"]
+    k, users, longest = len(emit), len(size), int(size.max(initial=0))
+    code = np.zeros((longest, users), np.int32)
+    gap = np.full((longest, users), wait.shape[1] - 1, np.int32)
+    code[pos, row] = np.minimum(acts, emit.shape[1] - 1)
+    gap[pos, row] = np.where((gaps < 0) | (pos == 0), wait.shape[1] - 1, gaps)
+    final = ends_of(tables, hit, end).T
+    score = np.zeros((k, users))
+    back = np.zeros((longest, k, users), np.int8)
     for j in range(longest - 1, -1, -1):
         live = int(np.searchsorted(-size, -j, "left"))  # users with more than j steps come first
-        ending = int(np.searchsorted(-size, -(j + 1), "left"))
-        here = emit[:, code[:live, j]].T + (wait[:, gap[:live, j]].T if j else 0)
-        if ending:
-            onward = tables["move"][None] + score[:ending, None, :]
-            back[j, :ending] = onward.argmax(axis=2)
-            here[:ending] += onward.max(axis=2)
-        here[ending:] += final[ending:live]
-        score[:live] = here
-    first = tables["move"][0][None] + score
-    now = first.argmax(axis=1)
-    total = np.where(size > 0, first.max(axis=1), final[:, 0])
-    stages = np.zeros((users, longest), np.int8)
+        going = int(np.searchsorted(-size, -(j + 1), "left"))
+        here = emit[:, code[j, :live]]
+        if j:
+            here += wait[:, gap[j, :live]]
+        if going:
+            best = score[k - 1, :going] + move[:, k - 1, None]
+            pick = back[j, :, :going]
+            pick[:] = k - 1
+            # From the highest stage down, so that ties stay with the lowest.
+            for t in range(k - 2, -1, -1):
+                new = score[t, :going] + move[: t + 1, t, None]
+                better = new >= best[: t + 1]
+                np.copyto(best[: t + 1], new, where=better)
+                np.copyto(pick[: t + 1], np.int8(t), where=better)
+            here[:, :going] += best
+        here[:, going:] += final[:, going:live]
+        score[:, :live] = here
+    first = move[0][:, None] + score
+    now = first.argmax(axis=0)
+    total = np.where(size > 0, first.max(axis=0), final[0])
+    stages = np.zeros((longest, users), np.int8)
+    every = np.arange(users)
     for j in range(longest):
-        stages[:, j] = now
-        now = back[j, np.arange(users), now]
-    out: list = [None] * users
-    totals = np.empty(users)
-    for row, u in enumerate(order):
-        out[u] = stages[row, : n[u]] + 1
-        totals[u] = total[row]
-    return out, totals
-
-
-def slices(pdf: pd.DataFrame, most: int = BATCH_STEPS) -> Iterator[pd.DataFrame]:
-    """Runs of rows with at most ``most`` steps (padding counted), longest users together."""
-    if not len(pdf):
-        return
-    pdf = pdf.iloc[np.argsort(-pdf["n"].to_numpy(), kind="stable")]
-    n, at = pdf["n"].to_numpy(), 0
-    while at < len(pdf):
-        to = at + max(1, min(len(pdf) - at, most // max(1, int(n[at]))))
-        yield pdf.iloc[at:to]
-        at = to
+        stages[j] = now
+        now = back[j, now, every]
+    return stages[pos, row] + np.int8(1), total
 
 
-def assign(seqs: DataFrame, model: StageModel, strategy: str = "arrow", end: str = "observed") -> DataFrame:
-    """Packed users with ``stages`` and ``score``; strategies give the same answer."""
-    if strategy == "hof":
-        return assign_hof(seqs, model, end)
-    if strategy == "chunked":
-        return assign_chunked(seqs, model, end)
+def best_paths(acts: list, gaps: list, hit: np.ndarray, model: StageModel, end: str = "observed") -> tuple[list[np.ndarray], np.ndarray]:
+    """``decode_flat`` for lists of users' codes."""
+    offsets = np.concatenate([[0], np.cumsum([len(x) for x in acts], dtype=np.int64)])
+    flat = lambda side: np.concatenate([np.zeros(0, np.int64), *(np.asarray(x, np.int64) for x in side)])
+    stages, totals = decode_flat(flat(acts), flat(gaps), offsets, np.asarray(hit), model, end)
+    return [stages[a:b] for a, b in zip(offsets[:-1], offsets[1:], strict=True)], totals
+
+
+def flat_users(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Codes of actions and gaps one after another, bounds of each user's, and outcomes, of a batch of packed users."""
+    acts, gaps = batch.column("acts"), batch.column("gaps")
+    size = np.asarray(pc.fill_null(pc.list_value_length(acts), 0))
+    plain = lambda side: np.asarray(pc.fill_null(side.flatten(), -1)).astype(np.int64)
+    return plain(acts), plain(gaps), np.concatenate([[0], np.cumsum(size, dtype=np.int64)]), np.asarray(pc.fill_null(batch.column("hit"), 0))
+
+
+def assign(seqs: DataFrame, model: StageModel, strategy: str = "arrow", end: str = "observed", keep: tuple[str, ...] = ()) -> DataFrame:
+    """Packed users with ``stages`` and ``score``; strategies give the same answer.
+
+    ``auto`` lets the planner choose by the longest user. Columns named in
+    ``keep`` are carried through (by the batch kernel without a join).
+    """
+    if strategy == "auto":
+        from progression.plans.planner import choose_strategy, measure_log
+
+        strategy = choose_strategy(measure_log(seqs))
+    if strategy in ("hof", "chunked"):
+        out = (assign_hof if strategy == "hof" else assign_chunked)(seqs, model, end)
+        return out.join(seqs.select("user_id", *keep), "user_id") if keep else out
 
-    def decode(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for part in slices(batch):
-                stages, score = best_paths(list(part.acts), list(part.gaps), part.hit.to_numpy(), model, end)
-                yield part.assign(stages=stages, score=score)
+            acts, gaps, offsets, hit = flat_users(batch)
+            stages, score = decode_flat(acts, gaps, offsets, hit, model, end)
+            paths = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(stages, pa.int8()))
+            yield pa.RecordBatch.from_arrays([*batch.columns, paths, pa.array(score)], names=[*batch.schema.names, "stages", "score"])
 
     ship(seqs.sparkSession)
-    return seqs.select("user_id", "n", "hit", "acts", "gaps").mapInPandas(decode, ASSIGNED)
+    sent = seqs.select(F.col("user_id").cast("long"), F.col("n").cast("int"), F.col("hit").cast("int"), F.col("acts").cast("array<smallint>"), F.col("gaps").cast("array<smallint>"), *keep)
+    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in sent.schema)
+    return sent.mapInArrow(decode, f"{schema}, stages array<tinyint>, score double")
 
 
 def _array(values) -> F.Column:

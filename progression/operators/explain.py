@@ -24,7 +24,13 @@ def band(p: Column) -> Column:
 
 
 def visited(assigned: DataFrame) -> DataFrame:
-    """``user_id, hit, mask, last``: the stages that each user passes through, as bits; exploded steps."""
+    """``user_id, hit, mask, last``: the stages that each user passes through, as bits.
+
+    Packed rows (with ``stages``) need no shuffle; steps (with ``stage``) are grouped by user.
+    """
+    if "stages" in assigned.columns:
+        mask = F.aggregate("stages", F.lit(0), lambda m, s: m.bitwiseOR(F.call_function("shiftleft", F.lit(1), s.cast("int"))))
+        return assigned.where(F.size("stages") > 0).select("user_id", "hit", mask.alias("mask"), F.element_at("stages", -1).cast("int").alias("last"))
     return assigned.groupBy("user_id").agg(F.max("hit").alias("hit"), F.bit_or(F.expr("shiftleft(1, stage)")).alias("mask"), F.max("stage").alias("last"))
 
 
@@ -40,21 +46,24 @@ def skip_rate(assigned: DataFrame, open_stages: int) -> DataFrame:
 
 def paths(assigned: DataFrame) -> DataFrame:
     """``path, users, hits, share``: distinct stage paths and how often they end at the target."""
-    users = assigned.groupBy("user_id").agg(F.max("hit").alias("hit"), F.array_join(F.array_sort(F.collect_set("stage")), ">").alias("path"))
-    return users.groupBy("path").agg(F.count("*").alias("users"), F.sum("hit").cast("long").alias("hits")).withColumn("share", F.round(F.col("hits") / F.col("users"), 6))
+    inside = F.filter(F.sequence(F.lit(1), F.col("last")), lambda s: F.getbit("mask", s) == 1)
+    users = visited(assigned).groupBy("mask", "last").agg(F.count("*").alias("users"), F.sum("hit").cast("long").alias("hits")).withColumn("path", F.array_join(inside, ">"))
+    return users.groupBy("path").agg(F.sum("users").alias("users"), F.sum("hits").alias("hits")).withColumn("share", F.round(F.col("hits") / F.col("users"), 6))
 
 
 def discriminative(assigned: DataFrame, stages: int, anchor: int | None = None, top: int | None = 3) -> DataFrame:
     """``subset, score, with_all, without``: hit rate of users through the anchor and all of a set, over that of those through the anchor but not all of it.
 
     Users become bit masks, masks are counted (at most 2**(K-1)), and only those
-    few rows meet the subsets of stages 2 to K-2.
+    few rows meet the subsets of the open stages but the first and the anchor.
     """
     if stages > MOST_STAGES:
         raise ValueError("too many stages to compare all subsets")
     anchor = anchor or stages - 1
     masks = visited(assigned).where(F.getbit("mask", F.lit(anchor)) == 1).groupBy("mask").agg(F.count("*").alias("n"), F.sum("hit").alias("h"))
-    subsets = assigned.sparkSession.range(1, 1 << max(0, stages - 3)).select(F.shiftleft(F.col("id"), 2).cast("int").alias("subset"))
+    others = [s for s in range(2, stages) if s != anchor]
+    chosen = sum((F.shiftleft(F.getbit("id", F.lit(k)).cast("int"), s) for k, s in enumerate(others)), F.lit(0))
+    subsets = assigned.sparkSession.range(1, 1 << len(others)).select(chosen.alias("subset"))
     rows = masks.join(F.broadcast(subsets), how="cross")
     inside = F.col("mask").bitwiseAND(F.col("subset")) == F.col("subset")
     sums = rows.groupBy("subset").agg(*[F.sum(F.when(c, F.col(v)).otherwise(0)).alias(name) for c, v, name in ((inside, "n", "with_all"), (inside, "h", "h1"), (~inside, "n", "without"), (~inside, "h", "h0"))])
@@ -73,3 +82,17 @@ def flow(assigned: DataFrame) -> DataFrame:
     """``from_stage, to_stage, moves``: transitions between consecutive actions, the start counting as stage 1."""
     before = F.coalesce(F.lag("stage").over(Window.partitionBy("user_id").orderBy("pos")), F.lit(1))
     return assigned.select(before.alias("from_stage"), F.col("stage").alias("to_stage")).groupBy("from_stage", "to_stage").agg(F.count("*").alias("moves"))
+
+
+def occupancy(assigned: DataFrame) -> DataFrame:
+    """``stage, actions, share, users``: how many of all actions lie in each stage, and users who pass it; packed or exploded rows."""
+    rows = assigned.select("user_id", F.explode("stages").alias("stage")).withColumn("stage", F.col("stage").cast("int")) if "stages" in assigned.columns else assigned.select("user_id", "stage")
+    own = rows.groupBy("user_id", "stage").agg(F.count("*").alias("k")).groupBy("stage").agg(F.sum("k").alias("actions"), F.count("*").alias("users"))
+    return own.join(F.broadcast(own.agg(F.sum("actions").alias("_all")))).select("stage", "actions", F.round(F.col("actions") / F.col("_all"), 6).alias("share"), "users")
+
+
+def dwell_time(steps: DataFrame) -> DataFrame:
+    """``stage, users, seconds, mean_seconds, longest``: time between a user's first and last action in a stage (steps with ``stage, ts``)."""
+    span = F.unix_micros(F.max("ts")) - F.unix_micros(F.min("ts"))
+    own = steps.groupBy("user_id", "stage").agg((span / 1_000_000).alias("t"))
+    return own.groupBy("stage").agg(F.count("*").alias("users"), F.round(F.sum("t"), 3).alias("seconds"), F.round(F.avg("t"), 3).alias("mean_seconds"), F.round(F.max("t"), 3).alias("longest"))

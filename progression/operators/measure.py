@@ -2,15 +2,21 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from progression.functions.shipping import ship
+from progression.operators.decode import decode_flat, flat_users
 from progression.operators.model import StageModel
 
 
 def accuracy(pred: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
-    """Share of predictions (``truth, guess``) that are right."""
-    return pred.groupBy(*by).agg(F.count("*").alias("users"), F.round(F.avg((F.col("truth") == F.col("guess")).cast("double")), 6).alias("accuracy"))
+    """Share of predictions (``truth, guess``) that are right; one without a guess, or without a truth, is not."""
+    right = F.coalesce(F.col("truth") == F.col("guess"), F.lit(False))
+    return pred.groupBy(*by).agg(F.count("*").alias("users"), F.round(F.avg(right.cast("double")), 6).alias("accuracy"))
 
 
 def weighted_f1(pred: DataFrame, by: tuple[str, ...] = ()) -> DataFrame:
@@ -47,8 +53,25 @@ def packed_stage_accuracy(assigned: DataFrame, truth: DataFrame) -> float:
     return row["r"] / row["n"]
 
 
-def peak_memory_mb() -> float:
-    """The largest resident size of this process so far."""
-    import resource
+def worker_peaks(seqs: DataFrame, model: StageModel) -> DataFrame:
+    """``task, peak_mb, steps``: the largest resident size of the worker of each task that decodes ``seqs``."""
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import resource
+
+        from pyspark import TaskContext
+
+        steps = 0
+        for batch in batches:
+            stages, _ = decode_flat(*flat_users(batch), model)
+            steps += len(stages)
+        peak = resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024
+        yield pa.RecordBatch.from_pydict({"task": pa.array([TaskContext.get().partitionId()], pa.int64()), "peak_mb": pa.array([peak]), "steps": pa.array([steps], pa.int64())})
+
+    ship(seqs.sparkSession)
+    return seqs.select("hit", "acts", "gaps").mapInArrow(work, "task long, peak_mb double, steps long")
+
 
-    return resource.getrusage(resource.RUSAGE_SELF).ru_maxrss / 1024
+def cached_mb(spark: SparkSession) -> float:
+    """Storage memory and disk that cached tables take on all executors."""
+    return sum(x.memSize() + x.diskSize() for x in spark.sparkContext._jsc.sc().getRDDStorageInfo()) / 1e6

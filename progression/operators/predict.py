@@ -16,8 +16,8 @@ LEAST_USERS = 20
 
 
 def mixed(user: Column, seed: int = 0) -> Column:
-    """A whole-number mix of a user id that any engine computes alike."""
-    return (user * 2654435761 + seed * 40503 + 12345) % 1000003
+    """A whole-number mix of a user id, from 0 to 1000002, that any engine computes alike; ids of any size and sign."""
+    return F.pmod(F.pmod(user.cast("long"), F.lit(1000003)) * 2654435761 + seed * 40503 + 12345, F.lit(1000003))
 
 
 def split_users(frame: DataFrame, seed: int = 0) -> DataFrame:
@@ -61,8 +61,9 @@ def features(frame: DataFrame, n_actions: int, n_gaps: int, relative: bool = Tru
 
 def with_stage(frame: DataFrame, model: StageModel) -> DataFrame:
     """Adds ``stages`` and ``stage``, the current one, of the prefix; what follows the cut is unknown."""
-    decoded = assign(frame, model, end="ignore").select("user_id", "stages", F.coalesce(F.try_element_at("stages", F.lit(-1)).cast("int"), F.lit(1)).alias("stage"))
-    return frame.join(decoded, "user_id")
+    rest = tuple(c for c in frame.columns if c not in ("user_id", "n", "hit", "acts", "gaps", "stages", "score"))
+    decoded = assign(frame, model, end="ignore", keep=rest).drop("score")
+    return decoded.withColumn("stage", F.coalesce(F.try_element_at("stages", F.lit(-1)).cast("int"), F.lit(1)))
 
 
 def frequent_label(train: DataFrame) -> DataFrame:
@@ -105,8 +106,11 @@ def model_guess(test: DataFrame, model: StageModel, task: str, ahead: bool = Fal
     return with_stage(test, model).select("user_id", F.col("label").alias("truth"), F.element_at(best, F.col("stage")).alias("guess"))
 
 
-def predict(train: DataFrame, test: DataFrame, task: str, approach: str, model: StageModel | None = None, n_actions: int = 0, n_gaps: int = 0, clusters: int = 3, seed: int = 0, relative: bool | None = None) -> DataFrame:
-    """``user_id, truth, guess`` of the test users (task frames in, see ``task_frame``)."""
+def predict(train: DataFrame, test: DataFrame, task: str, approach: str, model: StageModel | None = None, n_actions: int = 0, n_gaps: int = 0, clusters: int | None = None, seed: int = 0, relative: bool | None = None) -> DataFrame:
+    """``user_id, truth, guess`` of the test users (task frames in, see ``task_frame``).
+
+    ``clusters`` of the clustering approach are as many as the model's open stages, unless given.
+    """
     relative = task != "reach" if relative is None else relative
     if approach == "random":
         labels = train.select("label").distinct().groupBy().agg(F.sort_array(F.collect_set("label")).alias("labels"))
@@ -128,6 +132,9 @@ def predict(train: DataFrame, test: DataFrame, task: str, approach: str, model:
         from pyspark.ml.clustering import KMeans
         from pyspark.ml.functions import array_to_vector
 
+        if clusters is None and model is None:
+            raise ValueError("give clusters, or a model to take their number from")
+        clusters = clusters or model.spec.open
         vector = lambda f: full(f).withColumn("point", array_to_vector("features"))
         fitted = KMeans(k=clusters, seed=seed + 1, featuresCol="point", predictionCol="cluster").fit(vector(train))
         return _classify(fitted.transform(vector(train)), fitted.transform(vector(test)), "cluster")

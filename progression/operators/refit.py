@@ -39,11 +39,11 @@ def refit(counts: list[tuple], spec: StageSpec) -> StageModel:
     return StageModel(spec, share(act, spec.pad_emit), share(gap, spec.pad_wait), out)
 
 
-def refit_frame(counts: DataFrame, spec: StageSpec) -> DataFrame:
-    """``kind, stage, item, p``: the same closed forms as a plan, for dictionaries too large for the driver."""
+def refit_frame(counts: DataFrame, spec: StageSpec, dictionary: DataFrame | None = None) -> DataFrame:
+    """``kind, stage, item, p``: the same closed forms as a plan; ``dictionary`` (``item``) stands for actions too many for the driver."""
     spark = counts.sparkSession
     stages = spark.range(1, spec.stages).select(F.col("id").cast("int").alias("stage"))
-    actions = spark.createDataFrame([(a,) for a in spec.actions], "item string")
+    actions = spark.createDataFrame([(a,) for a in spec.actions], "item string") if dictionary is None else dictionary.select("item")
     bins = spark.range(max(1, spec.gaps)).select(F.col("id").cast("string").alias("item"))
 
     def share(kind: str, name: str, items: DataFrame, pad: float) -> DataFrame:

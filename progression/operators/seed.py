@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from progression.operators.model import StageModel, StageSpec, first_moves
 from progression.operators.refit import collected, refit
-from progression.operators.tally import tally
+from progression.operators.tally import segment_counts
 
 
 class NoSeedUsers(ValueError):
@@ -26,9 +26,11 @@ def seed_assign(steps: DataFrame, spec: StageSpec) -> DataFrame:
     return seed_users(steps, spec).withColumn("stage", (F.lit(1) + F.floor((F.col("pos") - 1) * spec.open / F.col("n"))).cast("int"))
 
 
-def seed_model(steps: DataFrame, spec: StageSpec) -> StageModel:
-    """The first model: actions and gaps from the seeding users, moves falling with distance."""
-    counts = collected(tally(seed_assign(steps, spec)))
+def seed_model(seqs: DataFrame, spec: StageSpec) -> StageModel:
+    """The first model of packed users: actions and gaps from the seeding ones, moves falling with distance."""
+    if spec.seed_len < spec.open:
+        raise ValueError("seed_len is below the number of open stages")
+    counts = collected(segment_counts(seqs, spec))
     if not counts:
         raise NoSeedUsers(f"no user has {spec.seed_len} actions; lower seed_len")
     model = refit(counts, spec)

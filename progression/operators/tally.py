@@ -5,13 +5,13 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
-from progression.operators.decode import best_paths, slices
-from progression.operators.model import StageModel
+from progression.operators.decode import assign_chunked, decode_flat, flat_users
+from progression.operators.model import StageModel, StageSpec
 
 COUNTS = "kind string, stage int, item string, cnt long"
 
@@ -45,35 +45,40 @@ def tally(steps: DataFrame, users: DataFrame | None = None) -> DataFrame:
     return every.groupBy("kind", "stage", "item").agg(F.count("*").alias("cnt"))
 
 
-def count_paths(acts: list, gaps: list, hit: np.ndarray, stages: list, model: StageModel, total: dict[str, np.ndarray], weight: np.ndarray | None = None) -> None:
-    """Add users' contributions to count matrices."""
+def count_paths(acts: np.ndarray, gaps: np.ndarray, offsets: np.ndarray, hit: np.ndarray, stages: np.ndarray, model: StageModel, total: dict[str, np.ndarray], weight: np.ndarray | None = None) -> None:
+    """Add users' contributions to count matrices; steps lie one after another, ``offsets`` bound each user's.
+
+    ``examined`` counts the forward moves that decoding has evaluated: one
+    triangle of stage pairs for each step but a user's last.
+    """
     k = model.spec.open
-    n = np.array([len(a) for a in acts])
-    weight = np.ones(len(n), np.int64) if weight is None else weight
-    live = np.flatnonzero(n)
-    np.add.at(total["visit"], np.zeros(len(n), np.int64), weight)
-    empty = n == 0
-    total["hit"][0] += int(weight[empty & (np.asarray(hit) == 1)].sum())
-    if not len(live):
-        return
-    z = np.concatenate([stages[u] for u in live]).astype(np.int64) - 1
-    a = np.concatenate([np.asarray(acts[u], np.int64) for u in live])
-    g = np.concatenate([np.asarray(gaps[u], np.int64) for u in live])
-    w = np.repeat(weight[live], n[live])
-    first = np.concatenate([[0], np.cumsum(n[live])[:-1]])
-    before = np.concatenate([[0], z[:-1]])
+    n = np.diff(offsets)
+    live = n > 0
+    reached = np.asarray(hit) == 1
+    w = None if weight is None else np.repeat(weight, n)
+
+    def add(name: str, cells: np.ndarray, weights: np.ndarray | None) -> None:
+        own = total[name]
+        own += np.bincount(cells, weights, own.size).astype(np.int64).reshape(own.shape)
+
+    of = lambda mask: None if w is None else w[mask]
+    whole = np.ones(len(n), np.int64) if weight is None else weight
+    total["visit"][0] += int(whole.sum())
+    total["hit"][0] += int(whole[~live & reached].sum())
+    z = stages.astype(np.int64) - 1
+    first, last = offsets[:-1][live], offsets[1:][live] - 1
+    before = np.empty_like(z)
+    before[1:] = z[:-1]
     before[first] = 0
-    inner = np.ones(len(z), bool)
+    inner = gaps >= 0
     inner[first] = False
-    inner &= g >= 0
-    known = a < total["act"].shape[1]
-    np.add.at(total["act"], (z[known], a[known]), w[known])
-    np.add.at(total["gap"], (z[inner], g[inner]), w[inner])
-    np.add.at(total["move"], (before, z), w)
-    np.add.at(total["visit"], z, w)
-    last = first + n[live] - 1
-    reached = np.asarray(hit)[live] == 1
-    np.add.at(total["hit"], z[last][reached], weight[live][reached])
+    known = acts < total["act"].shape[1]
+    add("act", z[known] * total["act"].shape[1] + acts[known], of(known))
+    add("gap", z[inner] * total["gap"].shape[1] + gaps[inner], of(inner))
+    add("move", before * k + z, w)
+    add("visit", z, w)
+    ends = reached[live]
+    add("hit", z[last][ends], None if weight is None else weight[live][ends])
     total["steps"] += len(z)
     total["examined"] += int((n[live] - 1).sum()) * k * (k + 1) // 2
 
@@ -90,38 +95,77 @@ def count_rows(total: dict[str, np.ndarray], model: StageModel) -> list[tuple]:
     return out + [(kind, int(s) + 1, None, int(total[kind][s])) for kind in ("visit", "hit") for s in np.flatnonzero(total[kind])]
 
 
-def round_counts(seqs: DataFrame, models: list[StageModel], end: str = "observed") -> DataFrame:
+ROUND = "model int, kind string, stage int, item string, cnt long, value double"
+
+
+def _sent(totals: list[dict], values: list[float], models: list[StageModel]) -> pa.RecordBatch:
+    """A task's sums as one batch."""
+    rows = [(k, *r, 0.0) for k, m in enumerate(models) for r in count_rows(totals[k], m)]
+    for k in range(len(models)):
+        rows += [(k, "score", 0, None, 0, values[k])] + [(k, name, 0, None, int(totals[k][name][0]), 0.0) for name in ("steps", "examined")]
+    kinds = (pa.int32(), pa.string(), pa.int32(), pa.string(), pa.int64(), pa.float64())
+    return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=[c.split()[0] for c in ROUND.split(", ")])
+
+
+def round_counts(seqs: DataFrame, models: list[StageModel], end: str = "observed", giants: DataFrame | None = None) -> DataFrame:
     """One round: decode and count in the same map over packed users, for several models in one scan.
 
     ``model, kind, stage, item, cnt, value``: a task sends its sums once; the
     scores' sum and the work done travel as rows of their own kind. A ``weight``
-    column, where there is one, stands for that many equal logs.
+    column, where there is one, stands for that many equal logs. ``giants`` are
+    users too long for one row's worth of decoding: they go chunk by chunk, and
+    only their steps, five bytes each, are together in a task when counted.
     """
     weighted = "weight" in seqs.columns
-    schema = "model int, kind string, stage int, item string, cnt long, value double"
 
-    def work(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        totals = [blank(m) for m in models]
-        values = [0.0] * len(models)
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        totals, values = [blank(m) for m in models], [0.0] * len(models)
         for batch in batches:
-            for part in slices(batch):
-                acts, gaps, hit = list(part.acts), list(part.gaps), part.hit.to_numpy()
-                weight = part.weight.to_numpy() if weighted else None
-                for k, model in enumerate(models):
-                    stages, score = best_paths(acts, gaps, hit, model, end)
-                    count_paths(acts, gaps, hit, stages, model, totals[k], weight)
-                    values[k] += float(score.sum() if weight is None else (score * weight).sum())
-        rows = [(k, *r, 0.0) for k, m in enumerate(models) for r in count_rows(totals[k], m)]
-        for k in range(len(models)):
-            rows += [(k, "score", 0, None, 0, values[k])] + [(k, name, 0, None, int(totals[k][name][0]), 0.0) for name in ("steps", "examined")]
-        yield pd.DataFrame(rows, columns=[c.split()[0] for c in schema.split(", ")])
+            acts, gaps, offsets, hit = flat_users(batch)
+            weight = np.asarray(batch.column("weight")) if weighted else None
+            for k, model in enumerate(models):
+                stages, score = decode_flat(acts, gaps, offsets, hit, model, end)
+                count_paths(acts, gaps, offsets, hit, stages, model, totals[k], weight)
+                values[k] += float(score.sum() if weight is None else (score * weight).sum())
+        yield _sent(totals, values, models)
+
+    def counted(k: int):
+        def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            totals, values = [blank(m) for m in models], [0.0] * len(models)
+            for batch in batches:
+                acts, gaps, offsets, hit = flat_users(batch)
+                count_paths(acts, gaps, offsets, hit, np.asarray(batch.column("stages").flatten()), models[k], totals[k])
+                values[k] += float(np.asarray(batch.column("score")).sum())
+            yield _sent(totals, values, models)
+
+        return count
 
     ship(seqs.sparkSession)
-    columns = ["user_id", "n", "hit", "acts", "gaps", *["weight"] * weighted]
-    sent = seqs.select(*columns).mapInPandas(work, schema)
+    sent = seqs.select("n", "hit", "acts", "gaps", *["weight"] * weighted).mapInArrow(work, ROUND)
+    if giants is not None:
+        for k, model in enumerate(models):
+            sent = sent.unionByName(assign_chunked(giants, model, end).select("hit", "acts", "gaps", "stages", "score").mapInArrow(counted(k), ROUND))
     return sent.groupBy("model", "kind", "stage", "item").agg(F.sum("cnt").alias("cnt"), F.sum("value").alias("value"))
 
 
+def segment_counts(seqs: DataFrame, spec: StageSpec) -> DataFrame:
+    """``kind, stage, item, cnt`` of users with ``seed_len`` actions cut into near-equal segments: one map, no shuffle of steps."""
+    shape = StageModel(spec, np.zeros((spec.open, len(spec.actions))), np.zeros((spec.open, max(1, spec.gaps))), np.zeros((spec.open, spec.stages)))
+
+    def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = blank(shape)
+        for batch in batches:
+            acts, gaps, offsets, hit = flat_users(batch)
+            n = np.diff(offsets)
+            pos = np.arange(len(acts)) - np.repeat(offsets[:-1], n)
+            count_paths(acts, gaps, offsets, hit, 1 + pos * spec.open // np.repeat(n, n), shape, total)
+        yield _sent([total], [0.0], [shape])
+
+    ship(seqs.sparkSession)
+    rows = seqs.where(F.col("n") >= spec.seed_len).select("hit", "acts", "gaps").mapInArrow(work, ROUND)
+    return rows.where("stage > 0").groupBy("kind", "stage", "item").agg(F.sum("cnt").alias("cnt"))
+
+
 def collapse(seqs: DataFrame) -> DataFrame:
     """Equal logs as one row with ``weight``: exact, as equal logs get equal paths."""
     return seqs.groupBy("acts", "gaps", "hit", "n").agg(F.min("user_id").alias("user_id"), F.count("*").alias("weight"))

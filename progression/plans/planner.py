@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Longest user decoded in one row; beyond, its log is cut into chunks.
@@ -46,9 +46,13 @@ def choose_storage(stats: LogStats, storage_bytes: int) -> str:
     return "memory" if 4 * stats.steps + 64 * stats.users <= storage_bytes else "disk"
 
 
-def choose_buckets(stats: LogStats, target_bytes: int = 256 << 20) -> int:
-    """Buckets of about ``target_bytes`` of packed users."""
-    return max(1, -(-(4 * stats.steps + 64 * stats.users) // target_bytes))
+def storage_bytes(spark: SparkSession) -> int:
+    """Free storage memory of all executors."""
+    status = spark.sparkContext._jsc.sc().getExecutorMemoryStatus().values().iterator()
+    total = 0
+    while status.hasNext():
+        total += int(status.next()._2())
+    return total
 
 
 def plan_text(df: DataFrame) -> str:

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import uuid
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progression.functions import oracles as o
 from progression.operators import explain, measure, predict, relational
-from progression.operators.decode import assign, explode_assigned, path_score, scores_by_stage
+from progression.operators.decode import assign, assign_chunked, explode_assigned, path_score, scores_by_stage
 from progression.operators.logs import DAY_EDGES, DEFAULT_EDGES, HOUR_EDGES, Milestone, cut_log, cut_users, gap_bin, never_started, ordered
 from progression.operators.model import StageModel, StageSpec, first_moves
 from progression.operators.pack import pack, unpack
@@ -18,6 +20,7 @@ from progression.operators.simulate import simulate
 from progression.operators.tally import round_counts, tally
 from progression.operators.train import fit, one_round
 from progression.sources.adapters import events_log, orders_log, shipments_log, turns_log
+from progression.sources.shared import delete, shared_dir
 
 EVENTS = ("click", "error", "purchase", "signup", "view")
 TURNS = tuple(f"{r}-{b}" for r in ("assistant", "system", "user") for b in "lmsx")
@@ -145,7 +148,7 @@ def _shown(assigned: DataFrame) -> DataFrame:
 
 add("assign_events", lambda s, d: _shown(assigned_of(s, d)), o.sql(DECODED, SCORE))
 add("assign_hof", lambda s, d: _shown(assigned_of(s, d, "hof")), o.sql(DECODED, SCORE))
-add("assign_chunked", lambda s, d: _shown(__import__("progression.operators.decode", fromlist=["x"]).assign_chunked(seqs_of(s, d), MODEL, chunk=7)), o.sql(DECODED, SCORE))
+add("assign_chunked", lambda s, d: _shown(assign_chunked(seqs_of(s, d), MODEL, chunk=7)), o.sql(DECODED, SCORE))
 add("assign_ignore_end", lambda s, d: _shown(assigned_of(s, d, "arrow", "ignore")), o.sql(ctes() + o.decode_ctes(MODEL, end="ignore"), SCORE))
 add("assign_bystage_score", lambda s, d: scores_by_stage(steps_of(s, d), MODEL).select("user_id", F.round("score", 6).alias("score")), o.sql(DECODED, "SELECT user_id, round(score, 6) AS score FROM scores"))
 add(
@@ -236,7 +239,7 @@ add("seed_assign", lambda s, d: seed_assign(steps_of(s, d), SPEC).select("user_i
 
 
 def _seeded(kind: str):
-    return lambda s, d: seed_model(steps_of(s, d), SPEC).frame(s).where(F.col("kind") == kind).select("stage", "item", F.round("p", 6).alias("p"))
+    return lambda s, d: seed_model(seqs_of(s, d), SPEC).frame(s).where(F.col("kind") == kind).select("stage", "item", F.round("p", 6).alias("p"))
 
 
 add("seed_emit", _seeded("emit"), o.sql(COUNTED, o.share_sql("act", list(EVENTS), 5, 0.1)))
@@ -262,12 +265,12 @@ add("simulate_rows", lambda s, d: simulate(s, MODEL, 200, max_len=60, seed=7).se
 
 
 def _roundtrip(s: SparkSession, d: str) -> DataFrame:
-    import tempfile
-
-    base = s.conf.get("spark.checkpoint.dir", None) or f"file://{tempfile.mkdtemp(prefix='model-')}"
-    path = f"{base.rstrip('/')}/model-{s.sparkContext.applicationId}"
+    path = f"{shared_dir(s)}/model-{uuid.uuid4().hex}"
     MODEL.write(s, path)
-    return StageModel.read(s, path).frame(s).withColumn("p", F.round("p", 6))
+    try:
+        return StageModel.read(s, path).frame(s).withColumn("p", F.round("p", 6))
+    finally:
+        delete(s, path)
 
 
 add("model_roundtrip", _roundtrip, o.sql([o.model_cte(MODEL)], "SELECT kind, CAST(stage AS INTEGER) AS stage, item, round(p, 6) AS p FROM model"))
@@ -283,7 +286,7 @@ for _q, _kind in (("actions", "emit"), ("gaps", "wait"), ("moves", "move")):
 add("bands", lambda s, d: MODEL.frame(s).groupBy("kind", explain.band(F.col("p")).alias("marks")).agg(F.count("*").alias("n")), o.sql([o.model_cte(MODEL)], f"SELECT kind, {BAND} AS marks, count(*) AS n FROM model GROUP BY ALL"))
 add(
     "skip_rate",
-    lambda s, d: explain.skip_rate(assigned_steps(s, d), 4),
+    lambda s, d: explain.skip_rate(assigned_of(s, d), 4),
     o.sql(
         [*DECODED, "v AS (SELECT user_id, max(hit) AS hit, max(stage) AS last, list_distinct(list(stage)) AS st FROM a GROUP BY user_id)", "r AS (SELECT CAST(s AS INTEGER) AS stage, last > s OR hit = 1 AS past, list_contains(st, s) AS inside FROM v, range(1, 5) q(s))"],
         "SELECT stage, count(*) FILTER (WHERE past OR inside) AS passed, count(*) FILTER (WHERE past AND NOT inside) AS skipped, round(count(*) FILTER (WHERE past AND NOT inside) / count(*) FILTER (WHERE past OR inside), 6) AS rate FROM r GROUP BY stage",
@@ -291,12 +294,12 @@ add(
 )
 add(
     "top_paths",
-    lambda s, d: explain.paths(assigned_steps(s, d)),
+    lambda s, d: explain.paths(assigned_of(s, d)),
     o.sql([*DECODED, "v AS (SELECT user_id, max(hit) AS hit, array_to_string(list_sort(list_distinct(list(stage))), '>') AS path FROM a GROUP BY user_id)"], "SELECT path, count(*) AS users, CAST(sum(hit) AS BIGINT) AS hits, round(sum(hit) / count(*), 6) AS share FROM v GROUP BY path"),
 )
 add(
     "discriminative",
-    lambda s, d: explain.discriminative(assigned_steps(s, d), 5, anchor=4, top=None),
+    lambda s, d: explain.discriminative(assigned_of(s, d), 5, anchor=4, top=None),
     o.sql(
         [*DECODED, "v AS (SELECT user_id, max(hit) AS hit, bit_or(1 << stage) AS mask FROM a GROUP BY user_id)", "w AS (SELECT subset, hit, (mask & subset) = subset AS whole FROM v, (VALUES (4), (8), (12)) q(subset) WHERE (mask >> 4) & 1 = 1)",
          "z AS (SELECT subset, count(*) FILTER (WHERE whole) AS with_all, count(*) FILTER (WHERE NOT whole) AS without, coalesce(sum(hit) FILTER (WHERE whole), 0) AS h1, coalesce(sum(hit) FILTER (WHERE NOT whole), 0) AS h0 FROM w GROUP BY subset)"],
@@ -304,6 +307,15 @@ add(
     ),
 )
 add("dwell", lambda s, d: explain.dwell(assigned_steps(s, d)), o.sql(DECODED, "SELECT stage, count(*) AS users, CAST(sum(k) AS BIGINT) AS actions, round(avg(k), 6) AS mean_actions, max(k) AS longest FROM (SELECT user_id, stage, count(*) AS k FROM a GROUP BY ALL) GROUP BY stage"))
+add("occupancy", lambda s, d: explain.occupancy(assigned_of(s, d)), o.sql(DECODED, "SELECT stage, count(*) AS actions, round(count(*) / sum(count(*)) OVER (), 6) AS share, count(DISTINCT user_id) AS users FROM a GROUP BY stage"))
+add(
+    "dwell_time",
+    lambda s, d: explain.dwell_time(assigned_steps(s, d).select("user_id", "pos", "stage").join(steps_of(s, d), ["user_id", "pos"])),
+    o.sql(
+        [*DECODED, "i AS (SELECT a.user_id, a.stage, epoch_us(max(ts)) - epoch_us(min(ts)) AS t FROM a JOIN inside USING (user_id, pos) GROUP BY ALL)"],
+        "SELECT stage, count(*) AS users, round(sum(t / 1000000), 3) AS seconds, round(avg(t / 1000000), 3) AS mean_seconds, round(max(t / 1000000), 3) AS longest FROM i GROUP BY stage",
+    ),
+)
 add("stage_flow", lambda s, d: explain.flow(assigned_steps(s, d)), o.sql(DECODED + o.counts_cte()[:1], "SELECT before AS from_stage, stage AS to_stage, count(*) AS moves FROM b GROUP BY ALL"))
 add(
     "cohort_segment",
@@ -326,7 +338,7 @@ def _cohort(s: SparkSession, d: str, column: str) -> DataFrame:
 
 
 # -- prediction ----------------------------------------------------------------------------
-MIX = "((user_id * 2654435761 + {k} * 40503 + 12345) % 1000003)"
+MIX = "((((user_id % 1000003) + 1000003) % 1000003 * 2654435761 + {k} * 40503 + 12345) % 1000003)"
 HALF = f"CAST(({MIX.format(k=0)} // 7) % 2 AS INTEGER)"
 CODE = "CAST(list_position([" + ", ".join(f"'{a}'" for a in EVENTS) + "], action) - 1 AS VARCHAR)"
 LABEL = {
@@ -348,7 +360,7 @@ def _frames(s: SparkSession, d: str, task: str) -> tuple[DataFrame, DataFrame]:
 def _predicted(task: str, approach: str, model: StageModel | None = MODEL):
     def run(s: SparkSession, d: str) -> DataFrame:
         train, test = _frames(s, d, task)
-        return predict.predict(train, test, task, approach, model, len(EVENTS), 7).select("user_id", "truth", "guess")
+        return predict.predict(train, test, task, approach, model, len(EVENTS), 7, clusters=SPEC.open).select("user_id", "truth", "guess")
 
     return run
 
@@ -402,7 +414,7 @@ add(
 )
 
 # -- measures ------------------------------------------------------------------------------
-add("accuracy", lambda s, d: measure.accuracy(_predicted("action", "model")(s, d)), o.sql([f"p AS ({_model_sql('action')})"], "SELECT count(*) AS users, round(avg(CAST(truth = guess AS INTEGER)), 6) AS accuracy FROM p"))
+add("accuracy", lambda s, d: measure.accuracy(_predicted("action", "model")(s, d)), o.sql([f"p AS ({_model_sql('action')})"], "SELECT count(*) AS users, round(avg(CAST(coalesce(truth = guess, false) AS INTEGER)), 6) AS accuracy FROM p"))
 add(
     "weighted_f1",
     lambda s, d: measure.weighted_f1(_predicted("action", "model")(s, d)),

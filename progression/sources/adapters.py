@@ -65,8 +65,3 @@ def turns_log(spark: SparkSession, sf_dir: str) -> DataFrame:
     n = F.length("text")
     band = F.when(n <= 160, "s").when(n <= 300, "m").when(n <= 800, "l").otherwise("x")
     return read_table(spark, sf_dir, "conversations").select(F.col("conv_id").alias("user_id"), F.col("turn").alias("seq"), F.lit(None).cast("timestamp").alias("ts"), F.concat_ws("-", "role", band).alias("action"), F.lit(None).cast("double").alias("amount"))
-
-
-def write_bucketed(df: DataFrame, name: str, buckets: int, key: str = "user_id") -> None:
-    """A table whose users are co-located and sorted, so later rounds read it without a shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(name)

@@ -4,15 +4,15 @@ import numpy as np
 import pytest
 
 from progression import registry
-from progression.operators.measure import cosine, packed_stage_accuracy
+from progression.operators.measure import cosine, packed_stage_accuracy, worker_peaks
 from progression.operators.decode import assign
 from progression.operators.model import StageModel, StageSpec, draw_model, expected_actions, random_model, reach
 from progression.operators.pack import pack
 from progression.operators.refit import log_prior, objective, refit
-from progression.operators.seed import NoSeedUsers
+from progression.operators.seed import NoSeedUsers, seed_assign
 from progression.operators.simulate import simulate
-from progression.operators.tally import collapse, round_counts
-from progression.operators.train import best_of, fit, fit_many, one_round
+from progression.operators.tally import collapse, round_counts, segment_counts, tally
+from progression.operators.train import best_of, fit, fit_many, one_round, prepared
 from progression.plans import planner
 
 
@@ -148,7 +148,44 @@ def test_model_roundtrip_and_resume(spark, small, tmp_path):
     two = fit(seqs, spec, rounds=2, checkpoint=path)
     again = StageModel.read(spark, f"{path}/spec-0/round-1")
     assert np.allclose(again.emit, two.model.emit)
-    assert fit(seqs, spec, rounds=1, resume=f"{path}/spec-0/round-1").history[0] >= two.history[-1]
+    more = fit(seqs, spec, rounds=3, resume=f"{path}/spec-0/round-1", checkpoint=path)
+    assert more.history[:2] == two.history and more.history[2] >= two.history[1] and more.examined > two.examined
+    assert np.allclose(StageModel.read(spark, f"{path}/spec-0/round-2").emit, fit(seqs, spec, rounds=3).model.emit)
+
+
+def test_disk_rounds_scan_what_was_written(spark, small):
+    seqs = registry.seqs_of(spark, small)
+    spec = StageSpec(4, registry.EVENTS, 7, seed_len=10)
+    with prepared(seqs, "disk") as kept:
+        assert planner.exchanges_below_map(round_counts(kept, [registry.MODEL])) == 0 and "parquet" in planner.plan_text(kept).lower()
+        assert not kept.is_cached
+    with pytest.raises(Exception):
+        kept.count()
+    results = [fit(seqs, spec, rounds=3, storage=x) for x in ("memory", "disk", "auto")]
+    assert all(np.array_equal(r.model.move, results[0].model.move) and r.history == pytest.approx(results[0].history) for r in results)
+    held = seqs.cache()
+    fit(held, spec, rounds=1)
+    assert held.is_cached
+    held.unpersist()
+
+
+def test_giant_users_train_in_chunks(spark, small):
+    seqs = registry.seqs_of(spark, small)
+    spec = StageSpec(4, registry.EVENTS, 7, seed_len=10)
+    plain, chunked = fit(seqs, spec, rounds=2), fit(seqs, spec, rounds=2, most_steps=60)
+    assert np.array_equal(plain.model.emit, chunked.model.emit) and plain.history == pytest.approx(chunked.history)
+
+
+def test_packed_start_equals_the_exploded_one(spark, small):
+    spec = StageSpec(4, registry.EVENTS, 7, seed_len=10)
+    rows = lambda df: sorted((r["kind"], r["stage"], r["item"], r["cnt"]) for r in df.where("kind IN ('act', 'gap', 'move')").collect())
+    steps = registry.steps_of(spark, small)
+    assert rows(segment_counts(registry.seqs_of(spark, small), spec)) == rows(tally(seed_assign(steps, spec)))
+
+
+def test_worker_memory_is_measured(spark, small):
+    peaks = worker_peaks(registry.seqs_of(spark, small), registry.MODEL).collect()
+    assert sum(r.steps for r in peaks) > 0 and all(0 < r.peak_mb < 4000 for r in peaks)
 
 
 def test_planner(spark, small):
