@@ -7,16 +7,16 @@ from pyspark.sql import functions as F
 
 from progression.llm.shared import materialise
 
-MOST_ROUNDS = 40
 
-
-def components(links: DataFrame, rounds: int = MOST_ROUNDS) -> DataFrame:
+def components(links: DataFrame) -> DataFrame:
     """``node, root`` of every node in ``links`` (columns ``a, b``, longs): root is the least node reachable.
 
     Each round joins every node's neighbours to the least of them, first the
     larger ones, then the smaller ones with the node itself. Minima come from
     partial aggregation, so a hub with very many links is no single task; the
-    edges of each round are a written table. Nulls and self-links are ignored.
+    edges of each round are a written table. Rounds go on until none changes an
+    edge, which takes a number of them that grows with the logarithm of the
+    longest path. Nulls and self-links are ignored.
     """
     edges = links.select("a", "b").where("a <> b").distinct()
     edges = materialise(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")), "edges")
@@ -25,7 +25,7 @@ def components(links: DataFrame, rounds: int = MOST_ROUNDS) -> DataFrame:
         return tuple(df.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
 
     before = checksum(edges)
-    for _ in range(rounds):
+    while True:
         both = edges.union(edges.select("v", "u"))
         least = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()

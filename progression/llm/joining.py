@@ -3,8 +3,10 @@
 A join hands in, for each node (a distinct text or set), signatures such that
 any two linked nodes have one in common. Nodes that share a signature form a
 group. Groups are compared as stars, never as all pairs; verified links make
-components; in the end only nodes of different components that share a
-signature are compared one by one, so no link between components is lost.
+components. What still spans several components is signed anew, by the rarest
+tokens of its nodes, and only nodes of different components that share one of
+those and whose sketches allow a link are compared, so no link between
+components is lost.
 """
 
 from __future__ import annotations
@@ -14,19 +16,26 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
 from progression.llm.components import components
-from progression.llm.kernel import U, gaps, ungaps
-from progression.llm.shared import keep, materialise, parts_for, scratch
+from progression.llm.kernel import U, gaps, mix, pack, ungaps, unpack
+from progression.llm.shared import keep, map_arrow, materialise, parts_for, scratch
 
 #: Signatures that a task gathers before it sends them on.
 FLUSH = 1 << 19
+#: Rounds of stars before nodes are signed anew; more or fewer change the work, not the links.
 STAR_ROUNDS = 2
-#: Groups of up to this many nodes are compared one by one in the last round.
-SMALL_GROUP = 8
+#: Bits of a signature that are sent; the role is the lowest. Chance agreements of the rest are verified away.
+_SENT = U(0xFFFFFFFFFFFF0001)
+#: Buckets by which the nodes' tokens are counted, which fixes the size of the broadcast counts (4 bytes each).
+BUCKETS = 1 << 20
+#: Partial sums of those counts that reach the driver, one after another.
+COUNT_PARTS = 32
+#: Input bytes for each hash range of signatures, at least.
+RANGE_BYTES = 16 << 20
 #: Least words of 64 bits in a parity sketch.
 SKETCH_WORDS = 8
 _ROLE = U(1)
@@ -85,7 +94,7 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
     for every signature, packed by hash range, to meet other tasks' entries:
     a range holds at most two entries for each task and signature.
     """
-    ranges = parts_for(docs.sparkSession, 2)
+    ranges = parts_for(docs.sparkSession, 2, docs, RANGE_BYTES)
 
     def emit(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
@@ -117,7 +126,7 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
         total = 0
         for sig, node in signatures(batches):
             if len(sig):
-                held.append((sig, node))
+                held.append((sig & _SENT, node))
                 total += len(sig)
             if total >= FLUSH:
                 yield flush()
@@ -160,40 +169,70 @@ def apart(one: str, two: str) -> str:
     return f"aggregate(zip_with({fold(one)}, {fold(two)}, (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
 
 
-def node_tokens(batches: Iterator[pa.RecordBatch], read: Callable[[bytes], tuple[np.ndarray, int]]) -> Iterator[pa.RecordBatch]:
-    """Rows ``node, size, keep, tokens`` of (node, blob) batches; ``read`` gives a blob's tokens and ``keep``."""
-    for batch in batches:
-        rows = []
-        for node, blob in zip(batch.column(0), batch.column(1), strict=True):
-            own, keep = read(blob.as_py())
-            rows.append((node.as_py(), len(own), keep, own))
-        if rows:
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.list_(pa.int64()))
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), kinds, strict=True)], names=["node", "size", "keep", "tokens"])
+def _bucket(tokens: np.ndarray) -> np.ndarray:
+    return (mix(tokens.view(U)) >> U(40)).astype(np.int64) & (BUCKETS - 1)
 
 
-TOKENS = "node long, size long, keep long, tokens array<long>"
+def token_counts(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) -> np.ndarray:
+    """How many tokens of all nodes fall into each bucket: an array of fixed size, summed before it reaches the driver."""
 
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyspark import TaskContext
+
+        total, held, size = np.zeros(BUCKETS, np.int64), [], 0
+        for batch in batches:
+            for blob in batch.column(1):
+                held.append(_bucket(read(blob.as_py())[0]))
+                size += len(held[-1])
+                if size > BUCKETS:
+                    total += np.bincount(np.concatenate(held), minlength=BUCKETS)
+                    held, size = [], 0
+        if held:
+            total += np.bincount(np.concatenate(held), minlength=BUCKETS)
+        yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId() % COUNT_PARTS], "counts": pa.array([pack(total)], pa.binary())})
+
+    def add(pdf: pd.DataFrame) -> pd.DataFrame:
+        total = np.zeros(BUCKETS, np.int64)
+        for blob in pdf.counts:
+            total += unpack(blob, np.int64, BUCKETS)
+        return pd.DataFrame({"counts": [pack(total)]})
+
+    sums = map_arrow(blobs, count, "part long, counts binary").groupBy("part").applyInPandas(add, "counts binary")
+    total = np.zeros(BUCKETS, np.int64)
+    for row in sums.toLocalIterator():
+        total += unpack(bytes(row["counts"]), np.int64, BUCKETS)
+    return np.minimum(total, 0xFFFFFFFF).astype(np.uint32)
 
-def rare_pairs(placed: DataFrame, tokens: DataFrame, sketches: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
-    """Pairs of nodes (``a, b``) of different roots that share one of their rarest tokens.
 
-    ``tokens`` has ``node, size, keep, tokens``: linked nodes share at least
-    one of the ``keep`` first tokens of each, in whatever common order. Tokens
-    are ordered by how many nodes have them, and those of a single node, which
-    no other can share, only use up places. What a pair has left from its first
-    shared token on must reach ``overlap``, and its sketches must not differ
-    in more bits than that allows.
+def rare_groups(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) -> DataFrame:
+    """``sig, node``: of nodes (``node, blob``), those that share one of their rarest tokens.
+
+    ``read`` gives a blob's tokens and how many of them, from the front of
+    whatever common order, linked nodes share at least one of. They are ordered
+    by their bucket's count; one that is alone in its bucket no other node can
+    share, so it only uses up a place.
     """
-    tokens = materialise(tokens.select("node", "size", "keep", F.explode("tokens").alias("token")), "tokens")
-    shared = tokens.withColumn("df", F.count("*").over(Window.partitionBy("token"))).where("df > 1")
-    place = F.row_number().over(Window.partitionBy("node").orderBy("df", "token"))
-    lone = F.col("size") - F.count("*").over(Window.partitionBy("node"))
-    first = shared.withColumn("place", place).withColumn("lone", lone).selectExpr("node", "token", "size", "keep", "place + lone AS at").where("at <= keep").drop("keep")
-    first = materialise(first.join(placed, "node").join(sketches.select("node", "sketch"), "node"), "rare")
-    other = first.select("token", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "at", "sketch")])
+    often = blobs.sparkSession.sparkContext.broadcast(token_counts(blobs, read))
+
+    def signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        count = often.value
+        for batch in batches:
+            for node, blob in zip(batch.column(0), batch.column(1), strict=True):
+                own, keep = read(blob.as_py())
+                seen = count[_bucket(own)]
+                front = np.lexsort((own, seen))[:keep]
+                own = own[front][seen[front] > 1]
+                yield mix(own.view(U)), np.full(len(own), node.as_py(), np.int64)
+
+    return meet(blobs, signatures)
+
+
+def rare_pairs(placed: DataFrame, groups: DataFrame, sketches: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
+    """Pairs of nodes (``a, b``) of different roots in one of ``groups`` whose sizes and sketches allow a link."""
+    one = materialise(groups.join(placed, "node").join(sketches.select("node", "size", "sketch"), "node"), "rare")
+    two = one.select("sig", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "sketch")])
     least = overlap("size", "size_2")
-    pairs = first.join(other, "token").where(f"node < node_2 AND root <> root_2 AND 1 + least(size - at, size_2 - at_2) >= {least} AND {apart('sketch', 'sketch_2')} <= size + size_2 - 2 * {least}")
+    pairs = one.join(two, "sig").where(f"node < node_2 AND root <> root_2 AND least(size, size_2) >= {least} AND {apart('sketch', 'sketch_2')} <= size + size_2 - 2 * {least}")
     return pairs.select(F.col("node").alias("a"), F.col("node_2").alias("b"))
 
 
@@ -211,17 +250,16 @@ def one_each(found: DataFrame, tag: str) -> DataFrame:
     return held if total["n"] == total["d"] else materialise(held.dropDuplicates(["node"]), tag)
 
 
-def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[DataFrame], DataFrame], tokens: Callable[[DataFrame], DataFrame], overlap: Callable[[str, str], str], stars: int = STAR_ROUNDS) -> DataFrame:
+def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[DataFrame], DataFrame], blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]], overlap: Callable[[str, str], str], stars: int = STAR_ROUNDS) -> DataFrame:
     """``node, root`` of all nodes with a link.
 
     ``sketches`` has ``node, size, sketch``; ``overlap`` gives SQL for the
     least number of tokens that linked nodes of two sizes share; ``verify``
-    keeps the linked ones of pairs (``a, b``). Star rounds compare, in each
-    group that still spans several components, all nodes of other components
-    with one hub, another one each time. The last round compares nodes across
-    components: one by one in groups of up to ``SMALL_GROUP`` nodes; as large
-    groups of half-similar nodes would make squares of pairs, nodes of those
-    must also share one of their rarest tokens (see ``rare_pairs``).
+    keeps the linked ones of pairs (``a, b``); ``blobs`` (``node, blob``) holds
+    the nodes' tokens, see ``rare_groups``. Star rounds compare, in each group
+    that still spans several components, all nodes of other components with one
+    hub, another one each time. All nodes of groups that span components after
+    that, whatever their number, go through the last round by rarest tokens.
     """
     spark = groups.sparkSession
     label = groups.select("node", F.col("node").alias("root")).limit(0)
@@ -234,13 +272,10 @@ def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[
             pairs = placed.join(spread, "sig").where("root <> hub.root")
             pairs = pairs.select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b"))
         else:
-            spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count("*").alias("members")).where("r0 <> r1")
-            live = materialise(placed.join(spread.select("sig", "members"), "sig"), "live")
-            small = live.where(F.col("members") <= SMALL_GROUP)
-            other = small.select("sig", F.col("node").alias("b"), F.col("root").alias("other_root"))
-            pairs = small.join(other, "sig").where("root <> other_root AND node < b").select(F.col("node").alias("a"), "b")
-            large = live.where(F.col("members") > SMALL_GROUP).select("node", "root").distinct()
-            pairs = pairs.unionByName(rare_pairs(large, tokens(large.select("node")), sketches, overlap))
+            spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1")
+            live = materialise(placed.join(spread.select("sig"), "sig", "left_semi").select("node", "root").distinct(), "live")
+            held = materialise(blobs.join(live.select("node"), "node", "left_semi").repartition("node"), "live-blobs")
+            pairs = rare_pairs(live, rare_groups(held, read), sketches, overlap)
         pairs = pairs.distinct()
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")

@@ -2,9 +2,7 @@
 
 from __future__ import annotations
 
-import atexit
-import shutil
-import tempfile
+import threading
 import uuid
 from contextlib import contextmanager
 
@@ -12,10 +10,13 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
+from progression.sources.shared import delete, shared_dir
 
 #: Words are runs of anything but these ASCII blanks (fixed value).
 BLANK_CLASS = "[ \\x09-\\x0D]+"
 WORD_CLASS = "[^ \\x09-\\x0D]+"
+#: Sizes beyond this are the optimizer's way to say that it knows none.
+NO_SIZE = 1 << 60
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -23,48 +24,41 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that all executors see: ``spark.checkpoint.dir``, else one of our own (local tests)."""
-    found = spark.conf.get("spark.checkpoint.dir", None)
-    if found:
-        return found.rstrip("/")
-    held = getattr(spark, "_corpus_dir", None)
-    if held is None:
-        held = tempfile.mkdtemp(prefix="corpus-")
-        atexit.register(shutil.rmtree, held, True)
-        spark._corpus_dir = held
-    return f"file://{held}"
+class _Levels(threading.local):
+    """The scratch folders that a thread is in, outermost first."""
 
+    def __init__(self):
+        self.paths: list[str] = []
 
-_scratch: list[str] = []
+
+_scratch = _Levels()
 
 
 def fresh_path(spark: SparkSession, tag: str) -> str:
     """A path in the shared folder, or in the innermost scratch folder, that nothing else uses."""
-    return f"{_scratch[-1] if _scratch else shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    return f"{_scratch.paths[-1] if _scratch.paths else shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
 @contextmanager
 def scratch(spark: SparkSession):
     """Intermediate tables written inside are deleted at the end; what is to stay is written outside (see ``keep``)."""
     path = f"{shared_dir(spark)}/scratch-{uuid.uuid4().hex}"
-    _scratch.append(path)
+    _scratch.paths.append(path)
     try:
         yield
     finally:
-        _scratch.remove(path)
-        target = spark._jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
+        _scratch.paths.remove(path)
+        delete(spark, path)
 
 
 def keep(df: DataFrame, tag: str) -> DataFrame:
     """``materialise`` one scratch level further out, so that the table outlives the current one."""
-    held = _scratch.pop() if _scratch else None
+    held = _scratch.paths.pop() if _scratch.paths else None
     try:
         return materialise(df, tag)
     finally:
         if held:
-            _scratch.append(held)
+            _scratch.paths.append(held)
 
 
 def materialise(df: DataFrame, tag: str) -> DataFrame:
@@ -74,6 +68,14 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def unused(name: str, df: DataFrame) -> str:
+    """``name``, lengthened until ``df`` has no column of that name."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def let(value: Column, body) -> Column:
     """Bind ``value`` once and use it in ``body``: keeps an expression from being inlined into a lambda."""
     return F.element_at(F.transform(F.array(value), body), 1)
@@ -84,9 +86,17 @@ def lower_ascii(text: Column) -> Column:
     return F.translate(text, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
 
-def parts_for(spark: SparkSession, factor: int = 1) -> int:
-    """Shuffle partitions of the session times ``factor``."""
-    return max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200"))) * factor
+def input_bytes(df: DataFrame) -> int:
+    """Bytes of the tables that ``df`` reads, as far as the optimizer knows them."""
+    leaves = df._jdf.queryExecution().optimizedPlan().collectLeaves()
+    sizes = [int(str(leaves.apply(k).stats().sizeInBytes())) for k in range(leaves.size())]
+    return sum(x for x in sizes if x < NO_SIZE)
+
+
+def parts_for(spark: SparkSession, factor: int = 1, df: DataFrame | None = None, part_bytes: int = 1) -> int:
+    """Shuffle partitions of the session times ``factor``, and more if ``df`` reads more than ``part_bytes`` for each."""
+    parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions", "200"))) * factor
+    return parts if df is None else max(parts, -(-input_bytes(df) // part_bytes))
 
 
 def map_arrow(df: DataFrame, function, schema: str) -> DataFrame:

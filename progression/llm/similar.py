@@ -12,14 +12,18 @@ exactly on the whole sets.
 
 Identical sets are one node from the start, and candidate groups are stars to
 their least node, not all pairs. Star links are verified, components formed,
-and only nodes of different components that still share a signature are
-compared, until none are left: components equal those of the full link graph.
-
-Nodes are 64-bit fingerprints of sets. Defined cases: a null or empty text has
-no shingle and is linked with nothing; fewer words than a shingle make one
-shingle; repeated rows share a component; a null document id never names a
-component unless the whole component has none; empty tables give empty
-results; extra columns are ignored.
+and nodes of different components that still share a signature are compared
+where they share one of their rarest shingles too (see ``joining``): components
+equal those of the full link graph.
+
+Nodes are 64-bit fingerprints of sets. A row is known by its document id and a
+hash of its text, so rows that share an id, or have none, are told apart.
+Defined cases: a null or empty text has no shingle and is linked with nothing;
+fewer words than a shingle make one shingle; repeated rows share a component; a
+null document id never names a component unless the whole component has none;
+empty tables give empty results; extra columns are ignored; a very long text
+is one chunk of its own and takes about 100 bytes of a worker for each of its
+bytes.
 """
 
 from __future__ import annotations
@@ -32,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.joining import TOKENS, linked_components, meet, node_tokens, one_each, parity_sketch
+from progression.llm.joining import linked_components, meet, one_each, parity_sketch
 from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, words
 from progression.llm.shared import keep, map_arrow, materialise, scratch, table
 
@@ -43,7 +47,7 @@ PERCENT = 90
 PAIR_COST = 2.0
 #: Share of its shingles that a set is taken to have in common with an unrelated one of its band.
 COMMON = 0.05
-#: Up to this many candidate nodes (16 bytes each) their list is broadcast; beyond, it is joined by shuffle.
+#: Up to this many candidate nodes (three longs each, so 12 MB) their list is broadcast; beyond, it is joined by shuffle.
 BROADCAST_ROWS = 500_000
 _LOW = U(0xFFFFFFFF)
 
@@ -165,17 +169,23 @@ class Bands:
         return np.concatenate(out), np.concatenate(owner)
 
 
+def keyed(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """``doc_id, print, text`` of every row: ``print`` is a hash of the text that tells rows of one id apart."""
+    body = F.col(text).cast("string")
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.xxhash64(body).alias("print"), body.alias("text"))
+
+
 def described(docs: DataFrame, size: int = SHINGLE, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``doc_id, n_shingles, node``: one pass; node is null for an empty set."""
+    """``doc_id, print, n_shingles, node``: one pass; node is null for an empty set."""
 
     def describe(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at, to, data, offsets in chunks(batch.column(1)):
+            for at, to, data, offsets in chunks(batch.column(2)):
                 sets = shingle_sets(data, offsets, size)
                 node = pa.array([fingerprint(s) if len(s) else None for s in sets], pa.int64())
-                yield pa.RecordBatch.from_arrays([batch.column(0)[at:to], pa.array([len(s) for s in sets], pa.int64()), node], names=["doc_id", "n_shingles", "node"])
+                yield pa.RecordBatch.from_arrays([batch.column(0)[at:to], batch.column(1)[at:to], pa.array([len(s) for s in sets], pa.int64()), node], names=["doc_id", "print", "n_shingles", "node"])
 
-    return map_arrow(docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")), describe, "doc_id long, n_shingles long, node long")
+    return map_arrow(keyed(docs, doc_id, text), describe, "doc_id long, print long, n_shingles long, node long")
 
 
 def band_counts(nodes: DataFrame, percent: int) -> Bands:
@@ -201,11 +211,11 @@ def shared_signatures(docs: DataFrame, bands: Bands, size: int = SHINGLE, text:
 
 
 def set_table(docs: DataFrame, wanted: DataFrame, size: int = SHINGLE, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """``node, size, sketch, members``: the packed sets of the nodes in ``wanted`` (``doc_id, node``: a document that has each)."""
+    """``node, size, sketch, members``: the packed sets of the nodes in ``wanted`` (``doc_id, print, node``: a row that has each)."""
     few = wanted.count() <= BROADCAST_ROWS
-    pick = wanted.select(F.col("doc_id").alias("_doc"), F.col("node").alias("_node"))
-    texts = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    texts = texts.join(F.broadcast(pick) if few else pick, texts["doc_id"].eqNullSafe(F.col("_doc"))).select("_node", "text")
+    pick = wanted.select(F.col("doc_id").alias("_doc"), F.col("print").alias("_print"), F.col("node").alias("_node"))
+    texts = keyed(docs, doc_id, text)
+    texts = texts.join(F.broadcast(pick) if few else pick, (texts["print"] == F.col("_print")) & texts["doc_id"].eqNullSafe(F.col("_doc"))).select("_node", "text")
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -255,36 +265,52 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 def link_components(docs: DataFrame, nodes: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
     """``node, root`` of all nodes that are linked with another one."""
     groups = shared_signatures(docs, band_counts(nodes, percent), size)
-    holders = nodes.where("node IS NOT NULL").groupBy("node").agg(F.min("doc_id").alias("doc_id"))
+    first = F.struct(F.col("doc_id").isNull().alias("lost"), "doc_id", "print")
+    holders = nodes.where("node IS NOT NULL").groupBy("node").agg(F.min(first).alias("at")).select("node", "at.doc_id", "at.print")
     sets = set_table(docs, holders.join(groups.select("node").distinct(), "node"), size)
 
-    def tokens(live: DataFrame) -> DataFrame:
-        """The shingles of the nodes in question; linked sets share one of the first ``size - ceil(share * size) + 1``."""
-
-        def read(blob: bytes) -> tuple[np.ndarray, int]:
-            own = np.frombuffer(blob, np.int64)
-            return own, len(own) - -(-percent * len(own) // 100) + 1
-
-        return map_arrow(sets.join(live, "node").select("node", "members").repartition("node"), lambda batches: node_tokens(batches, read), TOKENS)
+    def read(blob: bytes) -> tuple[np.ndarray, int]:
+        """Shingles of a set; linked ones share one of the first ``size - ceil(share * size) + 1``."""
+        own = np.frombuffer(blob, np.int64)
+        return own, len(own) - -(-percent * len(own) // 100) + 1
 
     overlap = lambda a, b: f"({percent} * ({a} + {b}) / {100 + percent}.0)"
-    return linked_components(groups, sets.select("node", "size", "sketch"), lambda pairs: verify(pairs, sets, percent), tokens, overlap)
+    return linked_components(groups, sets.select("node", "size", "sketch"), lambda pairs: verify(pairs, sets, percent), sets.select("node", "members"), read, overlap)
 
 
-def similarity_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """``doc_id, n_shingles, node, component_id`` of every row."""
+def rooted_rows(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """``doc_id, print, n_shingles, node, root`` of every row; node and root are null for an empty set."""
     nodes = materialise(described(docs, size), "nodes")
     with scratch(docs.sparkSession):
         roots = keep(link_components(docs, nodes, size, percent), "roots")
-    rooted = nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+    return nodes.join(roots, "node", "left").withColumn("root", F.coalesce("root", "node"))
+
+
+def similarity_components(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
+    """``doc_id, n_shingles, node, component_id`` of every row."""
+    rooted = rooted_rows(docs, size, percent)
     least = rooted.where("root IS NOT NULL").groupBy("root").agg(F.min("doc_id").alias("least"))
     return rooted.join(least, "root", "left").select("doc_id", "n_shingles", "node", F.when(F.col("node").isNull(), F.col("doc_id")).otherwise(F.col("least")).alias("component_id"))
 
 
-def drop_similar(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
-    """``docs`` with the row of the smallest id of each component kept; rows without id or shingles stay."""
-    gone = similarity_components(docs, size, percent).where("component_id IS NOT NULL AND doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")
+def drop_similar(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
+    """``docs`` with one row of each component: that of the smallest id (no id comes last; ties by a hash of the text).
+
+    Rows without shingles all stay. Of several rows with this id and text, one stays.
+    """
+    rows = materialise(rooted_rows(docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")), size, percent).where("root IS NOT NULL").select("root", "doc_id", "print"), "rooted")
+    place = F.struct(F.col("doc_id").isNull().alias("lost"), "doc_id", "print")
+    first = rows.groupBy("root").agg(F.min(place).alias("first"))
+    placed = rows.groupBy("root", "doc_id", "print").agg(F.count("*").alias("n")).join(first, "root").withColumn("stays", place == F.col("first"))
+    pick = placed.select(F.col("doc_id").alias("_id"), F.col("print").alias("_print"), "stays", "n")
+    gone, repeats = pick.where("NOT stays"), materialise(pick.where("stays AND n > 1"), "repeats")
+    mark = F.xxhash64(docs[text].cast("string"))
+    known = lambda side: (mark == side["_print"]) & docs[doc_id].cast("long").eqNullSafe(side["_id"])
+    kept = docs.join(gone, known(gone), "left_anti")
+    if repeats.isEmpty():
+        return kept
+    again = docs.join(repeats, known(repeats), "left_semi").withColumn("_print", mark)
+    return kept.join(repeats, known(repeats), "left_anti").unionByName(again.dropDuplicates([doc_id, "_print"]).select(*docs.columns))
 
 
 def op8_jaccard_components(spark: SparkSession, sf_dir: str) -> DataFrame:

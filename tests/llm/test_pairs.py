@@ -62,8 +62,46 @@ def test_set_components_equal_brute_force(spark, make, size, percent):
     want = sorted(((i, len(s), least.get(r) if s else i) for (i, _), s, r in zip(rows, sets, root, strict=True)), key=str)
     df = similar.similarity_components(make(rows, {"node": "'clash'", "root": "1"}).repartition(5), size, percent)
     assert sorted(((r.doc_id, r.n_shingles, r.component_id) for r in df.collect()), key=str) == want
-    kept = {r.doc_id for r in similar.drop_similar(make(rows), size, percent).collect()}
-    assert {c for _, s, c in want if s} <= kept | {None}
+    kept = [(r.doc_id, r.text) for r in similar.drop_similar(make(rows, {"_id": "1", "n": "2"}), size, percent).collect()]
+    groups = [classes_of for (_, _), s, classes_of in zip(rows, sets, root, strict=True) if s]
+    assert len(kept) == len(set(groups)) + sum(not s for s in sets)
+    least_of = {r: min((i is None, i or 0) for (i, _), q in zip(rows, root, strict=True) if q == r) for r in set(groups)}
+    empty = [(i, t) for (i, t), s in zip(rows, sets, strict=True) if not s]
+    assert sorted(((i is None, i or 0) for i, t in kept if (i, t) not in empty)) == sorted(least_of.values())
+
+
+def test_repeated_and_missing_ids_are_told_apart(spark, make):
+    """All rows share an id, or have none: one row of each text family stays, and no row meets all others."""
+    rng = random.Random(3)
+    texts = [t for _ in range(6) for t in family(rng, 5, 60, 1)]
+    for i in (None, 4):
+        rows = [(i, t) for t in texts + texts[:7]]
+        sets = sets_of(rows, 5)
+        root = classes(len(rows), lambda a, b: 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]))
+        kept = [r.text for r in similar.drop_similar(make(rows), 5, 80).collect()]
+        assert len(kept) == len(set(root)) and len({root[texts.index(t)] for t in kept}) == len(kept)
+        found = lines.per_document(make([(i, t[:200]) for t in texts])).collect()
+        assert len(found) == len(texts) and sum(r.n_lines - r.n_dropped for r in found) >= 1
+
+
+def test_families_just_below_the_threshold(spark, make):
+    """Large groups share a common passage, or most of it, without being similar: no link, and no pair is lost within them."""
+    rng = random.Random(8)
+    common = [f"c{k}" for k in range(40)]
+    rows = [(k, " ".join(common + [f"u{rng.randrange(10**6)}" for _ in range(14)])) for k in range(60)]
+    rows += [(1000 + k, f"{rows[k][1]} tail") for k in range(0, 60, 7)]
+    sets = sets_of(rows, 5)
+    root = classes(len(rows), lambda a, b: 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b]))
+    least = {}
+    for (i, _), r in zip(rows, root, strict=True):
+        least[r] = min(least.get(r, i), i)
+    got = {r.doc_id: r.component_id for r in similar.similarity_components(make(rows).repartition(4), 5, 80).collect()}
+    assert got == {i: least[r] for (i, _), r in zip(rows, root, strict=True)}
+    body = "".join(rng.choice("abcdefgh ijklmnop") for _ in range(150))
+    long = [(k, body + "".join(rng.choice("abcdefghijklmnop") for _ in range(60))) for k in range(40)]
+    long += [(500 + k, long[k][1][:-3] + "###") for k in range(0, 40, 5)]
+    found = {r.doc_id: r.n_dropped for r in lines.per_document(make(long).repartition(3)).collect()}
+    assert found == {i: int(i >= 500) for i, _ in long}
 
 
 def test_one_deletion_segments_find_all(monkeypatch):
