@@ -8,20 +8,30 @@ covered range, social security numbers stay in the issued ranges, addresses
 stay addresses. Email names are permuted letter by letter within letters and
 digit by digit within digits.
 
+The key is the caller's to choose and to keep. Only hashes of it, one for each
+kind, enter the plan, but they are all that the permutations hang on: whoever
+may read plans can undo them, so redact plans where that matters.
+
 Defined cases: a null text stays null; an empty one stays empty; numbers that
 fail their validation are left alone; repeated rows are treated one by one; an
 empty table gives an empty result; other columns pass through unchanged, but
-those named like the counts are replaced.
+those named like the counts are replaced; patterns give nothing back once they
+have matched, so a text of any length takes time in proportion to it, and so
+does one very long address.
 """
 
 from __future__ import annotations
 
+import hashlib
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.shared import let, table
+from progression.llm.shared import let, table, unused
 
-KEY = "pseudonym-key-1"
+#: Setting of the session that holds the key of the registered query, and what that takes where there is none: fit for tests only.
+KEY_SETTING = "spark.progression.pseudonym.key"
+TRIAL_KEY = "for trials only"
 ROUNDS = 10
 #: Formats by kind; a kind's pattern must match the whole value.
 _CARD = r"[0-9]{13,19}|[0-9]{4}-[0-9]{4}-[0-9]{4}-[0-9]{4}|[0-9]{4} [0-9]{4} [0-9]{4} [0-9]{4}|[0-9]{4}[ -][0-9]{6}[ -][0-9]{5}"
@@ -29,19 +39,27 @@ _PHONE = r"(?:\+?1[ .-]?)?(?:\([0-9]{3}\) ?|[0-9]{3}[ .-])[0-9]{3}[ .-][0-9]{4}"
 _DATE = r"(?:19|20|21)[0-9]{2}-[01][0-9]-[0-3][0-9]|(?:19|20|21)[0-9]{2}/[01][0-9]/[0-3][0-9]|[0-3][0-9]\.[01][0-9]\.(?:19|20|21)[0-9]{2}|[01][0-9]/[0-3][0-9]/(?:19|20|21)[0-9]{2}"
 _SSN = r"(?!000|666|9)[0-9]{3}-(?!00)[0-9]{2}-(?!0000)[0-9]{4}"
 _IPV4 = r"[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}\.[0-9]{1,3}"
-_EMAIL = r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+"
+_EMAIL = r"[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:\.[A-Za-z0-9-]++)++"
 PATTERNS = {"date": _DATE, "ssn": _SSN, "phone": _PHONE, "card": _CARD, "ipv4": _IPV4, "email": _EMAIL}
 KINDS = tuple(PATTERNS)
-ANY = rf"(?<![A-Za-z0-9_%+])(?<![0-9][.-])(?:{_EMAIL}|(?:{'|'.join(PATTERNS[k] for k in KINDS[:-1])})(?![A-Za-z0-9_@])(?![.-][0-9]))"
+ANY = rf"(?<![A-Za-z0-9_%+])(?<![0-9][.-])(?:(?<![.-]){_EMAIL}|(?:{'|'.join(PATTERNS[k] for k in KINDS[:-1])})(?![A-Za-z0-9_@])(?![.-][0-9]))"
 _DATE_FORMS = ("yyyy-MM-dd", "yyyy/MM/dd", "dd.MM.yyyy", "MM/dd/yyyy")
 #: Shapes of the date formats, in their order.
 _DATE_SHAPES = ("^[0-9]{4}-", "^[0-9]{4}/", r"^[0-9]{2}\.", "^[0-9]{2}/")
-#: Dates are permuted within 270 * 271 days from this one, up to 2100-05-02.
+#: Dates are permuted within all days of the years that the pattern knows, 1900 to 2199: 79 * 1387 from this one.
 _DAY_ZERO = "1900-01-01"
+_DAYS = (79, 1387)
+
+
+def subkey(key: str, kind: str) -> str:
+    """The key of one kind; an empty key is refused."""
+    if not key:
+        raise ValueError("a key is needed")
+    return hashlib.sha256(f"{kind}|{key}".encode()).hexdigest()
 
 
 def _hashed(key: str, kind: str, turn: Column, part: Column) -> Column:
-    return F.sha2(F.concat_ws("|", F.lit(key), F.lit(kind), turn.cast("string"), part.cast("string")), 256)
+    return F.sha2(F.concat_ws("|", F.lit(subkey(key, kind)), turn.cast("string"), part.cast("string")), 256)
 
 
 def feistel(value: Column, low: Column, high: Column, key: str, kind: str, back: bool = False) -> Column:
@@ -153,8 +171,8 @@ def _date(value: Column, key: str, back: bool) -> Column:
     for form, shape in zip(_DATE_FORMS, _DATE_SHAPES, strict=True):
         day = F.try_to_timestamp(value, F.lit(form)).cast("date")
         number = F.datediff(day, F.lit(_DAY_ZERO).cast("date")).cast("long")
-        new = let(feistel(number, F.lit(271).cast("long"), F.lit(270).cast("long"), key, "date", back).cast("int"), lambda n: F.date_add(F.lit(_DAY_ZERO).cast("date"), n))
-        out = F.when(value.rlike(shape), F.when(day.isNull() | (F.date_format(day, form) != value) | (number >= 270 * 271), value).otherwise(F.date_format(new, form))).otherwise(out)
+        new = let(feistel(number, *(F.lit(x).cast("long") for x in _DAYS), key, "date", back).cast("int"), lambda n: F.date_add(F.lit(_DAY_ZERO).cast("date"), n))
+        out = F.when(value.rlike(shape), F.when(day.isNull() | (F.date_format(day, form) != value), value).otherwise(F.date_format(new, form))).otherwise(out)
     return out
 
 
@@ -189,7 +207,7 @@ def _email(value: Column, key: str, back: bool) -> Column:
 _PERMUTE = {"date": _date, "ssn": _ssn, "phone": _phone, "card": _card, "ipv4": _ipv4, "email": _email}
 
 
-def pseudonym(value: Column, key: str = KEY, back: bool = False) -> Column:
+def pseudonym(value: Column, key: str, back: bool = False) -> Column:
     """``struct<kind, value>``: the pseudonym of a matched value; kind is null where validation fails."""
     def kinded(kind: str) -> Column:
         new = _PERMUTE[kind](value, key, back)
@@ -210,7 +228,7 @@ def _count(found: Column, kind: str) -> Column:
     return F.size(F.filter(found, lambda n: n["kind"] == kind)).cast("long").alias(kind)
 
 
-def pseudonymise(docs: DataFrame, text: str = "text", key: str = KEY) -> DataFrame:
+def pseudonymise(docs: DataFrame, key: str, text: str = "text") -> DataFrame:
     """``docs`` with pseudonyms in ``text`` and ``n_<kind>`` counts; one pass, no shuffle."""
     column = F.col(text)
     body = F.coalesce(column, F.lit(""))
@@ -222,13 +240,14 @@ def pseudonymise(docs: DataFrame, text: str = "text", key: str = KEY) -> DataFra
         ),
     )
     nothing = F.struct(body.alias("text"), *[F.lit(0).cast("long").alias(k) for k in KINDS])
-    out = docs.withColumn("_new", F.when(body.rlike(ANY), found).otherwise(nothing))
-    return out.withColumns({text: F.when(column.isNotNull(), F.col("_new")["text"])} | {f"n_{k}": F.col("_new")[k] for k in KINDS}).drop("_new")
+    new = unused("_new", docs)
+    out = docs.withColumn(new, F.when(body.rlike(ANY), found).otherwise(nothing))
+    return out.withColumns({text: F.when(column.isNotNull(), F.col(new)["text"])} | {f"n_{k}": F.col(new)[k] for k in KINDS}).drop(new)
 
 
 def op6_feistel_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All documents with their numbers and dates replaced."""
-    return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    """All documents with their numbers and dates replaced, under the session's key."""
+    return pseudonymise(table(spark, sf_dir, "documents").select("doc_id", "text"), spark.conf.get(KEY_SETTING, TRIAL_KEY))
 
 
 QUERIES = {"op6_feistel_pseudonyms": op6_feistel_pseudonyms}

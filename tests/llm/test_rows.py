@@ -28,7 +28,7 @@ def test_quality_measures(spark, make):
         r = got[i]
         assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (len(w), sum(map(len, w)), len(re.findall("[#*$%&|<>]", t)), len(own) - len(set(own)), len(hit))
         assert (r.failed_bits & 3 != 0) == (len(w) < 50 or 100 * len(hit) > 50 * len(w))
-        assert r.kept == (r.failed_bits & quality.mask_of(2) == 0)
+        assert r.kept == (r.failed_bits & quality.mask_of(2) == 0) and r["_taken"] == 1
     assert quality.ledger(make(rows).limit(0)).count() == 0
 
 
@@ -71,8 +71,9 @@ def test_secret_spans_and_ownership(spark, make):
 def test_pseudonyms(spark, make):
     text = "card 4845168114407329, 4845-1681-1440-7329 bad 9807915762804490 ssn 123-45-6789 666-12-1234 call 1 (017) 555-7713 ip 97.51.17.173 999.1.1.1 on 1999-12-31 31.12.1999 2024-02-30 mail der.34@mail7.example.com hex 9b0b3c6a43eb78aa99cbd7049c572391524f37a8"
     rows = [(1, text), (2, f"é {text}"), (3, None), (4, ""), (5, "plain"), (1, text)]
-    got = pseudonyms.pseudonymise(make(rows, {"n_card": "7", "_new": "1"})).collect()
+    got = pseudonyms.pseudonymise(make(rows, {"n_card": "7", "_new": "1"}), "k").collect()
     by = {r.doc_id: r for r in got}
+    assert all(r["_new"] == 1 for r in got)
     out = by[1].text
     assert by[2].text == f"é {out}" and by[3].text is None and by[4].text == "" and by[5].text == "plain"
     assert (by[1].n_card, by[1].n_ssn, by[1].n_phone, by[1].n_ipv4, by[1].n_date, by[1].n_email) == (2, 1, 1, 1, 2, 1)
@@ -86,6 +87,133 @@ def test_pseudonyms(spark, make):
     assert dt.date.fromisoformat(iso) == dt.datetime.strptime(dotted, "%d.%m.%Y").date()
 
 
+class PlainFeistel:
+    """The same pseudonyms by plain Python."""
+
+    def __init__(self, key):
+        self.key = key
+
+    def hashed(self, kind, turn, part):
+        own = hashlib.sha256(f"{kind}|{self.key}".encode()).hexdigest()
+        return hashlib.sha256(f"{own}|{turn}|{part}".encode()).hexdigest()
+
+    def number(self, value, low, high, kind):
+        a, b = divmod(value, low)
+        for turn in range(10):
+            add = int(self.hashed(kind, turn, b if turn % 2 else a)[:14], 16)
+            if turn % 2:
+                a = (a + add % high) % high
+            else:
+                b = (b + add % low) % low
+        return a * low + b
+
+    def digits(self, text, kind):
+        half = len(text) // 2
+        return str(self.number(int(text), 10**half, 10 ** (len(text) - half), kind)).zfill(len(text))
+
+    @staticmethod
+    def refill(form, digits):
+        it = iter(digits)
+        return "".join(next(it) if c in "0123456789" else c for c in form)
+
+    @staticmethod
+    def luhn(digits):
+        return sum(sum(divmod(int(c) * (1 + k % 2), 10)) for k, c in enumerate(reversed(digits))) % 10
+
+    def card(self, v):
+        d = re.sub("[^0-9]", "", v)
+        if self.luhn(d):
+            return None
+        body = d[0] + self.digits(d[1:-1], "card")
+        return self.refill(v, body + str((10 - self.luhn(body + "0")) % 10))
+
+    def phone(self, v):
+        d = re.sub("[^0-9]", "", v)
+        return self.refill(v, d[:-10] + self.digits(d[-10:], "phone"))
+
+    def ssn(self, v):
+        area, group, serial = int(v[:3]), int(v[4:6]), int(v[7:])
+        code = self.number(((area - (2 if area > 666 else 1)) * 99 + group - 1) * 9999 + serial - 1, 9999, 898 * 99, "ssn")
+        first = code // (99 * 9999)
+        return f"{first + (2 if first >= 665 else 1):03d}-{code // 9999 % 99 + 1:02d}-{code % 9999 + 1:04d}"
+
+    def ipv4(self, v):
+        parts = [int(x) for x in v.split(".")]
+        if max(parts) > 255:
+            return None
+        whole = 0
+        for x in parts:
+            whole = whole * 256 + x
+        n = self.number(whole, 65536, 65536, "ipv4")
+        return ".".join(str(n >> s & 255) for s in (24, 16, 8, 0))
+
+    def date(self, v):
+        form = "%Y-%m-%d" if v[4] == "-" else "%Y/%m/%d" if v[4] == "/" else "%d.%m.%Y" if v[2] == "." else "%m/%d/%Y"
+        try:
+            day = dt.datetime.strptime(v, form).date()
+        except ValueError:
+            return None
+        zero = dt.date(1900, 1, 1)
+        return (zero + dt.timedelta(self.number((day - zero).days, 79, 1387, "date"))).strftime(form)
+
+    def email(self, v):
+        name, host = v.split("@", 1)
+        a, b = name[: len(name) // 2], name[len(name) // 2 :]
+
+        def add(target, other, turn):
+            h = self.hashed("email", turn, other) + self.hashed("email2", turn, other)
+            out = ""
+            for k, c in enumerate(target):
+                by = int(h[k % 60 * 2 : k % 60 * 2 + 3], 16)
+                base, size = ("a", 26) if "a" <= c <= "z" else ("A", 26) if "A" <= c <= "Z" else ("0", 10) if "0" <= c <= "9" else ("", 0)
+                out += chr((ord(c) - ord(base) + by) % size + ord(base)) if size else c
+            return out
+
+        for turn in range(10):
+            a, b = (add(a, b, turn), b) if turn % 2 else (a, add(b, a, turn))
+        return f"{a}{b}@{host}"
+
+    def text(self, text):
+        found = Counter()
+
+        def one(m):
+            for kind in pseudonyms.KINDS:
+                if re.fullmatch(pseudonyms.PATTERNS[kind], m[0]):
+                    new = getattr(self, kind)(m[0])
+                    found[kind] += new is not None
+                    return m[0] if new is None else new
+            raise AssertionError(m[0])
+
+        return (None if text is None else re.sub(pseudonyms.ANY, one, text)), found
+
+
+def test_pseudonyms_equal_plain_python(spark, make, small):
+    rng = random.Random(11)
+    d = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    makers = [
+        lambda: f"{d(4)}-{d(4)}-{d(4)}-{d(4)}", lambda: d(rng.randrange(12, 21)), lambda: f"{d(4)} {d(6)} {d(5)}", lambda: f"+1 {d(3)}-{d(3)}-{d(4)}", lambda: f"({d(3)}) {d(3)} {d(4)}",
+        lambda: f"{d(3)}-{d(2)}-{d(4)}", lambda: ".".join(str(rng.randrange(300)) for _ in range(4)), lambda: f"{rng.choice(['19', '20', '21', '22'])}{d(2)}-{rng.randrange(14):02d}-{rng.randrange(33):02d}",
+        lambda: f"{rng.randrange(33):02d}.{rng.randrange(14):02d}.21{d(2)}", lambda: f"{rng.choice('aZ.9_-')}{rng.choice(['x', 'Yz9', ''])}{d(3)}@h{d(1)}.ex-{d(1)}.org", lambda: "..a.b@c.d.e@f.g", lambda: "2101-03-04 2150/01/02", lambda: "a.b.c.1.2.3.4.x@",
+    ]
+    rows = [(k, " ".join(rng.choice(makers)() + rng.choice(["", ",", "é", "."]) for _ in range(rng.randrange(1, 25)))) for k in range(150)]
+    rows += [(r.doc_id + 1000, r.text) for r in spark.read.parquet(f"{small}/documents.parquet").select("doc_id", "text").collect()]
+    plain = PlainFeistel("some key")
+    got = {r.doc_id: r for r in pseudonyms.pseudonymise(make(rows), "some key").collect()}
+    for i, text in rows:
+        want, found = plain.text(text)
+        assert got[i].text == want
+        assert {k: got[i][f"n_{k}"] for k in pseudonyms.KINDS} == {k: found[k] for k in pseudonyms.KINDS}
+    with pytest.raises(ValueError):
+        pseudonyms.pseudonymise(make(rows), "")
+
+
+def test_pseudonyms_take_time_in_proportion_to_the_text(make):
+    dotted, labels = "a." * 500_000, "mail a@b" + ".c" * 20_000 + " end"
+    rows = [(1, dotted), (2, labels), (3, "1" * 1_000_000), (4, "x" * 300_000 + "@"), (5, "1.1." * 100_000), (6, "-" * 300_000)]
+    got = {r.doc_id: r for r in pseudonyms.pseudonymise(make(rows), "k").collect()}
+    assert got[1].text == dotted and got[2].n_email == 1 and got[2].text.endswith(".c end") and got[3].text == rows[2][1] and got[4].n_email == 0
+
+
 def test_pseudonyms_are_permutations(spark):
     from pyspark.sql import functions as F
 
@@ -157,7 +285,14 @@ def test_mix(spark, make):
     assert all(abs(taken[s] - want[s]) <= max(1, longest[s]) for s in sizes)
     assert all(abs(taken[s] - want[s]) <= 1 for s in ("a", "b", "c"))
     assert sorted(map(str, mixing.mix(df.repartition(9)).collect())) == sorted(map(str, got))
-    assert mixing.apply_mix(make(rows)).columns == make(rows).columns
+    made = mixing.apply_mix(make(rows, {"size": "'clash'", "_copies": "1"}))
+    assert made.columns == [*make(rows).columns, "size", "_copies"]
+    # Rows of one id with different texts are taken one by one, so the words made are those planned.
+    odd = [(7, "a " * 3, "s"), (7, "b " * 5, "s"), (7, "b " * 5, "s"), (8, "c " * 40, "t"), (None, "d " * 7, "s"), (None, "e " * 9, None)]
+    plan = Counter()
+    for r in mixing.mix(make(odd)).collect():
+        plan[r.doc_id, r.source, r.size] += r.copies
+    assert Counter((r.doc_id, r.source, len(r.text.split())) for r in mixing.apply_mix(make(odd)).collect()) == +plan
     assert mixing.mix(make(rows).limit(0)).count() == 0 and mixing.mix(make([(1, None)])).first().taken == 0
 
 
@@ -167,7 +302,7 @@ def test_subset_fit():
         counts = {rng.randrange(1, 40): rng.randrange(1, 6) for _ in range(rng.randrange(1, 8))}
         total = sum(n * c for n, c in counts.items())
         budget = rng.randrange(0, total + 5)
-        taken = mixing.fit_subset(counts, budget, exact=64)
+        taken = mixing.fit_subset(counts, budget)
         got = sum(n * k for n, k in taken.items())
         assert all(0 <= k <= counts[n] for n, k in taken.items()) and got <= budget
         assert budget >= total or budget - got < max(counts)
