@@ -4,13 +4,17 @@ Every source gets a share of all words by weight, stopped at a multiple of its
 own size; the excess goes to the others by weight. A source's budget is met by
 whole passes over it, then by a subset of its documents whose lengths add up
 to the rest: documents are counted by exact length, each length gives its
-proportional share, and a bounded knapsack over the lengths left fits what
-remains. Which documents of a length are taken is decided by a seeded hash.
+proportional share, parts of documents are carried on to shorter lengths, and
+a bounded knapsack over the lengths left fits what remains, which is less than
+the longest document, whatever the budget. Which documents of a length are
+taken is decided by a seeded hash.
 
 Defined cases: a null or empty text has size 0 and is never taken; a null
 source is a source of its own and comes last; repeated rows are taken one by
-one; an empty table gives an empty result; a source without words has target
-0; only ``doc_id, source, text`` are read.
+one; rows of one id are told apart by source and text; an empty table gives an
+empty result; a source without words has target 0; only ``doc_id, source,
+text`` are read; a very long text is one long document, and the knapsack's
+bit set has a bit for each word of the longest.
 """
 
 from __future__ import annotations
@@ -27,14 +31,14 @@ MOST_REPEATS = 3
 SEED = 20240229
 #: Hash ranges into which the documents of one length are cut, so that no ranking needs them all in one task.
 RANGES = 1024
-#: Budgets up to this many words are fitted exactly; larger rests are first filled with the longest documents.
-EXACT_WORDS = 1 << 16
+#: Copies of one row that are made at a time.
+COPY_RUN = 1024
 
 
 def sizes(docs: DataFrame) -> DataFrame:
-    """``doc_id, source, size, _row``: words of every whole text, written once."""
+    """``doc_id, source, print, size, _row``: words and a hash of every whole text, written once."""
     words = F.regexp_count(F.coalesce(F.col("text"), F.lit("")), F.lit(WORD_CLASS)).cast("long")
-    return materialise(docs.select(F.col("doc_id"), F.col("source"), words.alias("size"), F.monotonically_increasing_id().alias("_row")), "sizes")
+    return materialise(docs.select(F.col("doc_id"), F.col("source"), F.xxhash64(F.col("text").cast("string")).alias("print"), words.alias("size"), F.monotonically_increasing_id().alias("_row")), "sizes")
 
 
 def targets(sized: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: int = MOST_REPEATS) -> DataFrame:
@@ -58,7 +62,7 @@ def targets(sized: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: int =
     return rows.select("source", "source_size", F.least("stop", F.col("level") * F.col("w")).alias("target"))
 
 
-def fit_subset(counts: dict[int, int], budget: int, exact: int = EXACT_WORDS) -> dict[int, int]:
+def fit_subset(counts: dict[int, int], budget: int) -> dict[int, int]:
     """How many documents of each length to take so that their lengths add up to ``budget``, or just below it.
 
     ``counts`` has the number of documents by length; lengths are positive.
@@ -67,7 +71,7 @@ def fit_subset(counts: dict[int, int], budget: int, exact: int = EXACT_WORDS) ->
     if budget >= total:
         return dict(counts)
     taken = {n: c * budget // total for n, c in counts.items()}
-    # Parts of documents are carried on to shorter lengths until they make one: never over the budget, short of it by about the longest length.
+    # Parts of documents are carried on to shorter lengths until they make one: never over the budget, short of it by less than the longest length.
     part = 0
     for n in sorted(counts, reverse=True):
         part += counts[n] * budget % total
@@ -76,27 +80,23 @@ def fit_subset(counts: dict[int, int], budget: int, exact: int = EXACT_WORDS) ->
             taken[n] += 1
     left = {n: c - taken[n] for n, c in counts.items()}
     rest = budget - sum(n * k for n, k in taken.items())
-    for n in sorted(left, reverse=True):
-        if rest <= exact:
-            break
-        k = min(left[n], max(0, (rest - exact // 2) // n))
-        taken[n] += k
-        left[n] -= k
-        rest -= n * k
     pieces = []
     for n in sorted((n for n in left if n <= rest and left[n]), reverse=True):
         c, step = min(left[n], rest // n), 1
         while c > 0:
             pieces.append((n, min(step, c)))
             c, step = c - step, step * 2
-    reach, seen, mask = 1, [], (1 << (rest + 1)) - 1
+    reach, steps, mask = 1, [], (1 << (rest + 1)) - 1
     for n, k in pieces:
-        seen.append(reach)
-        reach |= reach << n * k & mask
+        more = reach | reach << n * k & mask
+        if more == reach:
+            continue
+        steps.append((n, k, reach))
+        reach = more
         if reach >> rest & 1:
             break
     at = reach.bit_length() - 1
-    for (n, k), before in zip(reversed(pieces[: len(seen)]), reversed(seen), strict=True):
+    for n, k, before in reversed(steps):
         if not before >> at & 1:
             at -= n * k
             taken[n] += k
@@ -104,7 +104,7 @@ def fit_subset(counts: dict[int, int], budget: int, exact: int = EXACT_WORDS) ->
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: int = MOST_REPEATS, seed: int = SEED) -> DataFrame:
-    """``doc_id, source, size, source_size, target, copies, taken`` for every document."""
+    """``doc_id, source, print, size, source_size, target, copies, taken`` for every document."""
     sized = sizes(docs)
     goal = targets(sized, weights, most)
     counted = sized.groupBy("source", "size").agg(F.count("*").alias("n"))
@@ -121,7 +121,7 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: int = MOST_
 
     ship(docs.sparkSession)
     planned = counted.groupBy("source").applyInPandas(plan, "source string, size long, source_size long, target double, passes long, extra long")
-    ranked = sized.withColumn("_hash", F.xxhash64(F.lit(seed), "doc_id", "source", "size")).withColumn("_range", F.pmod(F.shiftrightunsigned("_hash", 16), F.lit(RANGES)).cast("int"))
+    ranked = sized.withColumn("_hash", F.xxhash64(F.lit(seed), "doc_id", "source", "size", "print")).withColumn("_range", F.pmod(F.shiftrightunsigned("_hash", 16), F.lit(RANGES)).cast("int"))
     ranges = ranked.groupBy("source", "size", "_range").agg(F.count("*").alias("_n"))
     p = planned.withColumnsRenamed({"source": "_source", "size": "_size"})
     running = Window.partitionBy("source", "size").orderBy("_range").rowsBetween(Window.unboundedPreceding, -1)
@@ -129,17 +129,32 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = WEIGHTS, most: int = MOST_
     quota = quota.withColumn("_need", F.greatest(F.lit(0), F.least(F.col("_n"), F.col("extra") - F.coalesce(F.sum("_n").over(running), F.lit(0)))))
     quota = quota.select("_source", "_size", F.col("_range").alias("_r"), "source_size", "target", "passes", "_need")
     same = F.col("source").eqNullSafe(F.col("_source")) & (F.col("size") == F.col("_size")) & (F.col("_range") == F.col("_r"))
-    placed = F.row_number().over(Window.partitionBy("source", "size", "_range").orderBy("_hash", "doc_id", "_row"))
+    placed = F.row_number().over(Window.partitionBy("source", "size", "_range").orderBy("_hash", "doc_id", "print", "_row"))
     out = ranked.withColumn("_place", placed).join(quota, same)
     copies = F.when(F.col("size") > 0, F.col("passes") + (F.col("_place") <= F.col("_need")).cast("long")).otherwise(F.lit(0).cast("long"))
-    return out.select("doc_id", "source", "size", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
+    return out.select("doc_id", "source", "print", "size", "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
 
 
 def apply_mix(docs: DataFrame, **options) -> DataFrame:
-    """``docs`` with every row repeated as often as the mix takes it; rows of one id take the most that any of them is given."""
-    plan = mix(docs, **options).where("copies > 0").groupBy(F.col("doc_id").alias("_id")).agg(F.max("copies").alias("_copies"))
-    joined = docs.join(plan, docs["doc_id"].eqNullSafe(plan["_id"]))
-    return joined.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("_copies")))).select(*[docs[c] for c in docs.columns])
+    """``docs`` with every row repeated as often as the mix takes it.
+
+    Rows that agree in id, source and text are one here, repeated as often as
+    the mix takes them together.
+    """
+    plan = mix(docs, **options).groupBy(F.col("doc_id").alias("_id"), F.col("source").alias("_source"), F.col("print").alias("_print")).agg(F.sum("copies").alias("_copies"), F.count("*").alias("_rows"))
+    plan = materialise(plan.where("_copies > 0"), "mixed")
+    mark = F.xxhash64(docs["text"].cast("string"))
+    known = lambda side: (mark == side["_print"]) & docs["doc_id"].eqNullSafe(side["_id"]) & docs["source"].eqNullSafe(side["_source"])
+    single, several = plan.where("_rows = 1"), plan.where("_rows > 1")
+    names = [f"c{k}" for k in range(len(docs.columns))]
+    wide = lambda side: docs.join(side, known(side)).select(*[docs[c].alias(n) for c, n in zip(docs.columns, names, strict=True)], side["_print"], side["_copies"])
+    rows = wide(single)
+    if not several.isEmpty():
+        of = {c: n for c, n in zip(docs.columns, names, strict=True)}
+        rows = rows.unionByName(wide(several).dropDuplicates([of["doc_id"], of["source"], "_print"]))
+    runs = rows.withColumn("_run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("_copies") - 1) / COPY_RUN))))
+    made = runs.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.lit(COPY_RUN).cast("long"), F.col("_copies") - F.col("_run") * COPY_RUN))))
+    return made.select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])
 
 
 def op7_budget_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,7 +6,8 @@ that ledger, so a policy change or an ablation never touches the texts again.
 
 Defined cases: a null or empty text has no words and fails the length rule;
 repeated rows are judged one by one; an empty table gives an empty ledger;
-input columns with the names of measurements are replaced by them.
+input columns with the names of measurements are replaced by them; a very long
+text takes arrays of its words' hashes, about 30 bytes a word.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.shared import BLANK_CLASS, let, table
+from progression.llm.shared import BLANK_CLASS, let, table, unused
 
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 SYMBOLS = "[#*$%&|<>]"
@@ -74,9 +75,9 @@ def measure(docs: DataFrame, text: str = "text") -> DataFrame:
         ),
     )
     lined = let(lines, lambda v: F.struct(F.size(v).cast("long").alias("n_lines"), (F.size(v) - F.size(F.array_distinct(v))).cast("long").alias("n_dup_lines")))
-    out = docs.drop(*(c for c in ("_taken", "_lined") if c in docs.columns))
-    out = out.withColumns({"_taken": taken, "_lined": lined, "n_symbols": F.regexp_count(body, F.lit(SYMBOLS)).cast("long")})
-    return out.withColumns({c: F.col("_taken")[c] for c in ("n_words", "word_chars", "n_repeat_words")} | {c: F.col("_lined")[c] for c in ("n_lines", "n_dup_lines")}).drop("_taken", "_lined")
+    by_words, by_lines = unused("_taken", docs), unused("_lined", docs)
+    out = docs.withColumns({by_words: taken, by_lines: lined, "n_symbols": F.regexp_count(body, F.lit(SYMBOLS)).cast("long")})
+    return out.withColumns({c: F.col(by_words)[c] for c in ("n_words", "word_chars", "n_repeat_words")} | {c: F.col(by_lines)[c] for c in ("n_lines", "n_dup_lines")}).drop(by_words, by_lines)
 
 
 @dataclass(frozen=True)

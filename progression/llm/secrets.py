@@ -8,7 +8,8 @@ that looks random is live-looking and gets a span of its own.
 Defined cases: null text counts as empty; null owner or repository counts as
 one unknown owner or repository; repeated rows are scanned one by one but
 count once in the frequencies; an empty table gives an empty result. Spans
-are code points, end exclusive.
+are code points, end exclusive. A very long text takes about a hundred bytes
+for each of its matches.
 """
 
 from __future__ import annotations
@@ -32,6 +33,8 @@ KINDS = (
 )
 #: Runs below the least length are dropped anyway; asking for it in the pattern spares their extraction.
 _SCAN = {"assign": KINDS[0][1], "access": "AKIA[A-Z0-9]{14,}", "hex": "[0-9a-f]{16,}"}
+#: A value is copied if more owners or more repositories than these carry it; live if it has at least so many bits of entropy a character.
+MAX_OWNERS, MAX_REPOS, LEAST_BITS = 1, 3, 3.0
 #: Words that mark a value as a placeholder.
 PLACEHOLDER = "(?i)example|sample|dummy|changeme|placeholder|your|test|x{4,}|0{6,}|1234567"
 _BLOCK = 256
@@ -101,12 +104,19 @@ def ownership(values: DataFrame) -> DataFrame:
     return owners.groupBy("vhash").agg(F.count("*").alias("n_owners"), F.sum("repos").alias("n_repos"), F.sum("n").alias("n_uses"))
 
 
-def scan(docs: DataFrame, text: str = "text", owner: str = "source", repo: str = "lang", max_owners: int = 1) -> DataFrame:
+def entropy(value: Column) -> Column:
+    """Bits of entropy a character of a string that is not empty."""
+    counted = lambda c: F.aggregate(F.array_distinct(c), F.lit(0.0), lambda total, x: total + let(F.size(F.filter(c, lambda y: y == x)).cast("double"), lambda n: n * F.log2(n)))
+    return let(F.split(value, ""), lambda c: F.round(F.log2(F.size(c).cast("double")) - counted(c) / F.size(c), 6))
+
+
+def scan(docs: DataFrame, text: str = "text", owner: str = "source", repo: str = "lang", max_owners: int = MAX_OWNERS, max_repos: int = MAX_REPOS) -> DataFrame:
     """Per row: ``candidates`` with their corpus frequency and class.
 
     A repository is an (owner, ``repo``) pair. Class ``copied`` is carried by
-    more than ``max_owners`` owners, ``live`` by fewer and looks random,
-    ``weak`` is the rest. Input columns other than ``text`` are kept.
+    more than ``max_owners`` owners or ``max_repos`` repositories, ``live`` by
+    fewer and looks random (letters and digits, no word of a placeholder,
+    ``LEAST_BITS`` of entropy a character), ``weak`` is the rest. Input columns other than ``text`` are kept.
     """
     keep = [c for c in docs.columns if c not in (text, "candidates", "_owner", "_repo", "_row")]
     unknown = lambda c: F.coalesce(F.col(c).cast("string"), F.lit("\0"))
@@ -116,8 +126,8 @@ def scan(docs: DataFrame, text: str = "text", owner: str = "source", repo: str =
     rows = rows.select("_row", "_owner", "_repo", "c", F.sha2(F.col("c.value"), 256).alias("vhash"))
     counted = ownership(rows.select("vhash", F.col("_owner").alias("owner"), F.col("_repo").alias("repo")))
     value = F.col("c.value")
-    random = ~value.rlike(PLACEHOLDER) & value.rlike("[0-9]") & value.rlike("[A-Za-z]") & (F.size(F.array_distinct(F.split(value, ""))) >= 7)
-    verdict = F.when(F.col("n_owners") > max_owners, "copied").when(random, "live").otherwise("weak")
+    random = ~value.rlike(PLACEHOLDER) & value.rlike("[0-9]") & value.rlike("[A-Za-z]") & (entropy(value) >= LEAST_BITS)
+    verdict = F.when((F.col("n_owners") > max_owners) | (F.col("n_repos") > max_repos), "copied").when(random, "live").otherwise("weak")
     judged = rows.select("_row", "c", "vhash").join(counted, "vhash").select("_row", F.struct("c.start", "c.rank", "c.kind", "c.end", "c.vstart", "vhash", "n_owners", "n_repos", verdict.alias("verdict")).alias("c"))
     per_row = judged.groupBy("_row").agg(F.sort_array(F.collect_list("c")).alias("judged"))
     return found.join(per_row, "_row", "left").drop("_row", "_owner", "_repo")
@@ -150,10 +160,10 @@ SELECT rid, kind, rank, pos, start, "end", value FROM (
 ORACLE = f"""
 WITH d AS (SELECT row_number() OVER () AS rid, doc_id, coalesce(text, '') AS t, coalesce(source, chr(0)) AS o, concat(coalesce(source, chr(0)), chr(1), coalesce(lang, chr(0))) AS r FROM documents),
 c AS ({" UNION ALL ".join(_kind_sql(k, i, g, n) for i, (k, _, g, n) in enumerate(KINDS))}),
-f AS (SELECT value, count(DISTINCT o) AS owners FROM c JOIN d USING (rid) GROUP BY value),
-j AS (SELECT c.*, CASE WHEN owners > 1 THEN 'copied'
+f AS (SELECT value, count(DISTINCT o) AS owners, count(DISTINCT r) AS repos FROM c JOIN d USING (rid) GROUP BY value),
+j AS (SELECT c.*, CASE WHEN owners > {MAX_OWNERS} OR repos > {MAX_REPOS} THEN 'copied'
         WHEN NOT regexp_matches(value, '{PLACEHOLDER}') AND regexp_matches(value, '[0-9]') AND regexp_matches(value, '[A-Za-z]')
-             AND len(list_distinct(string_split(value, ''))) >= 7 THEN 'live' ELSE 'weak' END AS verdict FROM c JOIN f USING (value)),
+             AND round(list_entropy(string_split(value, '')), 6) >= {LEAST_BITS} THEN 'live' ELSE 'weak' END AS verdict FROM c JOIN f USING (value)),
 s AS (SELECT rid, kind, rank, start, "end" FROM j UNION SELECT rid, 'live', {len(KINDS)}, "end" - length(value), "end" FROM j WHERE verdict = 'live'),
 a AS (SELECT rid, string_agg(concat(kind, ':', start, ':', "end"), ',' ORDER BY start, rank) AS spans FROM s GROUP BY rid),
 b AS (SELECT rid, count(*) FILTER (WHERE kind = 'assign') AS n_assign, count(*) FILTER (WHERE kind = 'access') AS n_access, count(*) FILTER (WHERE kind = 'hex') AS n_hex,
