@@ -1,5 +1,6 @@
 """Similarity joins against brute force: set components, line classes, phrases, components."""
 
+import hashlib
 import itertools
 import random
 import re
@@ -224,8 +225,11 @@ def test_phrases_equal_brute_force(spark, make):
     want = sorted(phrases.brute_force(docs, items), key=str)
     for size in (phrases.BLOCK_BYTES, 300):
         found = phrases.find_contamination(make(docs, {"segment": "1", "row": "2"}).repartition(4), bench, block_bytes=size)
-        got = sorted(((r.doc_id, r.n_words, r.n_hit, len(r["items"])) for r in found.collect()), key=str)
-        assert got == sorted((w[:4] for w in want), key=str)
+        got = sorted(((r.doc_id, r.n_words, r.n_hit, len(r["items"]), hashlib.sha256(",".join(r["items"]).encode()).hexdigest(), r.n_hit > 0, len(r.near)) for r in found.collect()), key=str)
+        assert got == want
+    moved = [(1, "one two three four five extra six seven eight nine ten"), (2, "ten nine eight seven six five four three two one"), (3, "one two three four five " + "gap " * 9 + "six seven eight nine ten")]
+    item = spark.createDataFrame([(1, "one two three four five six seven eight nine ten")], "item_id long, text string")
+    assert {r.doc_id: (r.n_hit, len(r.near)) for r in phrases.find_contamination(make(moved), item).collect()} == {1: (0, 1), 2: (0, 1), 3: (0, 0)}
     clean = {r.doc_id for r in phrases.drop_contaminated(make(docs), bench).collect()}
     assert clean == {w[0] for w in want if not w[5]} - {w[0] for w in want if w[5]}
     assert phrases.find_contamination(make(docs), bench.limit(0)).where("n_hit > 0").count() == 0
