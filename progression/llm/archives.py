@@ -10,16 +10,17 @@ Defined cases: a null or empty page is an empty payload; a null url gets a
 ``urn:page:`` target; a null page id sorts behind all others and is written
 as no id; rows that repeat a page's id and payload all stand as responses if
 theirs is the smallest id; an empty table writes no record; blanks and control
-characters in urls are percent-encoded; extra columns are ignored.
+characters in urls are percent-encoded; extra columns are ignored; a very long
+page is one record, held whole by the tasks that write and read it.
 """
 
 from __future__ import annotations
 
 import base64
-import gzip
 import hashlib
 import re
 import uuid
+import zlib
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -35,6 +36,10 @@ REVISIT_PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-dig
 WARC_VERSION = b"WARC/1.1"
 _NAMESPACE = uuid.UUID("6ba7b811-9dad-11d1-80b4-00c04fd430c8")
 ARCHIVE_BYTES = 4 << 20
+#: Records of a WARC file, after which the next is begun (about a gigabyte of pages of 50 kB).
+FILE_RECORDS = 20_000
+#: Bytes of a compressed file that are inflated at a time.
+INFLATE_BYTES = 1 << 16
 ARCHIVE_DATE = "20240101000000"
 
 
@@ -186,20 +191,63 @@ def parse_archives(archives: DataFrame) -> DataFrame:
     return map_arrow(archives, parse, _RECORD)
 
 
-def write_warcs(records: DataFrame, first_pages: DataFrame, path: str) -> None:
-    """Write gzipped WARC files; ``first_pages`` has ``payload_digest, first`` of payloads that several pages share."""
+def read_archives(spark: SparkSession, path: str) -> DataFrame:
+    """``archive binary``: legacy archive files (``.arc``, ``.arc.gz``) under ``path``, inflated."""
+
+    def inflate(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for raw in batch.column(0):
+                blob = raw.as_py()
+                yield pa.RecordBatch.from_pydict({"archive": pa.array([b"".join(members(blob)) if blob[:2] == b"\x1f\x8b" else blob], pa.binary())})
+
+    files = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "*.arc*").load(path).select("content")
+    return map_arrow(files, inflate, "archive binary")
+
+
+def member(raw: bytes) -> bytes:
+    """One gzip member whose last byte is zero, so that records stand one behind another as members of their own."""
+    packer = zlib.compressobj(6, zlib.DEFLATED, 31)
+    out = packer.compress(raw) + packer.flush()
+    # A member ends with its record's size, lowest byte first: the last is zero under 16 MB; beyond, a zero of padding follows.
+    return out if out[-1] == 0 else out + b"\0"
+
+
+def members(raw: bytes) -> Iterator[bytes]:
+    """The contents of a file's gzip members one by one, zeros of padding between them skipped."""
+    at, view = 0, memoryview(raw)
+    while at < len(raw):
+        if view[at] == 0:
+            at += 1
+            continue
+        unpacker, parts = zlib.decompressobj(31), []
+        while not unpacker.eof:
+            if at >= len(raw):
+                raise ValueError("file ends inside a record")
+            piece = view[at : at + INFLATE_BYTES]
+            parts.append(unpacker.decompress(piece))
+            at += len(piece) - len(unpacker.unused_data)
+        yield b"".join(parts)
+
+
+def write_warcs(records: DataFrame, revisits: DataFrame, path: str, file_records: int = FILE_RECORDS) -> None:
+    """Write WARC files of gzip members, one for each record; ``revisits`` has ``page_id, payload_digest, first`` of pages that repeat another's payload.
+
+    Records meet their few revisits by page, never all pages of one payload in one task.
+    """
 
     def write(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
             for r in batch.to_pylist():
                 old = {"URL": r["url"], "IP-address": r["ip"], "Archive-date": r["date"], "Content-type": r["kind"], "block": r["block"]}
-                out.append(warc_record(old, r["page_id"], r["first"], r["payload_digest"])[:-1])
+                out.append(member(warc_record(old, r["page_id"], r["first"], r["payload_digest"]))[:-1])
             yield pa.RecordBatch.from_pydict({"record": pa.array(out, pa.binary())})
 
-    joined = records.join(first_pages, "payload_digest", "left").select(*[c.split()[0] for c in _RECORD.split(", ")], "first")
-    # The text writer puts bytes out as they are and ends each record with the line end left off above.
-    map_arrow(joined, write, "record binary").select(F.col("record").cast("string").alias("value")).write.option("compression", "gzip").option("lineSep", "\n").text(path)
+    again = revisits.select(F.col("page_id").alias("_page"), F.col("payload_digest").alias("_digest"), "first")
+    same = records["page_id"].eqNullSafe(again["_page"]) & (records["payload_digest"] == again["_digest"])
+    joined = records.join(again, same, "left").select(*[c.split()[0] for c in _RECORD.split(", ")], "first")
+    # The text writer puts bytes out as they are and ends each record with the zero left off above.
+    map_arrow(joined, write, "record binary").select(F.col("record").cast("string").alias("value")).write.option("compression", "none").option("lineSep", "\0").option("maxRecordsPerFile", file_records).text(path)
 
 
 def read_warcs(spark: SparkSession, path: str) -> DataFrame:
@@ -210,7 +258,7 @@ def read_warcs(spark: SparkSession, path: str) -> DataFrame:
         for batch in batches:
             for raw in batch.column(0):
                 rows = []
-                for fields, block in warc_records(gzip.decompress(raw.as_py())):
+                for fields, block in (x for one in members(raw.as_py()) for x in warc_records(one)):
                     _, payload, _ = http_parts(block)
                     again = fields["WARC-Type"] == "revisit"
                     stated = fields["WARC-Payload-Digest"].removeprefix("sha1:")
@@ -226,26 +274,28 @@ def read_warcs(spark: SparkSession, path: str) -> DataFrame:
     return map_arrow(files, read, schema)
 
 
-def shared_payloads(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
-    """``payload_digest, first``: the smallest page id of every payload of at least ``least_bytes`` that several pages have.
+def revisiting(pages: DataFrame, least_bytes: int = 0) -> DataFrame:
+    """``page_id, payload_digest, first``: of every page whose payload (of at least ``least_bytes``) a page with a smaller id has, that id.
 
-    One partial aggregation over (digest, page id); no page leaves its task.
+    Only digests and ids are shuffled; the rows of a common payload meet its
+    one first page in a plain join, which the engine splits where it is hot.
     """
     html = F.coalesce(F.col("html").cast("string"), F.lit(""))
     keys = pages.select(F.sha1(html).alias("hex"), F.octet_length(html).alias("bytes"), F.col("page_id").cast("long").alias("page_id")).where(F.col("bytes") >= least_bytes)
-    firsts = keys.groupBy("hex").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1")
+    firsts = keys.groupBy("hex").agg(F.min("page_id").alias("first"), F.count("*").alias("n")).where("n > 1").drop("n")
+    firsts = keys.select("hex", "page_id").distinct().join(firsts, "hex").where("NOT (page_id <=> first)")
     # Base32 of 20 bytes is 32 characters of 5 bits: each 5 hex digits give 4 characters.
     alphabet = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
     value = lambda k: F.conv(F.substring("hex", 5 * k + 1, 5), 16, 10).cast("long")
     letters = [F.substring(F.lit(alphabet), F.shiftright(value(k), 15 - 5 * j).bitwiseAND(F.lit(31)).cast("int") + 1, F.lit(1)) for k in range(8) for j in range(4)]
-    return firsts.select(F.concat(*letters).alias("payload_digest"), "first")
+    return firsts.select("page_id", F.concat(*letters).alias("payload_digest"), "first")
 
 
 def convert(pages: DataFrame, path: str | None = None, least_bytes: int = 0) -> DataFrame:
     """Pages to legacy archives, those to WARC files under ``path``, and the files back to rows."""
     spark = pages.sparkSession
     path = path or fresh_path(spark, "warc")
-    write_warcs(parse_archives(legacy_archives(pages)), shared_payloads(pages, least_bytes), path)
+    write_warcs(parse_archives(legacy_archives(pages)), revisiting(pages, least_bytes), path)
     return read_warcs(spark, path)
 
 

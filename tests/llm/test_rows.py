@@ -252,6 +252,36 @@ def test_archives(spark):
         list(archives.arc_records(raw[:-20]))
 
 
+def test_members_of_any_size():
+    rng = random.Random(2)
+    bodies = [b"", b"a", b"\0" * 100, rng.randbytes(70_000), rng.randbytes(300), b"z" * (17 << 20)]
+    packed = b"".join(archives.member(x) for x in bodies)
+    assert all(archives.member(x)[-1] == 0 for x in bodies) and list(archives.members(packed)) == bodies
+    import gzip
+
+    assert gzip.decompress(packed) == b"".join(bodies)
+    with pytest.raises(ValueError):
+        list(archives.members(packed[:-5]))
+
+
+def test_archive_files_and_rolled_warcs(spark, tmp_path):
+    import gzip
+
+    pages = [(k, f"http://h/{k}", b"<p>%d</p>" % (k % 3)) for k in range(10)]
+    (tmp_path / "arcs").mkdir()
+    (tmp_path / "arcs" / "one.arc").write_bytes(archives.arc_archive(pages[:5], "one.arc", 1))
+    (tmp_path / "arcs" / "two.arc.gz").write_bytes(gzip.compress(archives.arc_archive(pages[5:], "two.arc", 2)))
+    records = archives.parse_archives(archives.read_archives(spark, f"file://{tmp_path}/arcs"))
+    known = spark.createDataFrame([(k, None, p.decode()) for k, _, p in pages], "page_id long, url string, html string")
+    path = f"{tmp_path}/warcs"
+    archives.write_warcs(records, archives.revisiting(known), f"file://{path}", file_records=2)
+    import glob
+
+    assert len(glob.glob(f"{path}/part-*")) >= 5
+    got = {r.page_id: (r.record_type, r.refers_to, r.target) for r in archives.read_warcs(spark, f"file://{path}").collect()}
+    assert got == {k: ("response", None, f"http://h/{k}") if k < 3 else ("revisit", k % 3, f"http://h/{k}") for k in range(10)}
+
+
 def fill(sizes, weights=(1.0, 2.0, 3.0), most=3):
     names = sorted(sizes, key=lambda s: (s is None, s or ""))
     w = {s: weights[k % 3] for k, s in enumerate(names)}
