@@ -2,8 +2,11 @@
 
 A shard file holds the token ids of a run of documents as bit planes, highest
 bit first, each stably partitioned by the bits above it (a wavelet matrix).
-Rank directories over the planes give token access, counting and occurrence
-lookup from the one compressed file.
+Planes are compressed in blocks, and the file has a rank directory over each:
+the ones before every 1024 bits. Token access, counting and occurrence lookup
+work on the one compressed file (``ShardReader``): rank takes a directory
+entry and part of one block, select a search in the directory and part of one
+block, and only blocks that are asked for are inflated.
 
 Encoding is memoised by text piece: the pre-tokenizer always cuts before a
 single space that a visible character follows, so texts are cut there, each
@@ -14,7 +17,8 @@ out) are encoded whole, as the tokenizer finds these before it cuts anything.
 Defined cases: null text counts as empty and has the end id alone; documents
 are ordered by id, nulls first, ties by text hash; repeated rows are kept; an
 empty table writes no shard; extra columns are ignored; invalid UTF-8 is
-decoded with replacement characters.
+decoded with replacement characters; a very long text is encoded whole and
+makes a longer shard.
 """
 
 from __future__ import annotations
@@ -39,7 +43,9 @@ SHARD_TOKENS = 2 << 20
 ENCODE_BYTES = 1 << 20
 #: Pieces of text that a worker remembers (about 40 bytes each).
 REMEMBERED = 2_000_000
+#: Bits between the entries of a rank directory, and bits of a plane that are compressed together.
 _RANK_BITS = 1024
+_BLOCK_BITS = 1 << 19
 
 #: Bytes that may follow a space at which a text is cut: visible ASCII and lead bytes of characters that are no blanks.
 _NEXT = np.zeros(256, bool)
@@ -212,11 +218,14 @@ def encoder_for(path: str) -> PieceEncoder:
 
 
 class WaveletMatrix:
-    """Bit planes of a sequence with rank and select."""
+    """Bit planes of a sequence with rank and select.
 
-    def __init__(self, planes: np.ndarray, zeros: np.ndarray, n: int):
-        self.planes, self.zeros, self.n, self.bits = planes, zeros, n, len(planes)
-        self._ones = None
+    ``ones`` is the rank directory; a subclass may fetch the bytes of a plane
+    in its own way (``plane_bytes``).
+    """
+
+    def __init__(self, planes: np.ndarray | None, zeros: np.ndarray, ones: np.ndarray, n: int, bits: int):
+        self.planes, self.zeros, self.ones, self.n, self.bits = planes, zeros, ones, n, bits
 
     @classmethod
     def of(cls, ids: np.ndarray, bits: int) -> WaveletMatrix:
@@ -227,14 +236,22 @@ class WaveletMatrix:
             low = now[~bit]
             zeros.append(len(low))
             now = np.concatenate([low, now[bit]])
-        return cls(np.array(planes).reshape(bits, -1), np.array(zeros, np.int64), len(ids))
+        planes = np.array(planes).reshape(bits, -1)
+        step = _RANK_BITS // 8
+        wide = np.pad(planes, ((0, 0), (0, -planes.shape[1] % step))).reshape(bits, -1, step // 8, 8).view(np.uint64)[..., 0]
+        ones = np.concatenate([np.zeros((bits, 1), np.int64), np.cumsum(np.bitwise_count(wide).sum(axis=2, dtype=np.int64), axis=1)], axis=1)
+        return cls(planes, np.array(zeros, np.int64), ones, len(ids), bits)
+
+    def plane_bytes(self, k: int, start: int, end: int) -> np.ndarray:
+        """Bytes ``start`` to ``end`` of a plane."""
+        return self.planes[k, start:end]
 
     def decode(self) -> np.ndarray:
         """All values, rebuilt from the lowest plane up."""
         kind = np.uint16 if self.bits <= 16 else np.uint32
         below = np.zeros(self.n, kind)
         for k in range(self.bits - 1, -1, -1):
-            bit = np.unpackbits(self.planes[k], count=self.n, bitorder="little").view(bool)
+            bit = np.unpackbits(self.plane_bytes(k, 0, -(-self.n // 8)), count=self.n, bitorder="little").view(bool)
             here = np.empty(self.n, kind)
             z = self.zeros[k]
             here[~bit] = below[:z]
@@ -243,17 +260,12 @@ class WaveletMatrix:
         return below
 
     def _rank1(self, k: int, at: int) -> int:
-        if self._ones is None:
-            step = _RANK_BITS // 8
-            pad = -self.planes.shape[1] % step
-            wide = np.pad(self.planes, ((0, 0), (0, pad))).reshape(self.bits, -1, step)
-            self._ones = np.concatenate([np.zeros((self.bits, 1), np.int64), np.cumsum(np.bitwise_count(wide).sum(axis=2, dtype=np.int64), axis=1)], axis=1)
         block = at // _RANK_BITS
-        tail = self.planes[k, block * _RANK_BITS // 8 : (at + 7) // 8]
-        return int(self._ones[k, block]) + int(np.unpackbits(tail, bitorder="little")[: at - block * _RANK_BITS].sum())
+        tail = self.plane_bytes(k, block * _RANK_BITS // 8, (at + 7) // 8)
+        return int(self.ones[k, block]) + int(np.unpackbits(tail, bitorder="little")[: at - block * _RANK_BITS].sum())
 
     def _bit(self, k: int, at: int) -> int:
-        return int(self.planes[k, at // 8]) >> (at % 8) & 1
+        return int(self.plane_bytes(k, at // 8, at // 8 + 1)[0]) >> (at % 8) & 1
 
     def access(self, at: int) -> int:
         """The value at a position."""
@@ -281,20 +293,30 @@ class WaveletMatrix:
         a, b = self._range(value, start, self.n if end is None else end)
         return b - a
 
+    def counts_before(self, value: int, at: np.ndarray) -> np.ndarray:
+        """Occurrences of a value before each of many positions: one rank of all of them for each plane."""
+        at = np.concatenate([np.asarray(at, np.int64), np.zeros(1, np.int64)])
+        size = -(-self.n // 8)
+        for k in range(self.bits):
+            raw = self.plane_bytes(k, 0, size)
+            wide = np.concatenate([raw, np.zeros(8 - size % 8, np.uint8)]).view("<u8")
+            before = np.concatenate([[0], np.cumsum(np.bitwise_count(wide), dtype=np.int64)])
+            word = at // 64
+            part = wide[word] & ((np.uint64(1) << (at % 64).astype(np.uint64)) - np.uint64(1))
+            one = before[word] + np.bitwise_count(part)
+            at = self.zeros[k] + one if value >> (self.bits - 1 - k) & 1 else at - one
+        return at[:-1] - at[-1]
+
     def rank(self, value: int, at: int) -> int:
         """Occurrences of a value before a position."""
         return self.count(value, 0, at)
 
     def _select_bit(self, k: int, bit: int, nth: int) -> int:
-        low, high = 0, self.n - 1
-        while low < high:
-            mid = (low + high) // 2
-            ones = self._rank1(k, mid + 1)
-            if (ones if bit else mid + 1 - ones) > nth:
-                high = mid
-            else:
-                low = mid + 1
-        return low
+        before = self.ones[k] if bit else np.arange(self.ones.shape[1]) * _RANK_BITS - self.ones[k]
+        block = int(np.searchsorted(before, nth, "right")) - 1
+        start = block * _RANK_BITS
+        piece = np.unpackbits(self.plane_bytes(k, start // 8, min(start + _RANK_BITS, self.n + 7) // 8 + 1), bitorder="little")[: self.n - start]
+        return start + int(np.flatnonzero(piece == bit)[nth - int(before[block])])
 
     def select(self, value: int, nth: int) -> int:
         """Position of the ``nth`` (from 0) occurrence of a value; -1 if there are fewer."""
@@ -314,15 +336,29 @@ class WaveletMatrix:
         return [self.select(value, k) for k in range(self.count(value))]
 
 
-_MAGIC = b"WVMX0001"
-_HEAD = "<8sqqqqq5q"
+_MAGIC = b"WVMX0002"
+_HEAD = "<8sqqqqq6q"
+
+
+def _squeeze(x: np.ndarray) -> bytes:
+    return pa.compress(np.ascontiguousarray(x).tobytes(), "zstd", asbytes=True) if x.size else b""
+
+
+def _blocks_of(n: int) -> list[tuple[int, int]]:
+    """Byte ranges of a plane that are compressed together."""
+    size, step = -(-n // 8), _BLOCK_BITS // 8
+    return [(a, min(a + step, size)) for a in range(0, size, step)]
 
 
 def to_bytes(part: int, seq: int, doc_ids: np.ndarray, known: np.ndarray, counts: np.ndarray, ids: np.ndarray, bits: int) -> bytes:
-    """A shard file: header, document directory, zero counts, compressed planes."""
+    """A shard file: header, document directory, zero counts, rank directory, sizes of the plane blocks, plane blocks."""
     matrix = WaveletMatrix.of(ids, bits)
-    sections = [pa.compress(x.tobytes(), "zstd", asbytes=True) for x in (doc_ids.astype("<i8"), known.astype(np.uint8), counts.astype("<i8"), matrix.zeros.astype("<i8"), matrix.planes)]
-    return struct.pack(_HEAD, _MAGIC, part, seq, len(ids), len(counts), bits, *map(len, sections)) + b"".join(sections)
+    blocks = [_squeeze(matrix.planes[k, a:b]) for k in range(bits) for a, b in _blocks_of(len(ids))]
+    # Within a directory only the steps are stored; each fits 16 bits.
+    steps = np.diff(matrix.ones, axis=1).astype("<u2")
+    lengths = np.array([len(x) for x in blocks], "<i8")
+    sections = [_squeeze(x) for x in (doc_ids.astype("<i8"), known.astype(np.uint8), counts.astype("<i8"), matrix.zeros.astype("<i8"), steps, lengths)]
+    return struct.pack(_HEAD, _MAGIC, part, seq, len(ids), len(counts), bits, *map(len, sections)) + b"".join(sections) + b"".join(blocks)
 
 
 def header(blob: bytes) -> tuple[int, int, int, int, int]:
@@ -330,17 +366,47 @@ def header(blob: bytes) -> tuple[int, int, int, int, int]:
     return struct.unpack_from(_HEAD, blob)[1:6]
 
 
-def of_bytes(blob: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray, WaveletMatrix]:
-    """Document ids, whether each is known (not null), token counts and the matrix of a shard file."""
-    magic, _, _, n, docs, bits, *sizes = struct.unpack_from(_HEAD, blob)
-    if magic != _MAGIC:
-        raise ValueError("not a wavelet shard")
-    at, raw = struct.calcsize(_HEAD), []
-    for size, most in zip(sizes, (8 * docs, docs, 8 * docs, 8 * bits, bits * -(-n // 8)), strict=True):
-        raw.append(pa.decompress(blob[at : at + size], most, "zstd", asbytes=True) if most else b"")
-        at += size
-    planes = np.frombuffer(raw[4], np.uint8).reshape(bits, -1)
-    return np.frombuffer(raw[0], "<i8"), np.frombuffer(raw[1], np.uint8).astype(bool), np.frombuffer(raw[2], "<i8"), WaveletMatrix(planes, np.frombuffer(raw[3], "<i8"), n)
+class ShardReader(WaveletMatrix):
+    """A shard file's documents and its matrix, whose plane blocks are inflated when they are first asked for."""
+
+    def __init__(self, blob: bytes):
+        magic, self.part, self.seq, n, docs, bits, *sizes = struct.unpack_from(_HEAD, blob)
+        if magic != _MAGIC:
+            raise ValueError("not a wavelet shard")
+        ranges = _blocks_of(n)
+        at, raw = struct.calcsize(_HEAD), []
+        for size, most in zip(sizes, (8 * docs, docs, 8 * docs, 8 * bits, 2 * bits * -(-n // _RANK_BITS), 8 * bits * len(ranges)), strict=True):
+            raw.append(pa.decompress(blob[at : at + size], most, "zstd", asbytes=True) if most else b"")
+            at += size
+        self.doc_ids, self.known, self.counts = np.frombuffer(raw[0], "<i8"), np.frombuffer(raw[1], np.uint8).astype(bool), np.frombuffer(raw[2], "<i8")
+        steps = np.frombuffer(raw[4], "<u2").reshape(bits, -1) if n else np.zeros((bits, 0))
+        ones = np.concatenate([np.zeros((bits, 1), np.int64), np.cumsum(steps, axis=1, dtype=np.int64)], axis=1)
+        super().__init__(None, np.frombuffer(raw[3], "<i8"), ones, n, bits)
+        self._blob, self._ranges, self._held = blob, ranges, {}
+        self._places = at + np.concatenate([[0], np.cumsum(np.frombuffer(raw[5], "<i8"))]).astype(np.int64)
+
+    def _block(self, k: int, number: int) -> np.ndarray:
+        key = (k, number)
+        if key not in self._held:
+            i = k * len(self._ranges) + number
+            a, b = self._ranges[number]
+            self._held[key] = np.frombuffer(pa.decompress(self._blob[self._places[i] : self._places[i + 1]], b - a, "zstd", asbytes=True), np.uint8)
+        return self._held[key]
+
+    def plane_bytes(self, k: int, start: int, end: int) -> np.ndarray:
+        step = _BLOCK_BITS // 8
+        end = min(end, -(-self.n // 8))
+        if start >= end:
+            return np.zeros(0, np.uint8)
+        one, last = start // step, (end - 1) // step
+        if one == last:
+            return self._block(k, one)[start - one * step : end - one * step]
+        return np.concatenate([self._block(k, j) for j in range(one, last + 1)])[start - one * step : end - one * step]
+
+    @property
+    def inflated(self) -> int:
+        """Plane blocks inflated so far."""
+        return len(self._held)
 
 
 def write_shards(docs: DataFrame, path: str, tokenizer: str, shard_tokens: int = SHARD_TOKENS, end_id: int = END_ID) -> None:
@@ -387,34 +453,41 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, shard_tokens: int =
     blobs.select(F.col("blob").cast("string").alias("value")).write.option("maxRecordsPerFile", 1).option("lineSep", "\n").text(path)
 
 
-def read_shards(spark: SparkSession, path: str) -> DataFrame:
-    """Documents of all shard files: ``part, seq, doc_id, offset, n_tokens, ids_crc32``, ids decoded from the planes."""
+def read_shards(spark: SparkSession, path: str, end_id: int = END_ID) -> DataFrame:
+    """Documents of all shard files: ``part, seq, doc_id, offset, n_tokens, ids_crc32, n_end_ids``, ids decoded from the planes, end ids counted in them."""
 
     def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for blob in batch.column(0):
                 raw = blob.as_py()
-                part, seq, *_ = header(raw)
-                doc_ids, known, counts, matrix = of_bytes(raw)
-                ends = np.cumsum(counts)
-                ids = matrix.decode().astype("<u4")
+                shard = ShardReader(raw)
+                counts, ends = shard.counts, np.cumsum(shard.counts)
+                before = shard.counts_before(end_id, np.concatenate([[0], ends]))
+                ids = shard.decode().astype("<u4")
                 crc = [zlib.crc32(ids[e - c : e]) for e, c in zip(ends.tolist(), counts.tolist(), strict=True)]
                 n = len(counts)
                 yield pa.RecordBatch.from_pydict(
-                    {"part": np.full(n, part), "seq": np.full(n, seq), "doc_id": pa.array(doc_ids, pa.int64(), mask=~known), "offset": ends - counts, "n_tokens": counts, "ids_crc32": pa.array(crc, pa.int64())}
+                    {"part": np.full(n, shard.part), "seq": np.full(n, shard.seq), "doc_id": pa.array(shard.doc_ids, pa.int64(), mask=~shard.known), "offset": ends - counts, "n_tokens": counts, "ids_crc32": pa.array(crc, pa.int64()), "n_end_ids": np.diff(before)}
                 )
                 trim()
 
     files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).select("content")
-    return map_arrow(files, decode, "part long, seq long, doc_id long, offset long, n_tokens long, ids_crc32 long")
+    return map_arrow(files, decode, "part long, seq long, doc_id long, offset long, n_tokens long, ids_crc32 long, n_end_ids long")
 
 
 def with_starts(rows: DataFrame) -> DataFrame:
-    """Replace shard-local offsets by corpus-wide ``start``; only one row per shard is totalled."""
+    """Replace shard-local offsets by corpus-wide ``start``.
+
+    Shards are totalled first, then the shards of each part in a window of its
+    own; only one number for each part (a task of the writer) is ordered globally.
+    """
     rows = materialise(rows, "shard-rows")
     shards = rows.groupBy("part", "seq").agg(F.sum("n_tokens").alias("n"))
-    base = shards.select("part", "seq", (F.sum("n").over(Window.orderBy("part", "seq")) - F.col("n")).alias("base"))
-    return rows.join(base, ["part", "seq"]).select("doc_id", (F.col("base") + F.col("offset")).alias("start"), "n_tokens", "ids_crc32")
+    inside = shards.select("part", "seq", (F.sum("n").over(Window.partitionBy("part").orderBy("seq")) - F.col("n")).alias("inside"))
+    parts = shards.groupBy("part").agg(F.sum("n").alias("n"))
+    before = parts.select(F.col("part").alias("_part"), (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("before"))
+    base = inside.join(before, inside["part"] == before["_part"]).select("part", "seq", (F.col("before") + F.col("inside")).alias("base"))
+    return rows.join(base, ["part", "seq"]).select("doc_id", (F.col("base") + F.col("offset")).alias("start"), "n_tokens", "ids_crc32", "n_end_ids")
 
 
 def vocabulary_path(name: str = VOCABULARY) -> str:

@@ -106,11 +106,34 @@ def test_shard_file_round_trip():
     ids = np.arange(500, dtype=np.uint16)
     blob = T.to_bytes(3, 1, np.array([5, 9]), np.array([True, False]), np.array([200, 300]), ids, 16)
     assert T.header(blob) == (3, 1, 500, 2, 16)
-    doc_ids, known, counts, matrix = T.of_bytes(blob + b"\n")
-    assert doc_ids.tolist() == [5, 9] and known.tolist() == [True, False] and counts.tolist() == [200, 300]
-    assert np.array_equal(matrix.decode(), ids)
+    shard = T.ShardReader(blob + b"\n")
+    assert shard.doc_ids.tolist() == [5, 9] and shard.known.tolist() == [True, False] and shard.counts.tolist() == [200, 300]
+    assert np.array_equal(shard.decode(), ids)
     with pytest.raises(ValueError):
-        T.of_bytes(b"x" * len(blob))
+        T.ShardReader(b"x" * len(blob))
+
+
+@pytest.mark.parametrize("n", [0, 1, 1023, 1024, 1025, (1 << 19) + 3, (1 << 20) + 1000])
+def test_file_answers_without_inflating_all(n):
+    rng = np.random.default_rng(n)
+    ids = np.minimum(rng.geometric(0.01, n), 500).astype(np.uint16)
+    ids[: n // 2 : 97] = 2
+    blob = T.to_bytes(0, 0, np.array([1]), np.array([True]), np.array([n]), ids, 16)
+    shard = T.ShardReader(blob)
+    assert shard.inflated == 0 and shard.count(77) == int((ids == 77).sum())
+    for at in rng.integers(0, n, 20).tolist() if n else []:
+        assert shard.access(at) == ids[at] and shard.rank(2, at) == int((ids[:at] == 2).sum())
+    where = np.flatnonzero(ids == 2)
+    for k in range(0, len(where), max(1, len(where) // 15)):
+        assert shard.select(2, k) == where[k]
+    assert shard.select(2, len(where)) == -1
+    at = np.sort(rng.integers(0, n + 1, 50))
+    assert shard.counts_before(2, at).tolist() == [int((ids[:x] == 2).sum()) for x in at]
+    if n > 1 << 20:
+        fresh = T.ShardReader(blob)
+        fresh.access(5)
+        assert fresh.inflated <= 16 < 3 * 16
+    assert np.array_equal(shard.decode(), ids)
 
 
 def test_corpus_round_trip(spark, make, plain):
@@ -125,4 +148,5 @@ def test_corpus_round_trip(spark, make, plain):
         at += r.n_tokens
     want = {(i, zlib.crc32(np.array([*plain.encode(t or "", add_special_tokens=False).ids, 2], "<u4").tobytes())) for i, t, *_ in rows}
     assert {(r.doc_id, r.ids_crc32) for r in got} == want
+    assert all(r.n_end_ids >= 1 for r in got) and {r.doc_id: r.n_end_ids for r in got}[2] == 1
     assert T.encode_corpus(make(rows).limit(0)).count() == 0
