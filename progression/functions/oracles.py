@@ -119,6 +119,73 @@ def counts_cte(with_empty: bool = False) -> list[str]:
     ]
 
 
+def trained_ctes(actions: tuple[str, ...], gaps: int, stages: int, seed_len: int, rounds: int, pad: float = 0.1, decay: float = 0.5) -> list[str]:
+    """Training unrolled over ``steps``: ``model0`` (the start) to ``model<rounds>`` and ``objective1`` to ``objective<rounds>``.
+
+    Models are long tables (kind, stage, item, p); decoding reads them as one row of logs.
+    """
+    k = stages - 1
+    bins = [str(d) for d in range(gaps)]
+    cells = [("emit", s + 1, a) for s in range(k) for a in actions] + [("wait", s + 1, d) for s in range(k) for d in bins] + [("move", s + 1, str(t + 1)) for s in range(k) for t in range(s, k + 1)]
+    name = {c: f"x{j}" for j, c in enumerate(cells)}
+    share = lambda kind, of, items: (
+        f"SELECT '{kind}' AS kind, CAST(s AS INTEGER) AS stage, v.item, (coalesce(cnt, 0) + {double(pad)}) / ({double(len(items) * pad)} + coalesce(sum(cnt) OVER (PARTITION BY s), 0)) AS p"
+        f" FROM range(1, {stages}) r(s) CROSS JOIN (VALUES {', '.join(f'({i!r})' for i in items)}) v(item) LEFT JOIN (SELECT stage, item, cnt FROM COUNTS WHERE kind = '{of}') c ON c.stage = s AND c.item = v.item"
+    )
+
+    def counted(a: str, tag: str) -> list[str]:
+        rows = [
+            f"SELECT 'act' AS kind, stage, action AS item FROM b{tag}",
+            f"SELECT 'gap', stage, CAST(gap AS VARCHAR) FROM b{tag} WHERE pos > 1 AND gap IS NOT NULL",
+            f"SELECT 'move', before, CAST(stage AS VARCHAR) FROM b{tag}",
+            f"SELECT 'visit', stage, NULL FROM b{tag}",
+            f"SELECT 'visit', 1, NULL FROM b{tag} WHERE pos = 1",
+            f"SELECT 'hit', stage, NULL FROM b{tag} WHERE pos = n AND hit = 1",
+        ]
+        return [
+            f"b{tag} AS (SELECT *, CAST(coalesce(lag(stage) OVER (PARTITION BY user_id ORDER BY pos), 1) AS INTEGER) AS before FROM {a})",
+            f"counts{tag} AS MATERIALIZED (SELECT kind, CAST(stage AS INTEGER) AS stage, item, count(*) AS cnt FROM ({' UNION ALL '.join(rows)}) GROUP BY ALL)",
+        ]
+
+    start = f"SELECT 'move' AS kind, CAST(s AS INTEGER) AS stage, CAST(t AS VARCHAR) AS item, power({double(decay)}, t - s) / sum(power({double(decay)}, t - s)) OVER (PARTITION BY s) AS p FROM range(1, {stages}) a(s) JOIN range(1, {stages + 1}) b(t) ON t >= s"
+    out = [f"a0 AS (SELECT *, CAST(1 + ((pos - 1) * {k}) // n AS INTEGER) AS stage FROM steps WHERE n >= {seed_len})", *counted("a0", "0")]
+    out.append("model0 AS MATERIALIZED (" + " UNION ALL ".join([share("emit", "act", actions).replace("COUNTS", "counts0"), share("wait", "gap", bins).replace("COUNTS", "counts0"), start]) + ")")
+    for r in range(1, rounds + 1):
+        out.append(f"q{r} AS MATERIALIZED (SELECT " + ", ".join([f"max(CASE WHEN kind = '{kind}' AND stage = {s} AND item = '{i}' THEN ln(p) END) AS {name[kind, s, i]}" for kind, s, i in cells]
+                   + [f"max(CASE WHEN kind = 'move' AND stage = {s + 1} AND item = '{stages}' THEN ln(1 - p) END) AS miss{s}" for s in range(k)]) + f" FROM model{r - 1})")
+        obs = []
+        for s in range(k):
+            emit = "CASE action " + " ".join(f"WHEN '{a}' THEN {name['emit', s + 1, a]}" for a in actions) + " END"
+            wait = "CASE gap " + " ".join(f"WHEN {d} THEN {name['wait', s + 1, d]}" for d in bins) + " END"
+            obs.append(f"{emit} + CASE WHEN pos = 1 OR gap IS NULL THEN 0e0 ELSE {wait} END AS o{s}")
+        move = lambda s, t: name["move", s + 1, str(t + 1)]
+        on = lambda s, f: [f"{move(s, t)} + {f}f{t}" for t in range(s, k)]
+        best = lambda s, f: f"greatest({', '.join(on(s, f))})"
+
+        def pick(s: int, f: str, on=on) -> str:
+            c = on(s, f)
+            whens = [f"WHEN {c[i]} >= greatest({', '.join(c[i + 1:])}) THEN {s + i + 1}" for i in range(len(c) - 1)]
+            return f"CASE {' '.join(whens)} ELSE {k} END" if whens else str(k)
+
+        final = [f"CASE WHEN hit = 1 THEN {move(s, k)} ELSE miss{s} END" for s in range(k)]
+        out += [
+            f"obs{r} AS MATERIALIZED (SELECT user_id, pos, n, hit, {', '.join(obs)} FROM steps, q{r})",
+            f"f{r} AS (SELECT user_id, pos, {', '.join(f'o{s} + {final[s]} AS f{s}' for s in range(k))}, {', '.join(f'0 AS h{s}' for s in range(k))} FROM obs{r}, q{r} WHERE pos = n"
+            f" UNION ALL SELECT o.user_id, o.pos, {', '.join(f'o{s} + {best(s, chr(102) + chr(46))}' for s in range(k))}, {', '.join(pick(s, 'f.') for s in range(k))} FROM f{r} f JOIN obs{r} o ON o.user_id = f.user_id AND o.pos = f.pos - 1, q{r})",
+            f"scores{r} AS (SELECT user_id, {best(0, '')} AS score FROM f{r}, q{r} WHERE pos = 1)",
+            f"path{r} AS (SELECT user_id, pos, {pick(0, '')} AS stage FROM f{r}, q{r} WHERE pos = 1 UNION ALL SELECT f.user_id, f.pos + 1, CASE p.stage {' '.join(f'WHEN {s + 1} THEN f.h{s}' for s in range(k))} END FROM path{r} p JOIN f{r} f ON f.user_id = p.user_id AND f.pos = p.pos JOIN steps z ON z.user_id = f.user_id AND z.pos = f.pos AND f.pos < z.n)",
+            f"a{r} AS (SELECT s.*, CAST(p.stage AS INTEGER) AS stage FROM steps s JOIN path{r} p ON s.user_id = p.user_id AND s.pos = p.pos)",
+            *counted(f"a{r}", str(r)),
+            f"objective{r} AS (SELECT (SELECT sum(score) FROM scores{r}) + {double(pad)} * (SELECT sum(ln(p)) FROM model{r - 1}) AS value)",
+            f"h{r} AS (SELECT CAST(s AS INTEGER) AS stage, ({double(pad)} + coalesce(max(cnt) FILTER (WHERE kind = 'hit'), 0)) / (({stages} - s + 1) * {double(pad)} + coalesce(max(cnt) FILTER (WHERE kind = 'visit'), 0)) AS hp FROM range(1, {stages}) r(s) LEFT JOIN counts{r} ON stage = s AND kind IN ('hit', 'visit') GROUP BY s)",
+            f"m{r} AS (SELECT stage, CAST(item AS INTEGER) AS t, cnt, sum(cnt) OVER (PARTITION BY stage) AS total FROM counts{r} WHERE kind = 'move')",
+        ]
+        onward = f"SELECT 'move' AS kind, h.stage, CAST(t.t AS VARCHAR) AS item, (1 - hp) * ({double(pad)} + coalesce(m.cnt, 0)) / (({stages} - h.stage) * {double(pad)} + coalesce(o.total, 0)) AS p FROM h{r} h JOIN range(1, {stages}) t(t) ON t.t >= h.stage LEFT JOIN m{r} m ON m.stage = h.stage AND m.t = t.t LEFT JOIN (SELECT stage, max(total) AS total FROM m{r} GROUP BY stage) o ON o.stage = h.stage"
+        target = f"SELECT 'move' AS kind, stage, '{stages}' AS item, hp AS p FROM h{r}"
+        out.append(f"model{r} AS MATERIALIZED (" + " UNION ALL ".join([share("emit", "act", actions).replace("COUNTS", f"counts{r}"), share("wait", "gap", bins).replace("COUNTS", f"counts{r}"), onward, target]) + ")")
+    return out
+
+
 def share_sql(kind: str, items: list[str], stages: int, pad: float) -> str:
     """Smoothed shares of one kind of counts."""
     values = ", ".join(f"('{i}')" for i in items)

@@ -20,7 +20,7 @@ from progression.functions.shipping import ship
 from progression.operators.model import StageModel
 
 #: Steps that a worker decodes together.
-BATCH_STEPS = 1 << 20
+BATCH_STEPS = 1 << 22
 
 
 def _padded(tables: dict[str, np.ndarray]) -> tuple[np.ndarray, np.ndarray]:

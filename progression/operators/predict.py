@@ -78,7 +78,7 @@ def _classify(train: DataFrame, test: DataFrame, strata: str | None) -> DataFram
     from pyspark.ml.functions import array_to_vector
 
     train = train.withColumn("vector", array_to_vector("features")).cache()
-    test = test.withColumn("vector", array_to_vector("features"))
+    test = test.withColumn("vector", array_to_vector("features")).cache()
     index = StringIndexer(inputCol="label", outputCol="y", stringOrderType="alphabetAsc").fit(train)
     back = IndexToString(inputCol="prediction", outputCol="guess", labels=index.labels)
     learn = lambda rows: LogisticRegression(featuresCol="vector", labelCol="y", maxIter=40, regParam=1e-3, family="multinomial").fit(index.transform(rows))

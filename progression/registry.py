@@ -18,7 +18,7 @@ from progression.operators.refit import log_prior, refit_frame
 from progression.operators.seed import seed_assign, seed_model, seed_users
 from progression.operators.simulate import simulate
 from progression.operators.tally import round_counts, tally
-from progression.operators.train import fit, one_round
+from progression.operators.train import fit, fit_many, one_round
 from progression.sources.adapters import events_log, orders_log, shipments_log, turns_log
 from progression.sources.shared import delete, shared_dir
 
@@ -253,14 +253,23 @@ add(
 
 
 # -- training ------------------------------------------------------------------------------
-def _fit_history(s: SparkSession, d: str, stages: int = 5, rounds: int = 6, name: str = "connected") -> DataFrame:
-    found = fit(seqs_of(s, d, name), StageSpec(stages, EVENTS, 7, seed_len=30), rounds=rounds)
-    return s.createDataFrame([(k + 1, float(v)) for k, v in enumerate(found.history)], "round int, objective double")
+ROUNDS = 3
 
 
-add("fit_two_rounds", lambda s, d: fit(seqs_of(s, d), SPEC, rounds=2).model.frame(s))
-add("fit_history", _fit_history)
-add("fit_history_engaged", lambda s, d: _fit_history(s, d, name="engaged"))
+def _fit_history(s: SparkSession, d: str, name: str = "connected") -> DataFrame:
+    """Objectives of the first rounds."""
+    found = fit(seqs_of(s, d, name), SPEC, rounds=ROUNDS)
+    return s.createDataFrame([(k + 1, round(float(v), 3)) for k, v in enumerate(found.history)], "round int, objective double")
+
+
+def _history_sql(name: str) -> str:
+    rounds = " UNION ALL ".join(f"SELECT {r} AS round, round(value, 3) AS objective FROM objective{r}" for r in range(1, ROUNDS + 1))
+    return o.sql([*ctes(name), *o.trained_ctes(EVENTS, 7, 5, 30, ROUNDS)], rounds)
+
+
+add("fit_two_rounds", lambda s, d: fit(seqs_of(s, d), SPEC, rounds=2).model.frame(s).withColumn("p", F.round("p", 6)), o.sql([*ctes(), *o.trained_ctes(EVENTS, 7, 5, 30, 2)], "SELECT kind, stage, item, round(p, 6) AS p FROM model2"))
+add("fit_history", _fit_history, _history_sql("connected"))
+add("fit_history_engaged", lambda s, d: _fit_history(s, d, "engaged"), _history_sql("engaged"))
 add("simulate_rows", lambda s, d: simulate(s, MODEL, 200, max_len=60, seed=7).select("user_id", "n", "hit", F.array_join("truth", ",").alias("truth")))
 
 
@@ -357,10 +366,16 @@ def _frames(s: SparkSession, d: str, task: str) -> tuple[DataFrame, DataFrame]:
     return both.where("half = 0"), both.where("half = 1")
 
 
+def _learnt(s: SparkSession, d: str, name: str = "connected") -> StageModel:
+    """A model of the training half of the users, trained until it settles."""
+    return fit(predict.split_users(seqs_of(s, d, name)).where("half = 0").drop("half"), SPEC).model
+
+
 def _predicted(task: str, approach: str, model: StageModel | None = MODEL):
     def run(s: SparkSession, d: str) -> DataFrame:
         train, test = _frames(s, d, task)
-        return predict.predict(train, test, task, approach, model, len(EVENTS), 7, clusters=SPEC.open).select("user_id", "truth", "guess")
+        model_here = _learnt(s, d) if approach == "model_lr" else model
+        return predict.predict(train, test, task, approach, model_here, len(EVENTS), 7, clusters=SPEC.open).select("user_id", "truth", "guess")
 
     return run
 
@@ -427,5 +442,54 @@ add(
     o.sql([*DECODED, f"t AS (SELECT user_id, pos, CAST(1 + ((pos - 1) * 4) // n AS INTEGER) AS true_stage FROM steps WHERE n >= 30)"], "SELECT count(*) AS positions, round(avg(CAST(stage = true_stage AS INTEGER)), 6) AS stage_accuracy FROM a JOIN t USING (user_id, pos)"),
 )
 
+# -- the experiments on the given logs -----------------------------------------------------
+#: Sizes of the descriptive study: eight stages, seeding users of 30 actions.
+STUDY = StageSpec(stages=8, actions=EVENTS, gaps=7, seed_len=30)
+
+
+def studied(s: SparkSession, d: str, name: str) -> tuple[DataFrame, StageModel]:
+    """Packed users of a setting and the model trained on all of them until it settles."""
+    seqs = seqs_of(s, d, name)
+    return seqs, fit(seqs, STUDY).model
+
+
+def _stage_table(s: SparkSession, d: str, name: str) -> DataFrame:
+    """The three likeliest actions, gaps and moves of every stage."""
+    model = studied(s, d, name)[1]
+    parts = [explain.top_items(model, s, k).select(F.lit(k).alias("kind"), "*") for k in ("emit", "wait", "move")]
+    return parts[0].union(parts[1]).union(parts[2])
+
+
+def _prediction_table(s: SparkSession, d: str, name: str) -> DataFrame:
+    """Accuracy and weighted F1 of every approach in every task; one half of the users trains model and classifiers, the other tests."""
+    logs = seqs_of(s, d, name).cache()
+    model = fit(predict.split_users(logs).where("half = 0").drop("half"), SPEC).model
+    out = None
+    for task in predict.TASKS:
+        both = predict.split_users(predict.task_frame(logs, task))
+        for approach in predict.APPROACHES:
+            if task == "reach" and approach in ("model", "model_ahead"):
+                continue
+            told = predict.predict(both.where("half = 0"), both.where("half = 1"), task, approach, model, len(EVENTS), 7).select("truth", "guess")
+            row = measure.accuracy(told).crossJoin(measure.weighted_f1(told)).select(F.lit(task).alias("task"), F.lit(approach).alias("approach"), "users", "accuracy", "weighted_f1")
+            out = row if out is None else out.union(row)
+    return out
+
+
+def _convergence(s: SparkSession, d: str, name: str) -> DataFrame:
+    """Rounds until training settles, and the last objective, by number of stages."""
+    seqs = seqs_of(s, d, name)
+    specs = [StageSpec(stages=k, actions=EVENTS, gaps=7, seed_len=30) for k in (5, 10, 15, 20)]
+    found = fit_many(seqs, specs)
+    return s.createDataFrame([(x.stages, r.rounds, float(r.history[0]), float(r.history[-1]), r.stop_reason) for x, r in zip(specs, found, strict=True)], "stages int, rounds int, first double, last double, stop_reason string")
+
+
+for _name in ("connected", "engaged"):
+    add(f"stages_{_name}", lambda s, d, n=_name: _stage_table(s, d, n))
+    add(f"skip_{_name}", lambda s, d, n=_name: explain.skip_rate(assign(*studied(s, d, n)), STUDY.open).orderBy(F.col("rate").desc_nulls_last(), "stage"))
+    add(f"discriminative_{_name}", lambda s, d, n=_name: explain.discriminative(assign(*studied(s, d, n)), STUDY.stages))
+    add(f"prediction_{_name}", lambda s, d, n=_name: _prediction_table(s, d, n))
+    add(f"convergence_{_name}", lambda s, d, n=_name: _convergence(s, d, n))
+
 QUERIES |= relational.QUERIES
 ORACLES |= relational.ORACLES
