@@ -19,27 +19,29 @@ from progression.operators.decode import assign
 from progression.operators.model import StageSpec, draw_model
 from progression.operators.simulate import simulate
 from progression.operators.tally import round_counts
-from progression.operators.train import fit
+from progression.operators.train import fit, fit_many
 
 
 def spec_of(stages: int, actions: int, gaps: int, **options) -> StageSpec:
     return StageSpec(stages, tuple(f"a{k:02d}" for k in range(actions)), gaps, **options)
 
 
-def prediction(spark: SparkSession, users: int = 1200, seed: int = 1, stages: int = 5, horizon: int = 100) -> list[tuple]:
-    """(task, approach, accuracy, weighted F1) on simulated logs; one random half of the users trains, the other tests."""
-    spec = spec_of(stages, 10, 7, seed_len=10)
-    logs = simulate(spark, draw_model(spec, seed), users, max_len=200, seed=seed).drop("truth").cache()
-    halves = predict.split_users(logs)
-    model = fit(halves.where("half = 0").drop("half"), spec, rounds=20).model
+def prediction(spark: SparkSession, users: int = 1200, seed: int = 1, stages: int = 5, horizon: int = 100, actions: int = 10, gaps: int = 7, max_len: int = 200, min_self: float = 0.8, approaches: tuple[str, ...] = predict.APPROACHES) -> list[tuple]:
+    """(task, approach, accuracy, weighted F1) on simulated logs; one random half of the users trains, the other tests.
+
+    ``min_self`` is the least chance of staying in a stage, that is, how long stages last.
+    """
+    spec = spec_of(stages, actions, gaps, seed_len=10)
+    logs = simulate(spark, draw_model(spec, seed, min_self), users, max_len=max_len, seed=seed).drop("truth").cache()
+    model = fit(predict.split_users(logs).where("half = 0").drop("half"), spec).model
     out = []
     for task in predict.TASKS:
         both = predict.split_users(predict.task_frame(logs, task, horizon)).cache()
         train, test = both.where("half = 0"), both.where("half = 1")
-        for approach in predict.APPROACHES:
-            if task == "reach" and approach.startswith("model") and approach != "model_lr":
+        for approach in approaches:
+            if task == "reach" and approach in ("model", "model_ahead"):
                 continue
-            told = predict.predict(train, test, task, approach, model, 10, 7, clusters=stages - 1).cache()
+            told = predict.predict(train, test, task, approach, model, actions, gaps).cache()
             out.append((task, approach, measure.accuracy(told).first()["accuracy"], measure.weighted_f1(told).first()["weighted_f1"]))
             told.unpersist()
         both.unpersist()
@@ -57,10 +59,14 @@ def recovered(spark: SparkSession, spec: StageSpec, users: int, seed: int, truth
     return result
 
 
-def recovery(spark: SparkSession, users: int = 1500, trials: int = 3) -> list[tuple]:
-    """(stages, actions, gaps, cosine, stage accuracy), means over trials, varying one size at a time."""
+#: Stages, action types, gap bins of the recovery study: one varied at a time.
+SIZES = ((3, 10, 10), (4, 10, 10), (5, 10, 10), (4, 5, 10), (4, 20, 10), (4, 10, 5), (4, 10, 20))
+
+
+def recovery(spark: SparkSession, users: int = 1500, trials: int = 3, sizes: tuple[tuple[int, int, int], ...] = SIZES) -> list[tuple]:
+    """(stages, actions, gaps, cosine, stage accuracy), means over trials."""
     out = []
-    for k, a, g in ((3, 10, 10), (4, 10, 10), (5, 10, 10), (4, 5, 10), (4, 20, 10), (4, 10, 5), (4, 10, 20)):
+    for k, a, g in sizes:
         rows = [recovered(spark, spec_of(k, a, g, seed_len=10), users, s) for s in range(trials)]
         out.append((k, a, g, round(float(np.mean([r[0] for r in rows])), 4), round(float(np.mean([r[1] for r in rows])), 4)))
     return out
@@ -87,15 +93,18 @@ def convergence(spark: SparkSession, logs: DataFrame | None = None, stages: tupl
     return [(k, r.rounds, [round(x, 2) for x in r.history]) for k, r in found]
 
 
-def initialisation(spark: SparkSession, users: int = 1500) -> list[tuple]:
-    """(start, rounds, last objective) of the segment start and random ones on one log."""
+def initialisation(spark: SparkSession, users: int = 1500, truths: tuple[int, ...] = (1, 2, 3, 4), restarts: int = 3) -> list[tuple]:
+    """(truth, start, rounds, last objective, cosine, stage accuracy) of the segment start and random ones; all restarts of a truth share their scans."""
     spec = spec_of(5, 10, 10, seed_len=10)
-    logs = simulate(spark, draw_model(spec, 3), users, max_len=300, seed=3).drop("truth").cache()
     out = []
-    for init, seed in (("segments", 0), ("random", 1), ("random", 2), ("random", 3)):
-        r = fit(logs, spec, init=init, seed=seed)
-        out.append((f"{init}-{seed}", r.rounds, round(r.history[-1], 2)))
-    logs.unpersist()
+    for seed in truths:
+        truth = draw_model(spec, seed)
+        data = simulate(spark, truth, users, max_len=300, seed=seed).cache()
+        found = [("segments", fit(data.drop("truth"), spec))]
+        found += [(f"random-{k}", r) for k, r in enumerate(fit_many(data.drop("truth"), [spec] * restarts, init="random", seeds=list(range(restarts))))]
+        for name, r in found:
+            out.append((seed, name, r.rounds, round(r.history[-1], 2), round(measure.cosine(r.model, truth, spark), 4), round(measure.packed_stage_accuracy(assign(data, r.model), data), 4)))
+        data.unpersist()
     return out
 
 

@@ -18,6 +18,7 @@ from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
 from progression.operators.model import StageModel
+from progression.operators.pack import unpack
 
 #: Steps that a worker decodes together.
 BATCH_STEPS = 1 << 22
@@ -127,8 +128,9 @@ def assign(seqs: DataFrame, model: StageModel, strategy: str = "arrow", end: str
         from progression.plans.planner import choose_strategy, measure_log
 
         strategy = choose_strategy(measure_log(seqs))
-    if strategy in ("hof", "chunked"):
-        out = (assign_hof if strategy == "hof" else assign_chunked)(seqs, model, end)
+    others = {"hof": assign_hof, "chunked": assign_chunked, "bystage": assign_bystage}
+    if strategy in others:
+        out = others[strategy](seqs, model, end)
         return out.join(seqs.select("user_id", *keep), "user_id") if keep else out
 
     def decode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -185,10 +187,15 @@ def assign_hof(seqs: DataFrame, model: StageModel, end: str = "observed") -> Dat
 
 
 def scores_by_stage(steps: DataFrame, model: StageModel, end: str = "observed") -> DataFrame:
-    """``user_id, score`` with one running maximum per stage over exploded steps: nothing but windows, spills as they do.
+    """``user_id, score, entries`` with one running maximum per stage over exploded steps: nothing but windows, spills as they do.
 
     A forward path enters stage s once; its best score up to a step is the
     running sum in s plus the running maximum of (best entry - running sum).
+    ``entries`` has the best path's stages and the positions at which it enters
+    them: each running maximum carries those of the path that it stands for.
+    Of tied ones the later entry and the lower stage before it are taken, as
+    the other strategies do, but sums run the other way here, so that ties may
+    be broken by rounding.
     """
     tables = model.logs()
     emit, wait = _padded(tables)
@@ -209,14 +216,31 @@ def scores_by_stage(steps: DataFrame, model: StageModel, end: str = "observed")
         obs = F.coalesce(lookup("action", emit[s, :-1], code), F.lit(float(emit[s, -1]))) + F.when(F.col("pos") == 1, 0.0).otherwise(F.coalesce(lookup("gap", wait[s, :-1], range(wait.shape[1] - 1)), F.lit(0.0)))
         stay = float(tables["move"][s, s]) if np.isfinite(tables["move"][s, s]) else low
         df = df.withColumn(f"o{s}", obs).withColumn(f"c{s}", F.sum(F.col(f"o{s}") + F.lit(stay)).over(run))
-        enter = [F.when(F.col("pos") == 1, F.lit(float(max(tables["move"][0, s], low))))]
-        enter += [F.lag(f"v{r}").over(by) + F.lit(float(max(tables["move"][r, s], low))) for r in range(s)]
-        entry = F.greatest(*[F.coalesce(x, F.lit(low)) for x in enter]) if len(enter) > 1 else F.coalesce(enter[0], F.lit(low))
-        df = df.withColumn(f"e{s}", entry + F.col(f"o{s}") - F.col(f"c{s}"))
-        df = df.withColumn(f"v{s}", F.max(f"e{s}").over(run) + F.col(f"c{s}"))
+        own = F.array(F.struct(F.lit(s + 1).alias("stage"), F.col("pos").cast("int").alias("pos")))
+        start = F.struct(F.lit(float(max(tables["move"][0, s], low))).alias("v"), F.lit(0).alias("r"), own.alias("path"))
+        enter = [F.when(F.col("pos") == 1, start)]
+        for r in range(s):
+            before = F.lag(f"v{r}").over(by)
+            enter.append(F.when(F.col("pos") > 1, F.struct((before["v"] + F.lit(float(max(tables["move"][r, s], low)))).alias("v"), F.lit(-r).alias("r"), F.concat(before["path"], own).alias("path"))))
+        entry = F.greatest(*enter) if len(enter) > 1 else enter[0]
+        best = F.max(F.when(entry.isNotNull(), F.struct((entry["v"] + F.col(f"o{s}") - F.col(f"c{s}")).alias("e"), F.col("pos").alias("at"), entry["path"].alias("path")))).over(run)
+        df = df.withColumn(f"e{s}", best)
+        df = df.withColumn(f"v{s}", F.struct((F.col(f"e{s}.e") + F.col(f"c{s}")).alias("v"), F.col(f"e{s}.path").alias("path")))
     hit, miss = ([float(max(x, low)) for x in tables[n]] for n in ("hit", "miss"))
-    last = [F.col(f"v{s}") + (F.lit(0.0) if end == "ignore" else F.when(F.col("hit") == 1, hit[s]).otherwise(miss[s])) for s in range(k)]
-    return df.where("pos = n").select("user_id", (F.greatest(*last) if k > 1 else last[0]).alias("score"))
+    ends = [F.lit(0.0) if end == "ignore" else F.when(F.col("hit") == 1, hit[s]).otherwise(miss[s]) for s in range(k)]
+    last = [F.when(F.col(f"v{s}.v").isNotNull(), F.struct((F.col(f"v{s}.v") + ends[s]).alias("score"), F.lit(-s).alias("s"), F.col(f"v{s}.path").alias("path"))) for s in range(k)]
+    return df.where("pos = n").select("user_id", (F.greatest(*last) if k > 1 else last[0]).alias("b")).select("user_id", "b.score", F.col("b.path").alias("entries"))
+
+
+def assign_bystage(seqs: DataFrame, model: StageModel, end: str = "observed") -> DataFrame:
+    """The same paths by running maxima over exploded steps, without Python."""
+    tables = model.logs()
+    found = scores_by_stage(unpack(seqs, model.spec.actions), model, end)
+    stage = lambda j: F.array_max(F.transform(F.filter("entries", lambda x: x["pos"] <= j), lambda x: x["stage"]))
+    none = F.when(F.lit(end == "ignore"), 0.0).when(F.col("hit") == 1, float(tables["hit"][0])).otherwise(float(tables["miss"][0]))
+    empty = F.array().cast("array<tinyint>")
+    stages = F.when(F.col("entries").isNotNull(), F.transform(F.sequence(F.lit(1), F.col("n")), stage).cast("array<tinyint>")).otherwise(empty)
+    return seqs.join(found, "user_id", "left").select("user_id", "n", "hit", "acts", "gaps", stages.alias("stages"), F.coalesce("score", none).alias("score"))
 
 
 def compose(a: np.ndarray, b: np.ndarray) -> np.ndarray:

@@ -13,6 +13,8 @@ TASKS = ("action", "gap", "reach")
 APPROACHES = ("random", "frequent", "lr", "model", "model_ahead", "kmeans_lr", "model_lr")
 #: Fewest users of a stratum for a classifier of its own.
 LEAST_USERS = 20
+#: Weight of the squared coefficients (of standardised features) in every classifier: strata are small, so it is not small.
+REGULARISATION = 0.03
 
 
 def mixed(user: Column, seed: int = 0) -> Column:
@@ -81,7 +83,7 @@ def _classify(train: DataFrame, test: DataFrame, strata: str | None) -> DataFram
     test = test.withColumn("vector", array_to_vector("features")).cache()
     index = StringIndexer(inputCol="label", outputCol="y", stringOrderType="alphabetAsc").fit(train)
     back = IndexToString(inputCol="prediction", outputCol="guess", labels=index.labels)
-    learn = lambda rows: LogisticRegression(featuresCol="vector", labelCol="y", maxIter=40, regParam=1e-3, family="multinomial").fit(index.transform(rows))
+    learn = lambda rows: LogisticRegression(featuresCol="vector", labelCol="y", maxIter=40, regParam=REGULARISATION, family="multinomial").fit(index.transform(rows))
     answer = lambda m, rows: back.transform(m.transform(rows)).select("user_id", F.col("label").alias("truth"), "guess")
     if len(index.labels) < 2:
         return test.select("user_id", F.col("label").alias("truth"), F.lit(index.labels[0] if index.labels else None).alias("guess"))

@@ -151,6 +151,7 @@ add("assign_hof", lambda s, d: _shown(assigned_of(s, d, "hof")), o.sql(DECODED,
 add("assign_chunked", lambda s, d: _shown(assign_chunked(seqs_of(s, d), MODEL, chunk=7)), o.sql(DECODED, SCORE))
 add("assign_ignore_end", lambda s, d: _shown(assigned_of(s, d, "arrow", "ignore")), o.sql(ctes() + o.decode_ctes(MODEL, end="ignore"), SCORE))
 add("assign_bystage_score", lambda s, d: scores_by_stage(steps_of(s, d), MODEL).select("user_id", F.round("score", 6).alias("score")), o.sql(DECODED, "SELECT user_id, round(score, 6) AS score FROM scores"))
+add("assign_bystage", lambda s, d: _shown(assigned_of(s, d, "bystage")), o.sql(DECODED, SCORE))
 add(
     "assign_single",
     lambda s, d: _shown(assign(pack(steps_of(s, d).where("pos = 1").withColumn("n", F.lit(1)), EVENTS), MODEL)),

@@ -81,7 +81,7 @@ def test_strategies_agree(spark):
     seqs = spark.createDataFrame(rows, "user_id long, n int, hit int, acts array<smallint>, gaps array<smallint>")
     model = random_model(StageSpec(4, ACTIONS, 4), 11)
     base = {r.user_id: (r.score, list(r.stages)) for r in assign(seqs, model).collect()}
-    for other in (assign(seqs, model, "hof"), assign_chunked(seqs, model, chunk=4), assign(seqs.repartition(7), model)):
+    for other in (assign(seqs, model, "hof"), assign(seqs, model, "bystage"), assign(seqs, model, "auto"), assign_chunked(seqs, model, chunk=4), assign(seqs.repartition(7), model)):
         rows = {r.user_id: (r.score, list(r.stages)) for r in other.collect()}
         assert {u: p for u, (_, p) in rows.items()} == {u: p for u, (_, p) in base.items()}
         assert all(s == pytest.approx(base[u][0], abs=1e-8) for u, (s, _) in rows.items())
