@@ -12,31 +12,41 @@ Score of a word: count of the longest seen n-gram that ends with it over the
 count of its context, times ``alpha`` for each order given up; a word seen
 nowhere else counts as ``alpha`` of one occurrence.
 
+``score`` is this with the tables packed: one row holds a block's share of a
+hash range, so counts, join and answers take a fraction of the shuffle that a
+row for each n-gram takes. ``score_rows`` is the same plan with a row for each
+n-gram and nothing but DataFrame operations; it gives the same scores.
+
 The two passes over ``docs`` must see the same rows in the same partitions, as
 any table or file does; a block whose n-grams changed in between raises.
 Words are lower-cased (A-Z) runs without ASCII blanks. Defined cases: null or
 empty texts have no words and score 0; repeated rows are documents of their
-own; an empty table gives an empty result; extra columns are ignored.
+own; an empty table gives an empty result; extra columns are ignored; a very
+long text is a block of its own and takes about 150 bytes of a worker a word.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
+from progression.llm.joining import answer
 from progression.llm.kernel import SPACE_WORDS, U, chunks, gaps, grams, pack, ungaps, unpack, words
-from progression.llm.shared import materialise, parts_for, table
+from progression.llm.shared import BLANK_CLASS, lower_ascii, materialise, parts_for, table
 
 ORDER = 3
 ALPHA = 0.4
 #: Words in a block at which it is closed.
 BLOCK_WORDS = 1_500_000
+#: Input bytes for each hash range of the count table, at least.
+RANGE_BYTES = 8 << 20
 
 
 def _blocks(batches: Iterator[pa.RecordBatch], block_words: int):
@@ -87,23 +97,6 @@ def ask(docs: DataFrame, ranges: int, order: int = ORDER, block_words: int = BLO
     return docs.mapInArrow(emit, "part long, block long, n long, keys binary, counts binary")
 
 
-def answer(asked: DataFrame) -> DataFrame:
-    """``part, block, n, totals``: corpus counts of the n-grams asked for, in the order asked."""
-
-    def total(pdf: pd.DataFrame) -> pd.DataFrame:
-        keys = np.concatenate([ungaps(k, n) for k, n in zip(pdf["keys"], pdf.n, strict=True)])
-        counts = np.concatenate([unpack(c, np.uint32, n) for c, n in zip(pdf.counts, pdf.n, strict=True)])
-        order = np.argsort(keys)
-        fresh = _runs(keys[order])
-        sums = np.add.reduceat(counts[order].astype(np.int64), np.flatnonzero(fresh))
-        out = np.empty(len(keys), np.int64)
-        out[order] = sums[np.cumsum(fresh) - 1]
-        parts = np.split(out, np.cumsum(pdf.n.to_numpy())[:-1])
-        return pd.DataFrame({"part": pdf.part, "block": pdf.block, "n": pdf.n, "totals": [pack(x.astype(np.uint64)) for x in parts]})
-
-    return asked.groupBy("part").applyInPandas(total, "part long, block long, n long, totals binary")
-
-
 def streams(docs: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     """``block, ids, known, lengths, n_docs, n_words, n_distinct, distinct, places``: the blocks' words, packed."""
 
@@ -172,7 +165,7 @@ def score(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, leave_out:
     """``doc_id, n_words, n_order1.., n_unseen, log_score`` of every document."""
     ship(docs.sparkSession)
     body = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    totals = answer(ask(body, parts_for(docs.sparkSession, 2), order, block_words))
+    totals = answer(ask(body, parts_for(docs.sparkSession, 2, body, RANGE_BYTES), order, block_words))
     schema = "doc_id long, n_words long, partial double, n_unseen long, " + ", ".join(f"n_order{k} long" for k in range(1, order + 1))
 
     def judge(key: tuple, blocks: pd.DataFrame, replies: pd.DataFrame) -> pd.DataFrame:
@@ -196,6 +189,41 @@ def score(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, leave_out:
     return told.crossJoin(F.broadcast(size)).select("doc_id", "n_words", *[f"n_order{k}" for k in range(1, order + 1)], "n_unseen", F.round(log_score, 4).alias("log_score"))
 
 
+def score_rows(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, leave_out: bool = True) -> DataFrame:
+    """``score`` with a row for each n-gram: counts by hash, joined to exploded n-grams, summed for each document.
+
+    Documents count their own n-grams before any meet those of others, so a
+    common n-gram has at most one row a document on its way to the counts, and
+    the join back to them is one of many rows to one, which the engine splits
+    where a key is hot.
+    """
+    grams_of = F.array(*[F.struct(F.lit(k).alias("k"), F.when(F.col("pos") >= k - 1, F.xxhash64(*[F.get("w", F.col("pos") - j) for j in range(k)], F.lit(k))).alias("gram")) for k in range(1, order + 1)])
+    hashed = F.transform(F.array_remove(F.split(lower_ascii(F.coalesce(F.col("text").cast("string"), F.lit(""))), BLANK_CLASS), ""), lambda x: F.xxhash64(x))
+    texts = materialise(docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long").alias("doc_id"), hashed.alias("w")), "hashed")
+    places = texts.select("row", "w", F.posexplode("w").alias("pos", "_word")).select("row", "pos", F.inline(grams_of)).where("gram IS NOT NULL")
+    own = places.groupBy("row", "gram").agg(F.count("*").alias("own"))
+    totals = own.groupBy("gram").agg(F.sum("own").alias("total"))
+    seen = own.join(totals, "gram").select("row", "gram", (F.col("total") - (F.col("own") if leave_out else F.lit(0))).alias("seen"))
+    counted = places.join(seen, ["row", "gram"]).groupBy("row", "pos").agg(*[F.max(F.when(F.col("k") == k, F.col("seen"))).alias(f"c{k}") for k in range(1, order + 1)])
+    before = Window.partitionBy("row").orderBy("pos")
+    used = F.lit(0)
+    for k in range(1, order + 1):
+        used = F.when(F.coalesce(F.col(f"c{k}"), F.lit(0)) > 0, F.lit(k)).otherwise(used)
+    ranked = counted.select("row", "pos", used.alias("used"), *[f"c{k}" for k in range(1, order + 1)], *[F.lag(f"c{k}").over(before).alias(f"b{k}") for k in range(1, order)])
+    log = F.when(F.col("used") == 0, math.log(alpha)).when(F.col("used") == 1, F.log(F.col("c1").cast("double")))
+    for k in range(2, order + 1):
+        log = log.when(F.col("used") == k, F.log(F.col(f"c{k}").cast("double")) - F.log(F.col(f"b{k - 1}").cast("double")))
+    value = (F.least(F.col("pos") + 1, F.lit(order)) - F.greatest("used", F.lit(1))) * math.log(alpha) + log
+    told = ranked.groupBy("row").agg(F.sum(value).alias("partial"), *[F.count_if(F.col("used") == k).alias(f"u{k}") for k in range(order + 1)])
+    size = texts.agg(F.coalesce(F.sum(F.size("w")), F.lit(0)).alias("_size"))
+    none = lambda c: F.coalesce(c, F.lit(0))
+    n = F.size("w").cast("long")
+    others = F.greatest(F.col("_size") - (n if leave_out else F.lit(0)), F.lit(1))
+    score = none("partial") - (none("u1") + none("u0")) * F.log(others.cast("double"))
+    rows = texts.join(told, "row", "left").crossJoin(F.broadcast(size))
+    return rows.select("doc_id", n.alias("n_words"), *[none(f"u{k}").alias(f"n_order{k}") for k in range(1, order + 1)], none("u0").alias("n_unseen"), F.round(score, 4).alias("log_score"))
+
+
 def op1_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All documents, each scored by the trigram counts of all others."""
     return score(table(spark, sf_dir, "documents"))
@@ -223,5 +251,10 @@ def score_sql(order: int = ORDER, alpha: float = ALPHA) -> str:
     )
 
 
-QUERIES = {"op1_backoff_scores": op1_backoff_scores}
-ORACLES = {"op1_backoff_scores": score_sql()}
+def backoff_by_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same scores with a row for each n-gram."""
+    return score_rows(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {"op1_backoff_scores": op1_backoff_scores, "backoff_by_rows": backoff_by_rows}
+ORACLES = {"op1_backoff_scores": score_sql(), "backoff_by_rows": score_sql()}

@@ -21,8 +21,8 @@ from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
 from progression.llm.components import components
-from progression.llm.kernel import U, gaps, mix, pack, ungaps, unpack
-from progression.llm.shared import keep, map_arrow, materialise, parts_for, scratch
+from progression.llm.kernel import U, gaps, mix, pack, trim, ungaps, unpack
+from progression.llm.shared import keep, materialise, parts_for, scratch
 
 #: Signatures that a task gathers before it sends them on.
 FLUSH = 1 << 19
@@ -30,12 +30,10 @@ FLUSH = 1 << 19
 STAR_ROUNDS = 2
 #: Bits of a signature that are sent; the role is the lowest. Chance agreements of the rest are verified away.
 _SENT = U(0xFFFFFFFFFFFF0001)
-#: Buckets by which the nodes' tokens are counted, which fixes the size of the broadcast counts (4 bytes each).
-BUCKETS = 1 << 20
-#: Partial sums of those counts that reach the driver, one after another.
-COUNT_PARTS = 32
 #: Input bytes for each hash range of signatures, at least.
 RANGE_BYTES = 16 << 20
+#: Bytes of nodes' tokens in each block of those that are signed anew, at least.
+BLOCK_BYTES = 4 << 20
 #: Least words of 64 bits in a parity sketch.
 SKETCH_WORDS = 8
 _ROLE = U(1)
@@ -140,6 +138,7 @@ def meet(docs: DataFrame, signatures: Callable[[Iterator[pa.RecordBatch]], Itera
             sig, node, lead = _grouped(sig, node)
             crowd = _crowded(sig, node, lead)
             sig, node = sig[crowd], node[crowd]
+        trim()
         return pd.DataFrame({"sig": (sig >> _ROLE).astype(np.int64), "node": node, "role": (sig & _ROLE).astype(np.int64)})
 
     ship(docs.sparkSession)
@@ -169,70 +168,92 @@ def apart(one: str, two: str) -> str:
     return f"aggregate(zip_with({fold(one)}, {fold(two)}, (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
 
 
-def _bucket(tokens: np.ndarray) -> np.ndarray:
-    return (mix(tokens.view(U)) >> U(40)).astype(np.int64) & (BUCKETS - 1)
-
-
-def token_counts(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) -> np.ndarray:
-    """How many tokens of all nodes fall into each bucket: an array of fixed size, summed before it reaches the driver."""
-
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        from pyspark import TaskContext
-
-        total, held, size = np.zeros(BUCKETS, np.int64), [], 0
-        for batch in batches:
-            for blob in batch.column(1):
-                held.append(_bucket(read(blob.as_py())[0]))
-                size += len(held[-1])
-                if size > BUCKETS:
-                    total += np.bincount(np.concatenate(held), minlength=BUCKETS)
-                    held, size = [], 0
-        if held:
-            total += np.bincount(np.concatenate(held), minlength=BUCKETS)
-        yield pa.RecordBatch.from_pydict({"part": [TaskContext.get().partitionId() % COUNT_PARTS], "counts": pa.array([pack(total)], pa.binary())})
-
-    def add(pdf: pd.DataFrame) -> pd.DataFrame:
-        total = np.zeros(BUCKETS, np.int64)
-        for blob in pdf.counts:
-            total += unpack(blob, np.int64, BUCKETS)
-        return pd.DataFrame({"counts": [pack(total)]})
-
-    sums = map_arrow(blobs, count, "part long, counts binary").groupBy("part").applyInPandas(add, "counts binary")
-    total = np.zeros(BUCKETS, np.int64)
-    for row in sums.toLocalIterator():
-        total += unpack(bytes(row["counts"]), np.int64, BUCKETS)
-    return np.minimum(total, 0xFFFFFFFF).astype(np.uint32)
-
-
-def rare_groups(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) -> DataFrame:
-    """``sig, node``: of nodes (``node, blob``), those that share one of their rarest tokens.
+def rarest(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) -> DataFrame:
+    """``node, sigs, places``: the rarest tokens of nodes (``node, blob``) that other nodes have too, and their places in the common order.
 
     ``read`` gives a blob's tokens and how many of them, from the front of
-    whatever common order, linked nodes share at least one of. They are ordered
-    by their bucket's count; one that is alone in its bucket no other node can
-    share, so it only uses up a place.
+    whatever common order, linked nodes share at least one of. The order is by
+    the number of nodes that have a token. Blocks of nodes send each token once
+    to its hash range, which adds up and answers; a token that no other node
+    has only uses up a place.
+    """
+    spark = blobs.sparkSession
+    ranges, blocks = parts_for(spark, 2, blobs, RANGE_BYTES), parts_for(spark, 1, blobs, BLOCK_BYTES)
+    names = ["node", "blob"]
+    held = materialise(blobs.toDF(*names).withColumn("block", F.pmod(F.xxhash64("node"), F.lit(blocks))).repartition(blocks, "block"), "live-blobs")
+
+    def distinct(pdf: pd.DataFrame) -> tuple[list[tuple[np.ndarray, int]], np.ndarray, np.ndarray]:
+        sets = [read(x) for x in pdf.blob]
+        keys, counts = np.unique(np.concatenate([t for t, _ in sets]).view(U), return_counts=True)
+        return sets, keys, counts
+
+    def ask(pdf: pd.DataFrame) -> pd.DataFrame:
+        _, keys, counts = distinct(pdf)
+        cuts = np.searchsorted((keys >> U(32)) * U(ranges) >> U(32), np.arange(ranges + 1))
+        rows = [(k, pdf.block.iloc[0], b - a, gaps(keys[a:b]), pack(counts[a:b].astype(np.uint32))) for k, (a, b) in enumerate(zip(cuts[:-1].tolist(), cuts[1:].tolist(), strict=True)) if b > a]
+        trim()
+        return pd.DataFrame(rows, columns=["part", "block", "n", "keys", "counts"])
+
+    def choose(pdf: pd.DataFrame, replies: pd.DataFrame) -> pd.DataFrame:
+        sets, keys, _ = distinct(pdf)
+        replies = replies.sort_values("part")
+        often = np.concatenate([np.zeros(0, np.uint64), *(unpack(t, np.uint64, n) for t, n in zip(replies.totals, replies.n, strict=True))])
+        sigs, places = [], []
+        for own, most in sets:
+            seen = often[np.searchsorted(keys, own.view(U))]
+            front = np.lexsort((own, seen))[:most]
+            shared = seen[front] > 1
+            sigs.append(((mix(own.view(U)[front[shared]]) & _SENT) >> _ROLE).astype(np.int64))
+            places.append(np.flatnonzero(shared).astype(np.int64) + 1)
+        trim()
+        return pd.DataFrame({"node": pdf.node, "sigs": sigs, "places": places})
+
+    ship(spark)
+    replies = answer(held.groupBy("block").applyInPandas(ask, "part long, block long, n long, keys binary, counts binary"))
+    return held.groupBy("block").cogroup(replies.groupBy("block")).applyInPandas(choose, "node long, sigs array<long>, places array<long>")
+
+
+def answer(asked: DataFrame) -> DataFrame:
+    """``part, block, n, totals``: sums, over all blocks, of the counts of the keys that each block asks for, in the order asked."""
+
+    def total(pdf: pd.DataFrame) -> pd.DataFrame:
+        keys = np.concatenate([ungaps(k, n) for k, n in zip(pdf["keys"], pdf.n, strict=True)])
+        counts = np.concatenate([unpack(c, np.uint32, n) for c, n in zip(pdf.counts, pdf.n, strict=True)])
+        order = np.argsort(keys)
+        fresh = np.ones(len(keys), bool)
+        fresh[1:] = keys[order][1:] != keys[order][:-1]
+        sums = np.add.reduceat(counts[order].astype(np.int64), np.flatnonzero(fresh))
+        out = np.empty(len(keys), np.int64)
+        out[order] = sums[np.cumsum(fresh) - 1]
+        parts = np.split(out, np.cumsum(pdf.n.to_numpy())[:-1])
+        del keys, counts, order, fresh, sums
+        trim()
+        return pd.DataFrame({"part": pdf.part, "block": pdf.block, "n": pdf.n, "totals": [pack(x.astype(np.uint64)) for x in parts]})
+
+    return asked.groupBy("part").applyInPandas(total, "part long, block long, n long, totals binary")
+
+
+def rare_pairs(placed: DataFrame, blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]], sketches: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
+    """Pairs of nodes (``a, b``) of different roots that share one of their rarest tokens.
+
+    What a pair has left from its first shared token on must reach ``overlap``,
+    and its sketches must not differ in more bits than that allows.
     """
-    often = blobs.sparkSession.sparkContext.broadcast(token_counts(blobs, read))
+    signed = materialise(rarest(blobs, read), "rarest")
 
     def signatures(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        count = often.value
         for batch in batches:
-            for node, blob in zip(batch.column(0), batch.column(1), strict=True):
-                own, keep = read(blob.as_py())
-                seen = count[_bucket(own)]
-                front = np.lexsort((own, seen))[:keep]
-                own = own[front][seen[front] > 1]
-                yield mix(own.view(U)), np.full(len(own), node.as_py(), np.int64)
-
-    return meet(blobs, signatures)
-
-
-def rare_pairs(placed: DataFrame, groups: DataFrame, sketches: DataFrame, overlap: Callable[[str, str], str]) -> DataFrame:
-    """Pairs of nodes (``a, b``) of different roots in one of ``groups`` whose sizes and sketches allow a link."""
-    one = materialise(groups.join(placed, "node").join(sketches.select("node", "size", "sketch"), "node"), "rare")
-    two = one.select("sig", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "sketch")])
+            sigs = batch.column(1)
+            size = np.diff(np.asarray(sigs.offsets))
+            yield np.asarray(sigs.flatten()).view(U) << _ROLE, np.repeat(np.asarray(batch.column(0)), size)
+
+    groups = meet(signed.select("node", "sigs"), signatures)
+    known = placed.join(signed, "node").join(sketches.select("node", "size", "sketch"), "node")
+    one = groups.join(known, "node").select("sig", "node", "root", "size", "sketch", F.element_at("places", F.array_position("sigs", F.col("sig")).cast("int")).alias("at"))
+    one = materialise(one, "rare")
+    two = one.select("sig", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "at", "sketch")])
     least = overlap("size", "size_2")
-    pairs = one.join(two, "sig").where(f"node < node_2 AND root <> root_2 AND least(size, size_2) >= {least} AND {apart('sketch', 'sketch_2')} <= size + size_2 - 2 * {least}")
+    pairs = one.join(two, "sig").where(f"node < node_2 AND root <> root_2 AND 1 + least(size - at, size_2 - at_2) >= {least} AND {apart('sketch', 'sketch_2')} <= size + size_2 - 2 * {least}")
     return pairs.select(F.col("node").alias("a"), F.col("node_2").alias("b"))
 
 
@@ -256,7 +277,7 @@ def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[
     ``sketches`` has ``node, size, sketch``; ``overlap`` gives SQL for the
     least number of tokens that linked nodes of two sizes share; ``verify``
     keeps the linked ones of pairs (``a, b``); ``blobs`` (``node, blob``) holds
-    the nodes' tokens, see ``rare_groups``. Star rounds compare, in each group
+    the nodes' tokens, see ``rarest``. Star rounds compare, in each group
     that still spans several components, all nodes of other components with one
     hub, another one each time. All nodes of groups that span components after
     that, whatever their number, go through the last round by rarest tokens.
@@ -274,8 +295,7 @@ def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[
         else:
             spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1")
             live = materialise(placed.join(spread.select("sig"), "sig", "left_semi").select("node", "root").distinct(), "live")
-            held = materialise(blobs.join(live.select("node"), "node", "left_semi").repartition("node"), "live-blobs")
-            pairs = rare_pairs(live, rare_groups(held, read), sketches, overlap)
+            pairs = rare_pairs(live, blobs.join(live.select("node"), "node", "left_semi"), read, sketches, overlap)
         pairs = pairs.distinct()
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")

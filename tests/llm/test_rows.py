@@ -372,7 +372,9 @@ def test_backoff_scores(spark, make, order, leave_out):
         got = backoff.score(df, order, 0.4, leave_out, block).collect()
         assert [(i, pytest.approx(s, abs=2e-4)) for i, s in want] == sorted(((r.doc_id, r.log_score) for r in got), key=str)
         assert all(r.n_words == sum(r[f"n_order{k}"] for k in range(1, order + 1)) + r.n_unseen for r in got)
-    assert backoff.score(df.limit(0), order).count() == 0
+    by_rows = backoff.score_rows(df, order, 0.4, leave_out).collect()
+    assert sorted(map(str, by_rows)) == sorted(map(str, backoff.score(df, order, 0.4, leave_out).collect()))
+    assert backoff.score(df.limit(0), order).count() == 0 == backoff.score_rows(df.limit(0), order).count()
 
 
 def test_digest_helper():
