@@ -301,8 +301,20 @@ def convert(pages: DataFrame, path: str | None = None, least_bytes: int = 0) ->
 
 def op5_arc_to_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All pages through legacy archives into WARC files and back."""
-    return convert(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to", "record_id", "warc_date")
+    return convert(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+def pages_sql() -> str:
+    """The same rows in DuckDB SQL."""
+    letter = lambda k, j: f"substr('ABCDEFGHIJKLMNOPQRSTUVWXYZ234567', CAST(((CAST('0x' || substr(h, {5 * k + 1}, 5) AS BIGINT) >> {15 - 5 * j}) & 31) + 1 AS BIGINT), 1)"
+    digest = " || ".join(letter(k, j) for k in range(8) for j in range(4))
+    return (
+        "WITH p AS (SELECT page_id, strlen(coalesce(html, '')) AS payload_bytes, sha1(coalesce(html, '')) AS h FROM pages),\n"
+        "f AS (SELECT *, min(page_id) OVER (PARTITION BY h) AS first FROM p)\n"
+        f"SELECT page_id, payload_bytes, {digest} AS payload_digest, CASE WHEN first IS NOT NULL AND page_id IS DISTINCT FROM first THEN 'revisit' ELSE 'response' END AS record_type,"
+        " CASE WHEN page_id IS DISTINCT FROM first THEN first END AS refers_to FROM f"
+    )
 
 
 QUERIES = {"op5_arc_to_warc": op5_arc_to_warc}
-ORACLES: dict = {}
+ORACLES = {"op5_arc_to_warc": pages_sql()}

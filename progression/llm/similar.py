@@ -320,5 +320,20 @@ def op8_jaccard_components(spark: SparkSession, sf_dir: str) -> DataFrame:
     return similarity_components(table(spark, sf_dir, "documents")).select("doc_id", "n_shingles", "component_id")
 
 
+def components_sql(size: int = SHINGLE, percent: int = PERCENT) -> str:
+    """The same components in DuckDB SQL: all pairs that share a shingle, and everything that their links reach."""
+    return f"""
+WITH RECURSIVE d AS (SELECT row_number() OVER () AS rid, doc_id, [x FOR x IN string_split_regex(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\\x20\\x09-\\x0D]+') IF x <> ''] AS w FROM documents),
+s AS MATERIALIZED (SELECT DISTINCT rid, unnest(CASE WHEN len(w) = 0 THEN [] WHEN len(w) < {size} THEN [array_to_string(w, ' ')] ELSE [array_to_string(w[i:i + {size - 1}], ' ') FOR i IN range(1, len(w) - {size - 2})] END) AS shingle FROM d),
+n AS MATERIALIZED (SELECT rid, count(*) AS n FROM s GROUP BY rid),
+c AS (SELECT a.rid AS x, b.rid AS y, count(*) AS both_have FROM s a JOIN s b ON a.shingle = b.shingle AND a.rid < b.rid GROUP BY ALL),
+l AS MATERIALIZED (SELECT x, y FROM c JOIN n p ON p.rid = x JOIN n q ON q.rid = y WHERE 100 * both_have >= {percent} * (p.n + q.n - both_have)),
+e AS MATERIALIZED (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+r AS (SELECT rid AS a, rid AS b FROM n UNION SELECT r.a, e.y FROM r JOIN e ON e.x = r.b),
+m AS (SELECT r.a AS rid, min(d.doc_id) AS component_id FROM r JOIN d ON d.rid = r.b GROUP BY r.a)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, CASE WHEN n.n IS NULL THEN d.doc_id ELSE m.component_id END AS component_id FROM d LEFT JOIN n USING (rid) LEFT JOIN m USING (rid)
+"""
+
+
 QUERIES = {"op8_jaccard_components": op8_jaccard_components}
-ORACLES: dict = {}
+ORACLES = {"op8_jaccard_components": components_sql()}
