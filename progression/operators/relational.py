@@ -169,6 +169,16 @@ def agg_percentile(s, d):
     return t(s, d, "events").groupBy("event_type").agg(F.round(F.percentile("value", 0.5), 6).alias("median"), F.round(F.percentile("value", 0.9), 6).alias("p90"))
 
 
+@query("SELECT event_type, count(DISTINCT user_id) AS users, true AS users_close, true AS median_close FROM events GROUP BY event_type")
+def agg_approx(s, d):
+    """Approximate aggregates beside the exact ones: distinct counts within three times the stated error, medians within 2% in rank."""
+    out = t(s, d, "events").groupBy("event_type").agg(
+        F.count_distinct("user_id").alias("users"), F.approx_count_distinct("user_id", 0.03).alias("near_users"),
+        F.percentile_approx("value", 0.5, 1000).alias("near_median"), F.percentile("value", 0.48).alias("low"), F.percentile("value", 0.52).alias("high"),
+    )
+    return out.select("event_type", "users", (F.abs(F.col("near_users") - F.col("users")) <= F.greatest(F.lit(1), 0.09 * F.col("users"))).alias("users_close"), F.col("near_median").between(F.col("low"), F.col("high")).alias("median_close"))
+
+
 @query("SELECT user_id, arg_max(event_type, event_id) AS last_action, arg_min(event_type, event_id) AS first_action FROM events GROUP BY user_id")
 def agg_max_by(s, d):
     return t(s, d, "events").groupBy("user_id").agg(F.max_by("event_type", "event_id").alias("last_action"), F.min_by("event_type", "event_id").alias("first_action"))

@@ -65,3 +65,14 @@ def turns_log(spark: SparkSession, sf_dir: str) -> DataFrame:
     n = F.length("text")
     band = F.when(n <= 160, "s").when(n <= 300, "m").when(n <= 800, "l").otherwise("x")
     return read_table(spark, sf_dir, "conversations").select(F.col("conv_id").alias("user_id"), F.col("turn").alias("seq"), F.lit(None).cast("timestamp").alias("ts"), F.concat_ws("-", "role", band).alias("action"), F.lit(None).cast("double").alias("amount"))
+
+
+def write_days(log: DataFrame, path: str, files_a_day: int = 1) -> None:
+    """A log as Parquet by day (``dt``), users in order within a day's files."""
+    days = log.withColumn("dt", F.to_date("ts"))
+    days.repartition("dt", F.pmod(F.xxhash64("user_id"), F.lit(files_a_day))).sortWithinPartitions("dt", "user_id", "ts", "seq").write.mode("overwrite").partitionBy("dt").parquet(path)
+
+
+def read_days(spark: SparkSession, path: str, first: str, last: str) -> DataFrame:
+    """The records of some days, both ends included; folders of other days are not opened."""
+    return check_log(spark.read.parquet(path).where(F.col("dt").between(F.to_date(F.lit(first)), F.to_date(F.lit(last)))))

@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming import DataStreamWriter, StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from progression.functions.shipping import ship
@@ -26,13 +27,15 @@ def advance(scores: np.ndarray | None, act: int, gap: int, tables: dict[str, np.
     return out if gap < 0 else out + tables["wait"][:, gap]
 
 
-def score_stream(stream: DataFrame, model: StageModel, edges: tuple[int, ...] | None = DEFAULT_EDGES, delay: str = "10 minutes") -> DataFrame:
+def score_stream(stream: DataFrame, model: StageModel, edges: tuple[int, ...] | None = DEFAULT_EDGES, delay: str = "10 minutes", idle_ms: int | None = None) -> DataFrame:
     """A stream of ``user_id, seq, ts, action`` to one row per action: the current stage and the likeliest next action.
 
     State per user is K-1 scores and the actions that the watermark has not
     passed yet; those wait there, so that actions out of order within the delay
-    are taken in order. Older ones are dropped by the watermark. The current
-    stage equals that of the decoded prefix with its outcome unknown.
+    are taken in order. Older ones are dropped by the watermark (and counted,
+    see ``dropped_late``). The current stage equals that of the decoded prefix
+    with its outcome unknown. With ``idle_ms`` a user without an action for so
+    long, in event time, is forgotten; their next action starts anew.
     """
     tables = model.logs()
     code = {a: k for k, a in enumerate(model.spec.actions)}
@@ -40,6 +43,9 @@ def score_stream(stream: DataFrame, model: StageModel, edges: tuple[int, ...] |
     limits = np.array(edges or (), np.int64) * 1_000_000
 
     def step(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        if state.hasTimedOut and idle_ms is not None and not state.get[3] and state.getCurrentWatermarkMs() >= state.get[0] // 1000 + idle_ms:
+            state.remove()
+            return
         last, n, scores, ts, seq, act = state.get if state.exists else (-1, 0, [], [], [], [])
         rows = list(zip(ts, seq, act, strict=True))
         for pdf in batches:
@@ -60,6 +66,8 @@ def score_stream(stream: DataFrame, model: StageModel, edges: tuple[int, ...] |
         state.update((last, n, [] if now is None else [float(x) for x in now], [w[0] for w in wait], [w[1] for w in wait], [w[2] for w in wait]))
         if wait:
             state.setTimeoutTimestamp(max(wait[0][0] // 1000 + 1, mark // 1000 + 1))
+        elif idle_ms is not None:
+            state.setTimeoutTimestamp(max(last // 1000 + idle_ms, mark // 1000 + 1))
         if out:
             yield pd.DataFrame(out, columns=["user_id", "seq", "n", "stage", "score", "next_action"])
 
@@ -93,6 +101,27 @@ def with_people(stream: DataFrame, people: DataFrame, key: str) -> DataFrame:
     return stream.join(people, stream["user_id"] == people[key], "left")
 
 
+def dropped_late(query: StreamingQuery) -> int:
+    """Rows that a query's stateful operators have dropped as later than the watermark, over the progress it still holds."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
+def write_batches(stream: DataFrame, path: str, checkpoint: str) -> DataStreamWriter:
+    """A sink that writes every micro-batch to a folder of its own, so that one that is run again replaces itself; start it with a trigger."""
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/batch={number}")
+
+    return stream.writeStream.foreachBatch(write).option("checkpointLocation", checkpoint)
+
+
+def rate_stream(spark, actions: tuple[str, ...], users: int, per_second: int = 100) -> DataFrame:
+    """A made-up stream of log records for load tests: the clock as time, users and actions by turns."""
+    names = F.array(*map(F.lit, actions))
+    raw = spark.readStream.format("rate").option("rowsPerSecond", per_second).load()
+    return raw.select((F.col("value") % users).alias("user_id"), F.col("value").alias("seq"), F.col("timestamp").alias("ts"), F.get(names, (F.col("value") % len(actions)).cast("int")).alias("action"), F.lit(None).cast("double").alias("amount"))
+
+
 def event_stream(spark, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
     """The events table as a file stream of log records."""
     schema = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"

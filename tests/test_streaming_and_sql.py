@@ -12,7 +12,8 @@ from progression.operators.logs import HOUR_EDGES, Milestone, cut_log
 from progression.operators.pack import pack
 from progression.operators.simulate import simulate
 from progression.sources import simulated
-from progression.sources.adapters import LogSchemaError, check_log, events_log, read_table
+from progression.plans.planner import plan_text
+from progression.sources.adapters import LogSchemaError, check_log, events_log, read_days, read_table, write_days
 from progression.streaming import online
 
 
@@ -58,6 +59,40 @@ def test_windows_over_a_stream(spark, small):
     assert drain(online.with_people(stream, people, "c_custkey"), "people").count() == events_log(spark, small).count()
 
 
+def test_late_rows_are_counted_and_idle_users_forgotten(spark, tmp_path):
+    at = lambda day, hour=0: dt.datetime(2024, 1, day, hour, tzinfo=dt.timezone.utc)
+    schema = "user_id long, seq long, ts timestamp, action string"
+    files = [[(1, 1, at(1), "click"), (1, 2, at(1, 1), "view")], [(2, 3, at(10), "click")], [(2, 9, at(10, 1), "click")], [(1, 4, at(2), "click"), (2, 5, at(11), "view")], [(1, 6, at(12), "view")], [(3, 7, at(20), "click")], [(3, 8, at(25), "click")]]
+    for k, rows in enumerate(files):
+        spark.createDataFrame(rows, schema).coalesce(1).write.parquet(f"{tmp_path}/in/{k}.parquet")
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+    scored = online.score_stream(stream, registry.MODEL, HOUR_EDGES, "1 hour", idle_ms=3 * 86_400_000)
+    query = scored.writeStream.outputMode("append").format("memory").queryName("forgetful").trigger(availableNow=True).start()
+    query.awaitTermination()
+    rows = {r.seq: r.n for r in spark.table("forgetful").collect()}
+    # The record of 2 January came after 10 January was seen; user 1 was idle for more than three days before 12 January.
+    assert 4 not in rows and online.dropped_late(query) == 1 and rows[2] == 2 and rows[6] == 1
+
+
+def test_batch_sink_and_rate_source(spark, small, tmp_path):
+    stream = online.event_stream(spark, small)
+    online.write_batches(stream, f"{tmp_path}/out", f"{tmp_path}/check").trigger(availableNow=True).start().awaitTermination()
+    assert spark.read.parquet(f"{tmp_path}/out").count() == events_log(spark, small).count()
+    query = online.write_batches(online.rate_stream(spark, registry.EVENTS, 7, 500), f"{tmp_path}/rate", f"{tmp_path}/rate-check").trigger(processingTime="1 second").start()
+    query.awaitTermination(6)
+    query.stop()
+    got = spark.read.parquet(f"{tmp_path}/rate")
+    assert got.count() > 0 and {r.action for r in got.select("action").distinct().collect()} <= set(registry.EVENTS)
+
+
+def test_days_are_pruned(spark, small, tmp_path):
+    log = events_log(spark, small)
+    write_days(log, f"{tmp_path}/days")
+    some = read_days(spark, f"{tmp_path}/days", "2024-01-05", "2024-01-07")
+    assert some.count() == log.where("to_date(ts) BETWEEN '2024-01-05' AND '2024-01-07'").count() > 0
+    assert "PartitionFilters: [isnotnull(dt" in plan_text(some)
+
+
 def test_sql_surface(spark, small):
     seqs = registry.seqs_of(spark, small)
     register_all(spark, seqs, registry.MODEL)
