@@ -16,7 +16,7 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
@@ -25,9 +25,13 @@ from progression.llm.kernel import U, gaps, mix, pack, trim, ungaps, unpack
 from progression.llm.shared import keep, materialise, parts_for, scratch
 
 #: Signatures that a task gathers before it sends them on.
-FLUSH = 1 << 19
+FLUSH = 1 << 18
 #: Rounds of stars before nodes are signed anew; more or fewer change the work, not the links.
 STAR_ROUNDS = 2
+#: Groups of up to this many nodes are compared pair by pair in the last round, as that is cheaper than to sign their nodes anew; any number gives the same links.
+PAIRWISE = 8
+#: Live nodes (8 bytes each) up to which their list is broadcast; beyond, it is joined by shuffle.
+BROADCAST_ROWS = 500_000
 #: Bits of a signature that are sent; the role is the lowest. Chance agreements of the rest are verified away.
 _SENT = U(0xFFFFFFFFFFFF0001)
 #: Input bytes for each hash range of signatures, at least.
@@ -168,6 +172,12 @@ def apart(one: str, two: str) -> str:
     return f"aggregate(zip_with({fold(one)}, {fold(two)}, (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
 
 
+def folded(sketch: Column) -> Column:
+    """A sketch of half as many words, which still never differs in more bits than the sets in tokens."""
+    half = F.floor(F.size(sketch) / 2).cast("int")
+    return F.when(half > 0, F.zip_with(F.slice(sketch, F.lit(1), half), F.slice(sketch, half + 1, half), lambda x, y: x.bitwiseXOR(y))).otherwise(sketch)
+
+
 def rarest(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) -> DataFrame:
     """``node, sigs, places``: the rarest tokens of nodes (``node, blob``) that other nodes have too, and their places in the common order.
 
@@ -180,7 +190,7 @@ def rarest(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) ->
     spark = blobs.sparkSession
     ranges, blocks = parts_for(spark, 2, blobs, RANGE_BYTES), parts_for(spark, 1, blobs, BLOCK_BYTES)
     names = ["node", "blob"]
-    held = materialise(blobs.toDF(*names).withColumn("block", F.pmod(F.xxhash64("node"), F.lit(blocks))).repartition(blocks, "block"), "live-blobs")
+    held = blobs.toDF(*names).withColumn("block", F.pmod(F.xxhash64("node"), F.lit(blocks)))
 
     def distinct(pdf: pd.DataFrame) -> tuple[list[tuple[np.ndarray, int]], np.ndarray, np.ndarray]:
         sets = [read(x) for x in pdf.blob]
@@ -204,13 +214,13 @@ def rarest(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) ->
             front = np.lexsort((own, seen))[:most]
             shared = seen[front] > 1
             sigs.append(((mix(own.view(U)[front[shared]]) & _SENT) >> _ROLE).astype(np.int64))
-            places.append(np.flatnonzero(shared).astype(np.int64) + 1)
+            places.append(np.flatnonzero(shared).astype(np.int32) + 1)
         trim()
         return pd.DataFrame({"node": pdf.node, "sigs": sigs, "places": places})
 
     ship(spark)
     replies = answer(held.groupBy("block").applyInPandas(ask, "part long, block long, n long, keys binary, counts binary"))
-    return held.groupBy("block").cogroup(replies.groupBy("block")).applyInPandas(choose, "node long, sigs array<long>, places array<long>")
+    return held.groupBy("block").cogroup(replies.groupBy("block")).applyInPandas(choose, "node long, sigs array<long>, places array<int>")
 
 
 def answer(asked: DataFrame) -> DataFrame:
@@ -248,7 +258,8 @@ def rare_pairs(placed: DataFrame, blobs: DataFrame, read: Callable[[bytes], tupl
             yield np.asarray(sigs.flatten()).view(U) << _ROLE, np.repeat(np.asarray(batch.column(0)), size)
 
     groups = meet(signed.select("node", "sigs"), signatures)
-    known = placed.join(signed, "node").join(sketches.select("node", "size", "sketch"), "node")
+    # About a bit for each token is enough here, as plausible pairs are looked at again with whole sketches.
+    known = placed.join(signed, "node").join(sketches.select("node", "size", folded(folded(F.col("sketch"))).alias("sketch")), "node")
     one = groups.join(known, "node").select("sig", "node", "root", "size", "sketch", F.element_at("places", F.array_position("sigs", F.col("sig")).cast("int")).alias("at"))
     one = materialise(one, "rare")
     two = one.select("sig", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "at", "sketch")])
@@ -279,8 +290,9 @@ def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[
     keeps the linked ones of pairs (``a, b``); ``blobs`` (``node, blob``) holds
     the nodes' tokens, see ``rarest``. Star rounds compare, in each group
     that still spans several components, all nodes of other components with one
-    hub, another one each time. All nodes of groups that span components after
-    that, whatever their number, go through the last round by rarest tokens.
+    hub, another one each time. In groups that span components after that, all
+    nodes of different components are compared that share a rarest token; where
+    a group is so small that all its pairs are fewer rows, all of them.
     """
     spark = groups.sparkSession
     label = groups.select("node", F.col("node").alias("root")).limit(0)
@@ -293,9 +305,15 @@ def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[
             pairs = placed.join(spread, "sig").where("root <> hub.root")
             pairs = pairs.select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b"))
         else:
-            spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1")).where("r0 <> r1")
-            live = materialise(placed.join(spread.select("sig"), "sig", "left_semi").select("node", "root").distinct(), "live")
-            pairs = rare_pairs(live, blobs.join(live.select("node"), "node", "left_semi"), read, sketches, overlap)
+            spread = placed.groupBy("sig").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.count("*").alias("members")).where("r0 <> r1")
+            spanning = materialise(placed.join(spread.select("sig", "members"), "sig"), "spanning")
+            one = spanning.where(F.col("members") <= PAIRWISE)
+            two = one.select("sig", F.col("node").alias("b"), F.col("root").alias("other_root"))
+            pairs = one.join(two, "sig").where("root <> other_root AND node < b").select(F.col("node").alias("a"), "b")
+            live = materialise(spanning.where(F.col("members") > PAIRWISE).select("node", "root").distinct(), "live")
+            few = live.select("node")
+            held = blobs.join(F.broadcast(few) if few.count() <= BROADCAST_ROWS else few, "node", "left_semi")
+            pairs = pairs.unionByName(rare_pairs(live, held, read, sketches, overlap))
         pairs = pairs.distinct()
         if tried is not None:
             pairs = pairs.join(tried, ["a", "b"], "left_anti")

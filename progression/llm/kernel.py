@@ -23,6 +23,8 @@ _BASE_INV = pow(_BASE, -1, 2**64)
 _STEP = [U(x) for x in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3, 0x589965CC75374CC3)]
 #: Text bytes handled at a time; a longer document makes a longer chunk.
 CHUNK_BYTES = 1 << 20
+#: Powers that a worker keeps (16 bytes each).
+KEPT_POWERS = 1 << 20
 
 SPACE_WORDS = np.ones(256, bool)
 SPACE_WORDS[[0x20, *range(0x09, 0x0E)]] = False
@@ -36,14 +38,17 @@ _powers: list[np.ndarray] = [np.ones(1, U), np.ones(1, U)]
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of the base and of its inverse modulo 2**64, at least ``n`` of each."""
-    if len(_powers[0]) < n:
-        size = 1 << (n - 1).bit_length()
-        for k, base in enumerate((_BASE, _BASE_INV)):
-            out = np.full(size, U(base))
-            out[0] = 1
-            _powers[k] = np.multiply.accumulate(out)
-    return _powers[0], _powers[1]
+    """Powers of the base and of its inverse modulo 2**64, at least ``n`` of each; tables for very long texts are not kept."""
+    if len(_powers[0]) >= n:
+        return _powers[0], _powers[1]
+    made = []
+    for base in (_BASE, _BASE_INV):
+        out = np.full(1 << (n - 1).bit_length() if n <= KEPT_POWERS else n, U(base))
+        out[0] = 1
+        made.append(np.multiply.accumulate(out))
+    if n <= KEPT_POWERS:
+        _powers[:] = made
+    return made[0], made[1]
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -78,6 +83,12 @@ def text_buffer(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(data, np.uint8)[offsets[0] : offsets[-1]], offsets - offsets[0]
 
 
+def views(column: pa.Array, kind) -> list[np.ndarray]:
+    """The rows of a binary column as arrays over its own buffer; null counts as empty."""
+    data, offsets = text_buffer(column)
+    return [data[a:b].view(kind) for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist(), strict=True)]
+
+
 _libc = ctypes.CDLL(None)
 
 

@@ -35,15 +35,15 @@ from pyspark import Broadcast
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.kernel import ALNUM_WORDS, U, chunks, words
+from progression.llm.kernel import ALNUM_WORDS, U, chunks, trim, words
 from progression.llm.shared import fresh_path, keep, map_arrow, materialise, scratch, table
 
 WINDOW = 10
 #: Test text per block (a broadcast of about 15 times that); one at a time, so this bounds what is broadcast.
 BLOCK_BYTES = 2 << 20
 #: Text bytes in an index segment.
-SEGMENT_BYTES = 4 << 20
-_SEGMENT = "segment long, doc_ids array<long>, lengths array<long>, n_words long, n_terms long, terms binary, counts binary, positions binary"
+SEGMENT_BYTES = 2 << 20
+_SEGMENT = "segment long, doc_ids array<long>, prints array<long>, lengths array<long>, n_words long, n_terms long, terms binary, counts binary, positions binary"
 _FOUND = "segment long, row long, spans array<struct<start:long,end:long>>, items array<string>, near array<string>"
 
 
@@ -81,9 +81,9 @@ class Segment:
         keyed = np.sort((group << U(32)) | order.astype(U))
         return cls(doc_ids, first, ranked[at], np.diff(np.append(at, len(ranked))).astype(np.uint32), (keyed & U(0xFFFFFFFF)).astype(np.uint32))
 
-    def row(self, segment: int) -> dict:
+    def row(self, segment: int, prints: list) -> dict:
         gaps = np.diff(self.positions.astype(np.int64), prepend=0).astype(np.int32)
-        return {"segment": segment, "doc_ids": self.doc_ids, "lengths": np.diff(self.first).tolist(), "n_words": int(self.first[-1]), "n_terms": len(self.terms), "terms": _pack(self.terms), "counts": _pack(self.counts), "positions": _pack(gaps)}
+        return {"segment": segment, "doc_ids": self.doc_ids, "prints": prints, "lengths": np.diff(self.first).tolist(), "n_words": int(self.first[-1]), "n_terms": len(self.terms), "terms": _pack(self.terms), "counts": _pack(self.counts), "positions": _pack(gaps)}
 
     @classmethod
     def of_row(cls, r: dict) -> Segment:
@@ -225,19 +225,20 @@ def build_index(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
 
         serial = TaskContext.get().partitionId() << 32
         for batch in batches:
-            ids = batch.column(0).to_pylist()
+            ids, prints = batch.column(0).to_pylist(), batch.column(1).to_pylist()
             rows = []
-            for at, to, data, offsets in chunks(batch.column(1), SEGMENT_BYTES):
+            for at, to, data, offsets in chunks(batch.column(2), SEGMENT_BYTES):
                 hashes, _, _, first = words(data, offsets, ALNUM_WORDS)
-                rows.append(Segment.of_words(ids[at:to], hashes, first).row(serial))
+                rows.append(Segment.of_words(ids[at:to], hashes, first).row(serial, prints[at:to]))
                 serial += 1
             if rows:
                 yield pa.RecordBatch.from_pylist(rows, schema)
 
     binary = [(c, pa.binary()) for c in ("terms", "counts", "positions")]
-    schema = pa.schema([("segment", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("lengths", pa.list_(pa.int64())), ("n_words", pa.int64()), ("n_terms", pa.int64()), *binary])
-    body = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
-    return materialise(map_arrow(body, segments, _SEGMENT), "phrase-index")
+    schema = pa.schema([("segment", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("prints", pa.list_(pa.int64())), ("lengths", pa.list_(pa.int64())), ("n_words", pa.int64()), ("n_terms", pa.int64()), *binary])
+    body = F.col(text).cast("string")
+    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.xxhash64(body).alias("print"), body.alias("text"))
+    return materialise(map_arrow(rows, segments, _SEGMENT), "phrase-index")
 
 
 def search(index: DataFrame, phrases: Broadcast) -> DataFrame:
@@ -246,7 +247,8 @@ def search(index: DataFrame, phrases: Broadcast) -> DataFrame:
     def find(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         asked = phrases.value
         for batch in batches:
-            for row in batch.to_pylist():
+            for number in range(batch.num_rows):
+                row = batch.slice(number, 1).to_pylist()[0]
                 segment = Segment.of_row(row)
                 n = int(segment.first[-1])
                 keyed = segment.keyed()
@@ -264,6 +266,8 @@ def search(index: DataFrame, phrases: Broadcast) -> DataFrame:
                 for k, pairs in enumerate((exact, close)):
                     for d, i in np.unique(np.concatenate(pairs), axis=0).tolist():
                         items[k].setdefault(d, []).append(asked.items[i])
+                del keyed, edge
+                trim()
                 rows = sorted(items[0].keys() | items[1].keys())
                 spans: list[list] = []
                 for d in rows:
@@ -299,8 +303,8 @@ def item_blocks(benchmark: DataFrame, item_id: str = "item_id", text: str = "tex
 def find_contamination(docs: DataFrame, benchmark: DataFrame, window: int = WINDOW, block_bytes: int = BLOCK_BYTES) -> DataFrame:
     """Exact ``window``-word matches, and near ones, of every test item in every document.
 
-    One row for each document: ``doc_id, n_words, n_hit, spans, items, near``.
-    Spans are word ranges, end exclusive, maximal; ``near`` has the items one of
+    One row for each document: ``doc_id, print`` (a hash of its text)``, n_words,
+    n_hit, spans, items, near``. Spans are word ranges, end exclusive, maximal; ``near`` has the items one of
     whose phrases is found by proximity, exact ones included.
     """
     spark = docs.sparkSession
@@ -322,12 +326,12 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, window: int = WIND
     ).otherwise(F.concat(acc, F.array(s)))
     nothing = F.array().cast("array<struct<start:bigint,end:bigint>>")
     hits = hits.withColumn("spans", F.aggregate("raw", nothing, grow))
-    rows = index.select("segment", F.posexplode(F.arrays_zip("doc_ids", "lengths")).alias("row", "d"))
-    rows = rows.select("segment", F.col("row").cast("long").alias("row"), F.col("d.doc_ids").alias("doc_id"), F.col("d.lengths").alias("n_words"))
+    rows = index.select("segment", F.posexplode(F.arrays_zip("doc_ids", "prints", "lengths")).alias("row", "d"))
+    rows = rows.select("segment", F.col("row").cast("long").alias("row"), F.col("d.doc_ids").alias("doc_id"), F.col("d.prints").alias("print"), F.col("d.lengths").alias("n_words"))
     spans = F.coalesce("spans", nothing)
     n_hit = F.aggregate(spans, F.lit(0).cast("long"), lambda acc, s: acc + s["end"] - s["start"])
     few = lambda c: F.coalesce(c, F.array().cast("array<string>")).alias(c)
-    return rows.join(hits, ["segment", "row"], "left").select("doc_id", "n_words", n_hit.alias("n_hit"), spans.alias("spans"), few("items"), few("near"))
+    return rows.join(hits, ["segment", "row"], "left").select("doc_id", "print", "n_words", n_hit.alias("n_hit"), spans.alias("spans"), few("items"), few("near"))
 
 
 def proximity(index: DataFrame, terms: list[str], within: int) -> DataFrame:
@@ -363,10 +367,11 @@ def proximity(index: DataFrame, terms: list[str], within: int) -> DataFrame:
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
-    """``docs`` without those that hold a test phrase; rows that share a document id go together."""
+    """``docs`` without those that hold a test phrase; a row is known by its id and a hash of its text."""
     with scratch(docs.sparkSession):
-        bad = keep(find_contamination(docs, benchmark).where("n_hit > 0").select(F.col("doc_id").alias("_bad")).distinct(), "contaminated")
-    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["_bad"]), "left_anti")
+        bad = keep(find_contamination(docs, benchmark).where("n_hit > 0").select(F.col("doc_id").alias("_bad"), F.col("print").alias("_print")).distinct(), "contaminated")
+    same = docs["doc_id"].cast("long").eqNullSafe(bad["_bad"]) & (F.xxhash64(docs["text"].cast("string")) == bad["_print"])
+    return docs.join(bad, same, "left_anti")
 
 
 def op10_benchmark_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:

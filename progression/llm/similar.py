@@ -37,7 +37,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progression.llm.joining import linked_components, meet, one_each, parity_sketch
-from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, trim, words
+from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, trim, views, words
 from progression.llm.shared import keep, map_arrow, materialise, scratch, table
 
 SHINGLE = 3
@@ -251,10 +251,8 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            sets_of = [[np.frombuffer(x.as_py(), U) for x in batch.column(c)] for c in (2, 3)]
-            ok = pa.array([similar(a, b, percent) for a, b in zip(*sets_of, strict=True)], pa.bool_())
-            kept = batch.filter(ok)
-            del sets_of
+            ok = pa.array([similar(a, b, percent) for a, b in zip(views(batch.column(2), U), views(batch.column(3), U), strict=True)], pa.bool_())
+            kept = batch.select(["a", "b"]).filter(ok)
             trim()
             yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["a", "b"])
 

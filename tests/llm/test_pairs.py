@@ -10,7 +10,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from progression.llm import components, lines, phrases, similar
+from progression.llm import components, joining, lines, phrases, similar
 
 LOWER = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
 
@@ -85,8 +85,10 @@ def test_repeated_and_missing_ids_are_told_apart(spark, make):
         assert len(found) == len(texts) and sum(r.n_lines - r.n_dropped for r in found) >= 1
 
 
-def test_families_just_below_the_threshold(spark, make):
-    """Large groups share a common passage, or most of it, without being similar: no link, and no pair is lost within them."""
+@pytest.mark.parametrize("pairwise", [0, 8, 1000])
+def test_families_just_below_the_threshold(spark, make, monkeypatch, pairwise):
+    """Large groups share a common passage, or most of it, without being similar: no link, and no pair is lost within them, however groups are compared."""
+    monkeypatch.setattr(joining, "PAIRWISE", pairwise)
     rng = random.Random(8)
     common = [f"c{k}" for k in range(40)]
     rows = [(k, " ".join(common + [f"u{rng.randrange(10**6)}" for _ in range(14)])) for k in range(60)]
@@ -230,8 +232,8 @@ def test_phrases_equal_brute_force(spark, make):
     moved = [(1, "one two three four five extra six seven eight nine ten"), (2, "ten nine eight seven six five four three two one"), (3, "one two three four five " + "gap " * 9 + "six seven eight nine ten")]
     item = spark.createDataFrame([(1, "one two three four five six seven eight nine ten")], "item_id long, text string")
     assert {r.doc_id: (r.n_hit, len(r.near)) for r in phrases.find_contamination(make(moved), item).collect()} == {1: (0, 1), 2: (0, 1), 3: (0, 0)}
-    clean = {r.doc_id for r in phrases.drop_contaminated(make(docs), bench).collect()}
-    assert clean == {w[0] for w in want if not w[5]} - {w[0] for w in want if w[5]}
+    clean = sorted((r.doc_id for r in phrases.drop_contaminated(make(docs), bench).collect()), key=str)
+    assert clean == sorted((w[0] for w in want if not w[5]), key=str)
     assert phrases.find_contamination(make(docs), bench.limit(0)).where("n_hit > 0").count() == 0
     assert phrases.find_contamination(make(docs).limit(0), bench).count() == 0
 

@@ -92,8 +92,8 @@ def test_pipeline_equals_plain_python(spark, make, tmp_path):
     assert sorted(seen["quality_rules"], key=str) == sorted(left, key=str)
     after = seen["ngram_jaccard_join"]
     assert len(after) == len(groups) and Counter((i is None, i or 0) for i, *_ in after) == ids
-    bad = {i for i, t, _ in after if t in hit}
-    assert sorted(seen["benchmark_decontamination"], key=str) == sorted((r for r in after if r[0] not in bad), key=str) and bad
+    bad = [r for r in after if r[1] in hit]
+    assert sorted(seen["benchmark_decontamination"], key=str) == sorted((r for r in after if r[1] not in hit), key=str) and bad
     kept = seen["benchmark_decontamination"]
     made = Counter(seen["budget_mix"])
     assert set(made) <= set(kept) and max(made.values()) <= 3
