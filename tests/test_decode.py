@@ -89,3 +89,23 @@ def test_strategies_agree(spark):
     by_stage = {r.user_id: r.score for r in scores_by_stage(steps, model).collect()}
     assert set(by_stage) == {u for u, (_, p) in base.items() if p}
     assert all(s == pytest.approx(base[u][0], abs=1e-6) for u, s in by_stage.items())
+
+
+def test_memory_grows_with_steps_and_stages_only():
+    """Decoding one long user takes bytes in proportion to its steps times the open stages."""
+    import tracemalloc
+
+    from progression.operators.decode import decode_flat
+
+    def peak(steps, stages):
+        model = random_model(StageSpec(stages, ACTIONS, 4), 1)
+        acts, gaps = np.zeros(steps, np.int64), np.zeros(steps, np.int64)
+        tracemalloc.start()
+        decode_flat(acts, gaps, np.array([0, steps]), np.array([1]), model)
+        top = tracemalloc.get_traced_memory()[1]
+        tracemalloc.stop()
+        return top
+
+    base = peak(50_000, 5)
+    assert peak(100_000, 5) < 2.2 * base and peak(50_000, 9) < 2.2 * base
+    assert base < 50_000 * (4 + 60)
