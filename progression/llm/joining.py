@@ -16,13 +16,13 @@ from collections.abc import Callable, Iterator
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
 from progression.llm.components import components
 from progression.llm.kernel import U, gaps, mix, pack, trim, ungaps, unpack
-from progression.llm.shared import keep, materialise, parts_for, scratch
+from progression.llm.shared import keep, light, materialise, parts_for, scratch
 
 #: Signatures that a task gathers before it sends them on.
 FLUSH = 1 << 18
@@ -30,8 +30,6 @@ FLUSH = 1 << 18
 STAR_ROUNDS = 2
 #: Groups of up to this many nodes are compared pair by pair in the last round, as that is cheaper than to sign their nodes anew; any number gives the same links.
 PAIRWISE = 8
-#: Live nodes (8 bytes each) up to which their list is broadcast; beyond, it is joined by shuffle.
-BROADCAST_ROWS = 500_000
 #: Bits of a signature that are sent; the role is the lowest. Chance agreements of the rest are verified away.
 _SENT = U(0xFFFFFFFFFFFF0001)
 #: Input bytes for each hash range of signatures, at least.
@@ -172,12 +170,6 @@ def apart(one: str, two: str) -> str:
     return f"aggregate(zip_with({fold(one)}, {fold(two)}, (x, y) -> bit_count(x ^ y)), 0, (n, x) -> n + x)"
 
 
-def folded(sketch: Column) -> Column:
-    """A sketch of half as many words, which still never differs in more bits than the sets in tokens."""
-    half = F.floor(F.size(sketch) / 2).cast("int")
-    return F.when(half > 0, F.zip_with(F.slice(sketch, F.lit(1), half), F.slice(sketch, half + 1, half), lambda x, y: x.bitwiseXOR(y))).otherwise(sketch)
-
-
 def rarest(blobs: DataFrame, read: Callable[[bytes], tuple[np.ndarray, int]]) -> DataFrame:
     """``node, sigs, places``: the rarest tokens of nodes (``node, blob``) that other nodes have too, and their places in the common order.
 
@@ -258,8 +250,7 @@ def rare_pairs(placed: DataFrame, blobs: DataFrame, read: Callable[[bytes], tupl
             yield np.asarray(sigs.flatten()).view(U) << _ROLE, np.repeat(np.asarray(batch.column(0)), size)
 
     groups = meet(signed.select("node", "sigs"), signatures)
-    # About a bit for each token is enough here, as plausible pairs are looked at again with whole sketches.
-    known = placed.join(signed, "node").join(sketches.select("node", "size", folded(folded(F.col("sketch"))).alias("sketch")), "node")
+    known = placed.join(signed, "node").join(sketches.select("node", "size", "sketch"), "node")
     one = groups.join(known, "node").select("sig", "node", "root", "size", "sketch", F.element_at("places", F.array_position("sigs", F.col("sig")).cast("int")).alias("at"))
     one = materialise(one, "rare")
     two = one.select("sig", *[F.col(c).alias(f"{c}_2") for c in ("node", "root", "size", "at", "sketch")])
@@ -311,8 +302,7 @@ def linked_components(groups: DataFrame, sketches: DataFrame, verify: Callable[[
             two = one.select("sig", F.col("node").alias("b"), F.col("root").alias("other_root"))
             pairs = one.join(two, "sig").where("root <> other_root AND node < b").select(F.col("node").alias("a"), "b")
             live = materialise(spanning.where(F.col("members") > PAIRWISE).select("node", "root").distinct(), "live")
-            few = live.select("node")
-            held = blobs.join(F.broadcast(few) if few.count() <= BROADCAST_ROWS else few, "node", "left_semi")
+            held = blobs.join(light(live.select("node")), "node", "left_semi")
             pairs = pairs.unionByName(rare_pairs(live, held, read, sketches, overlap))
         pairs = pairs.distinct()
         if tried is not None:

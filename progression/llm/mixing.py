@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
-from progression.llm.shared import WORD_CLASS, materialise, table
+from progression.llm.shared import WORD_CLASS, light, materialise, table
 
 WEIGHTS = (1.0, 2.0, 3.0)
 MOST_REPEATS = 3
@@ -141,17 +141,18 @@ def apply_mix(docs: DataFrame, **options) -> DataFrame:
     Rows that agree in id, source and text are one here, repeated as often as
     the mix takes them together.
     """
-    plan = mix(docs, **options).groupBy(F.col("doc_id").alias("_id"), F.col("source").alias("_source"), F.col("print").alias("_print")).agg(F.sum("copies").alias("_copies"), F.count("*").alias("_rows"))
+    marks = lambda source, text: F.xxhash64(source, F.lit("|"), text)
+    plan = mix(docs, **options).groupBy(F.col("doc_id").cast("long").alias("_id"), marks(F.col("source"), F.col("print")).alias("_print")).agg(F.sum("copies").alias("_copies"), F.count("*").alias("_rows"))
     plan = materialise(plan.where("_copies > 0"), "mixed")
-    mark = F.xxhash64(docs["text"].cast("string"))
-    known = lambda side: (mark == side["_print"]) & docs["doc_id"].eqNullSafe(side["_id"]) & docs["source"].eqNullSafe(side["_source"])
+    mark = marks(docs["source"], F.xxhash64(docs["text"].cast("string")))
+    known = lambda side: (mark == side["_print"]) & docs["doc_id"].cast("long").eqNullSafe(side["_id"])
     single, several = plan.where("_rows = 1"), plan.where("_rows > 1")
     names = [f"c{k}" for k in range(len(docs.columns))]
     wide = lambda side: docs.join(side, known(side)).select(*[docs[c].alias(n) for c, n in zip(docs.columns, names, strict=True)], side["_print"], side["_copies"])
-    rows = wide(single)
+    rows = wide(light(single))
     if not several.isEmpty():
         of = {c: n for c, n in zip(docs.columns, names, strict=True)}
-        rows = rows.unionByName(wide(several).dropDuplicates([of["doc_id"], of["source"], "_print"]))
+        rows = rows.unionByName(wide(several).dropDuplicates([of["doc_id"], "_print"]))
     runs = rows.withColumn("_run", F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("_copies") - 1) / COPY_RUN))))
     made = runs.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.least(F.lit(COPY_RUN).cast("long"), F.col("_copies") - F.col("_run") * COPY_RUN))))
     return made.select(*[F.col(n).alias(c) for n, c in zip(names, docs.columns, strict=True)])

@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progression.llm.kernel import ALNUM_WORDS, U, chunks, trim, words
-from progression.llm.shared import fresh_path, keep, map_arrow, materialise, scratch, table
+from progression.llm.shared import fresh_path, keep, light, map_arrow, materialise, scratch, table
 
 WINDOW = 10
 #: Test text per block (a broadcast of about 15 times that); one at a time, so this bounds what is broadcast.
@@ -370,6 +370,7 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """``docs`` without those that hold a test phrase; a row is known by its id and a hash of its text."""
     with scratch(docs.sparkSession):
         bad = keep(find_contamination(docs, benchmark).where("n_hit > 0").select(F.col("doc_id").alias("_bad"), F.col("print").alias("_print")).distinct(), "contaminated")
+    bad = light(bad)
     same = docs["doc_id"].cast("long").eqNullSafe(bad["_bad"]) & (F.xxhash64(docs["text"].cast("string")) == bad["_print"])
     return docs.join(bad, same, "left_anti")
 

@@ -15,6 +15,8 @@ from progression.sources.shared import delete, shared_dir
 #: Words are runs of anything but these ASCII blanks (fixed value).
 BLANK_CLASS = "[ \\x09-\\x0D]+"
 WORD_CLASS = "[^ \\x09-\\x0D]+"
+#: Rows of a few numbers each (at most 40 bytes, so 20 MB) up to which a table is broadcast; beyond, it is joined by shuffle.
+BROADCAST_ROWS = 500_000
 #: Sizes beyond this are the optimizer's way to say that it knows none.
 NO_SIZE = 1 << 60
 
@@ -76,6 +78,13 @@ def unused(name: str, df: DataFrame) -> str:
     return name
 
 
+def light(table: DataFrame) -> DataFrame:
+    """A written table of a few numbers a row, to be broadcast if it is counted to be small: the other side's rows then stay where they are."""
+    if any(not t.startswith(("bigint", "int", "boolean")) for _, t in table.dtypes) or len(table.columns) > 5:
+        raise ValueError("only a few numbers a row have a known size")
+    return F.broadcast(table) if table.count() <= BROADCAST_ROWS else table
+
+
 def let(value: Column, body) -> Column:
     """Bind ``value`` once and use it in ``body``: keeps an expression from being inlined into a lambda."""
     return F.element_at(F.transform(F.array(value), body), 1)

@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 
 from progression.llm.joining import linked_components, meet, one_each, parity_sketch
 from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, trim, views, words
-from progression.llm.shared import keep, map_arrow, materialise, scratch, table
+from progression.llm.shared import keep, light, map_arrow, materialise, scratch, table
 
 SHINGLE = 3
 #: Similarity 100 * common >= PERCENT * union.
@@ -47,8 +47,6 @@ PERCENT = 90
 PAIR_COST = 2.0
 #: Share of its shingles that a set is taken to have in common with an unrelated one of its band.
 COMMON = 0.05
-#: Up to this many candidate nodes (three longs each, so 12 MB) their list is broadcast; beyond, it is joined by shuffle.
-BROADCAST_ROWS = 500_000
 _LOW = U(0xFFFFFFFF)
 
 
@@ -212,10 +210,9 @@ def shared_signatures(docs: DataFrame, bands: Bands, size: int = SHINGLE, text:
 
 def set_table(docs: DataFrame, wanted: DataFrame, size: int = SHINGLE, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """``node, size, sketch, members``: the packed sets of the nodes in ``wanted`` (``doc_id, print, node``: a row that has each)."""
-    few = wanted.count() <= BROADCAST_ROWS
-    pick = wanted.select(F.col("doc_id").alias("_doc"), F.col("print").alias("_print"), F.col("node").alias("_node"))
+    pick = light(materialise(wanted.select(F.col("doc_id").alias("_doc"), F.col("print").alias("_print"), F.col("node").alias("_node")), "wanted"))
     texts = keyed(docs, doc_id, text)
-    texts = texts.join(F.broadcast(pick) if few else pick, (texts["print"] == F.col("_print")) & texts["doc_id"].eqNullSafe(F.col("_doc"))).select("_node", "text")
+    texts = texts.join(pick, (texts["print"] == F.col("_print")) & texts["doc_id"].eqNullSafe(F.col("_doc"))).select("_node", "text")
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -302,8 +299,8 @@ def drop_similar(docs: DataFrame, size: int = SHINGLE, percent: int = PERCENT, d
     place = F.struct(F.col("doc_id").isNull().alias("lost"), "doc_id", "print")
     first = rows.groupBy("root").agg(F.min(place).alias("first"))
     placed = rows.groupBy("root", "doc_id", "print").agg(F.count("*").alias("n")).join(first, "root").withColumn("stays", place == F.col("first"))
-    pick = placed.select(F.col("doc_id").alias("_id"), F.col("print").alias("_print"), "stays", "n")
-    gone, repeats = pick.where("NOT stays"), materialise(pick.where("stays AND n > 1"), "repeats")
+    pick = materialise(placed.select(F.col("doc_id").alias("_id"), F.col("print").alias("_print"), "stays", "n").where("NOT stays OR n > 1"), "placed")
+    gone, repeats = light(pick.where("NOT stays").select("_id", "_print")), pick.where("stays").select("_id", "_print")
     mark = F.xxhash64(docs[text].cast("string"))
     known = lambda side: (mark == side["_print"]) & docs[doc_id].cast("long").eqNullSafe(side["_id"])
     kept = docs.join(gone, known(gone), "left_anti")
