@@ -4,6 +4,7 @@ import hashlib
 import itertools
 import random
 import re
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -212,6 +213,22 @@ def test_long_lines_link_within_their_percentage(spark, make):
     assert {d: got[d] for d in want} == want and sum(got.values()) == sum(want.values())
 
 
+def test_line_sketches_bound_differences():
+    rng = random.Random(14)
+    for n in (0, 3, 5, 40, 300, 3000):
+        a = [rng.randrange(97, 123) for _ in range(n)]
+        b = list(a)
+        for _ in range(rng.randrange(6)):
+            if b:
+                b[rng.randrange(len(b))] = 35
+        points = np.array(a + [10] + b, np.uint32)
+        words, bounds = lines.line_sketches(points, np.array([0, n + 1]), np.array([n, 2 * n + 1]))
+        one, two = words[: bounds[1]], words[bounds[1] :]
+        grams = [Counter(tuple(x[k : k + lines.GRAM]) for k in range(n - lines.GRAM + 1)) for x in (a, b)]
+        apart = sum(((grams[0] - grams[1]) + (grams[1] - grams[0])).values())
+        assert len(one) == len(two) and int(np.bitwise_count((one ^ two).view(np.uint64)).sum()) <= apart
+
+
 def test_phrases_equal_brute_force(spark, make):
     rng = random.Random(7)
     word = lambda: rng.choice(["the", "of", "Zeta", "naïve", "x9", "漢字", "q", "unit"])
