@@ -41,8 +41,8 @@ from progression.llm.shared import fresh_path, keep, light, map_arrow, materiali
 WINDOW = 10
 #: Test text per block (a broadcast of about 15 times that); one at a time, so this bounds what is broadcast.
 BLOCK_BYTES = 2 << 20
-#: Text bytes in an index segment.
-SEGMENT_BYTES = 2 << 20
+#: Text bytes in an index segment: a task takes about 100 bytes for each while it makes or searches one.
+SEGMENT_BYTES = 1 << 20
 _SEGMENT = "segment long, doc_ids array<long>, prints array<long>, lengths array<long>, n_words long, n_terms long, terms binary, counts binary, positions binary"
 _FOUND = "segment long, row long, spans array<struct<start:long,end:long>>, items array<string>, near array<string>"
 
@@ -226,13 +226,10 @@ def build_index(docs: DataFrame, doc_id: str = "doc_id", text: str = "text") ->
         serial = TaskContext.get().partitionId() << 32
         for batch in batches:
             ids, prints = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            rows = []
             for at, to, data, offsets in chunks(batch.column(2), SEGMENT_BYTES):
                 hashes, _, _, first = words(data, offsets, ALNUM_WORDS)
-                rows.append(Segment.of_words(ids[at:to], hashes, first).row(serial, prints[at:to]))
+                yield pa.RecordBatch.from_pylist([Segment.of_words(ids[at:to], hashes, first).row(serial, prints[at:to])], schema)
                 serial += 1
-            if rows:
-                yield pa.RecordBatch.from_pylist(rows, schema)
 
     binary = [(c, pa.binary()) for c in ("terms", "counts", "positions")]
     schema = pa.schema([("segment", pa.int64()), ("doc_ids", pa.list_(pa.int64())), ("prints", pa.list_(pa.int64())), ("lengths", pa.list_(pa.int64())), ("n_words", pa.int64()), ("n_terms", pa.int64()), *binary])
