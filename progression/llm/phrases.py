@@ -36,7 +36,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from progression.llm.kernel import ALNUM_WORDS, U, chunks, trim, words
-from progression.llm.shared import fresh_path, keep, light, map_arrow, materialise, scratch, table
+from progression.llm.shared import fresh_path, keep, light, map_arrow, materialise, scratch, small_batches, table
 
 WINDOW = 10
 #: Test text per block (a broadcast of about 15 times that); one at a time, so this bounds what is broadcast.
@@ -310,7 +310,8 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, window: int = WIND
     spark.createDataFrame([], _FOUND).write.parquet(path)
     for phrases in item_blocks(benchmark, block_bytes=block_bytes, window=window):
         held = spark.sparkContext.broadcast(phrases)
-        search(index, held).write.mode("append").parquet(path)
+        with small_batches(spark):
+            search(index, held).write.mode("append").parquet(path)
         held.destroy()
     once = lambda c: F.sort_array(F.array_distinct(F.flatten(F.collect_list(c))))
     hits = spark.read.schema(_FOUND).parquet(path).groupBy("segment", "row").agg(F.sort_array(F.flatten(F.collect_list("spans"))).alias("raw"), once("items").alias("items"), once("near").alias("near"))

@@ -17,6 +17,9 @@ BLANK_CLASS = "[ \\x09-\\x0D]+"
 WORD_CLASS = "[^ \\x09-\\x0D]+"
 #: Rows of a few numbers each (at most 40 bytes, so 20 MB) up to which a table is broadcast; beyond, it is joined by shuffle.
 BROADCAST_ROWS = 500_000
+#: Rows of an Arrow batch while tables are written: texts pass between the engine and its workers in a few MB at a time.
+BATCH_ROWS = 2000
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
 #: Sizes beyond this are the optimizer's way to say that it knows none.
 NO_SIZE = 1 << 60
 
@@ -63,10 +66,22 @@ def keep(df: DataFrame, tag: str) -> DataFrame:
             _scratch.paths.append(held)
 
 
+@contextmanager
+def small_batches(spark: SparkSession):
+    """Arrow batches of ``BATCH_ROWS`` rows at most for what is run inside; the session's own setting holds again after it."""
+    before = spark.conf.get(_BATCH)
+    spark.conf.set(_BATCH, str(BATCH_ROWS) if int(before) <= 0 else str(min(BATCH_ROWS, int(before))))
+    try:
+        yield
+    finally:
+        spark.conf.set(_BATCH, before)
+
+
 def materialise(df: DataFrame, tag: str) -> DataFrame:
     """Write ``df`` to the shared folder and read it back: cuts lineage, survives lost executors."""
     path = fresh_path(df.sparkSession, tag)
-    df.write.parquet(path)
+    with small_batches(df.sparkSession):
+        df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
