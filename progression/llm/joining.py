@@ -266,6 +266,15 @@ def plausible(pairs: DataFrame, sketches: DataFrame, overlap: Callable[[str, str
     return both.where(f"least(size_a, size_b) >= {overlap('size_a', 'size_b')} AND {apart('sketch_a', 'sketch_b')} <= size_a + size_b - 2 * {overlap('size_a', 'size_b')}").select("a", "b")
 
 
+def sides(pairs: DataFrame, table: DataFrame, column: str) -> DataFrame:
+    """``a, b, x, y``: pairs with ``column`` of either node. Of ``table`` (``node, ..``) only the rows in question are shuffled."""
+    nodes = pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct()
+    asked = table.select("node", column).join(light(nodes), "node", "left_semi")
+    left = asked.select(F.col("node").alias("a"), F.col(column).alias("x"))
+    right = asked.select(F.col("node").alias("b"), F.col(column).alias("y"))
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y")
+
+
 def one_each(found: DataFrame, tag: str) -> DataFrame:
     """Write ``found`` with one row for each node; only where nodes repeat, as with repeated ids, are whole rows shuffled."""
     held = materialise(found, tag)

@@ -36,7 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from progression.llm.joining import linked_components, meet, one_each, parity_sketch
+from progression.llm.joining import linked_components, meet, one_each, parity_sketch, sides
 from progression.llm.kernel import SPACE_WORDS, U, chunks, combine, grams, mix, trim, views, words
 from progression.llm.shared import keep, light, map_arrow, materialise, scratch, table
 
@@ -244,7 +244,7 @@ def similar(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
 
 
 def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs (``a, b``) whose sets are similar: two plain joins, which the engine splits where a node is hot."""
+    """The pairs (``a, b``) whose sets are similar."""
 
     def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -253,10 +253,7 @@ def verify(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             trim()
             yield pa.RecordBatch.from_arrays([kept.column(0), kept.column(1)], names=["a", "b"])
 
-    left = sets.select(F.col("node").alias("a"), F.col("members").alias("x"))
-    right = sets.select(F.col("node").alias("b"), F.col("members").alias("y"))
-    both = pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y")
-    return map_arrow(both, check, "a long, b long")
+    return map_arrow(sides(pairs, sets, "members"), check, "a long, b long")
 
 
 def link_components(docs: DataFrame, nodes: DataFrame, size: int = SHINGLE, percent: int = PERCENT) -> DataFrame:
