@@ -58,7 +58,7 @@ def test_comparison_equals_single_predictions(name, spark, small):
     logs.unpersist()
 
 
-@pytest.mark.parametrize("name", ["prediction_connected"])
+@pytest.mark.parametrize("name", ["prediction_connected", "prediction_engaged"])
 def test_prediction_tables_take_few_jobs(name, spark, small):
     sc = spark.sparkContext
     sc.setJobGroup(name, name)
