@@ -16,7 +16,7 @@ def other(spark, small, tmp_path_factory):
     return str(folder)
 
 
-@pytest.mark.parametrize("name", ["bands", "cosine", "model_roundtrip", "simulate_rows", "top_actions", "top_gaps"])
+@pytest.mark.parametrize("name", ["bands", "cosine", "model_roundtrip", "simulate_rows", "top_actions", "top_gaps", "top_moves"])
 def test_rows_follow_the_events(name, spark, small, other):
     rows = lambda folder: sorted(map(tuple, registry.QUERIES[name](spark, folder).collect()), key=str)
     assert rows(small) != rows(other)
