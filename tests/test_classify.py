@@ -1,11 +1,15 @@
 """Classifiers trained together: the least loss, odd strata, and the whole comparison in a bounded number of jobs."""
 
+from pathlib import Path
+
 import numpy as np
 import pytest
 
 from progression import registry
 from progression.operators import classify, measure, predict
 from progression.operators.train import fit
+from progression.plans.planner import plan_text
+from progression.sources.shared import shared_dir
 
 
 def test_slopes_vanish_at_the_coefficients(spark):
@@ -78,3 +82,13 @@ def test_counted_predictions_measure_alike(spark):
     assert measure.accuracy(told).collect() == measure.accuracy(counted, times="count").collect()
     assert measure.weighted_f1(told).collect() == measure.weighted_f1(counted, times="count").collect()
     assert measure.accuracy(told.limit(0)).first().users == 0
+
+
+def test_comparison_plans_the_cutting_of_logs_once(spark, small, monkeypatch):
+    seen = []
+    monkeypatch.setattr(predict, "learn", lambda train, *rest: seen.append(plan_text(train)) or classify.learn(train, *rest))
+    left = lambda: {p.name for p in Path(shared_dir(spark).removeprefix("file://")).glob("*") if p.name.startswith(("logs-", "staged-"))}
+    before = left()
+    assert len(registry.QUERIES["prediction_engaged"](spark, small).collect()) == 19
+    assert len(seen) == 1 and "Scan parquet" in seen[0] and "Window" not in seen[0]
+    assert left() == before
