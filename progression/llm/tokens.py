@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from progression.llm.kernel import _BYTE, U, chunks, mix, powers, trim
-from progression.llm.shared import fresh_path, map_arrow, materialise, small_batches, table
+from progression.llm.shared import fresh_path, map_arrow, materialise, plain_reads, small_batches, table
 
 END_ID = 2
 VOCABULARY = "byte_bpe_50k.json"
@@ -450,7 +450,7 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, shard_tokens: int =
     ordered = body.repartitionByRange("doc_id").sortWithinPartitions("doc_id", F.xxhash64("text"))
     blobs = map_arrow(ordered, encode, "blob binary")
     # The text writer puts a string's bytes out as they are, and one line end behind each file's only row.
-    with small_batches(docs.sparkSession):
+    with small_batches(docs.sparkSession), plain_reads(docs.sparkSession):
         blobs.select(F.col("blob").cast("string").alias("value")).write.option("maxRecordsPerFile", 1).option("lineSep", "\n").text(path)
 
 
