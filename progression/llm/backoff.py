@@ -28,18 +28,19 @@ long text is a block of its own and takes about 150 bytes of a worker a word.
 from __future__ import annotations
 
 import math
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
+from functools import reduce
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from progression.functions.shipping import ship
 from progression.llm.joining import answer
 from progression.llm.kernel import SPACE_WORDS, U, chunks, gaps, grams, pack, ungaps, unpack, words
-from progression.llm.shared import BLANK_CLASS, lower_ascii, materialise, parts_for, table
+from progression.llm.shared import BLANK_CLASS, keep, lower_ascii, materialise, parts_for, scratch, swept, table
 
 ORDER = 3
 ALPHA = 0.4
@@ -47,6 +48,12 @@ ALPHA = 0.4
 BLOCK_WORDS = 1_500_000
 #: Input bytes for each hash range of the count table, at least.
 RANGE_BYTES = 8 << 20
+#: Most ranges of last words that ``score_rows`` counts one after the other, and most shares of the documents that it scores so.
+RANGES, SHARES = 6, 16
+#: Words in the corpus for each of these passes, at least.
+PASS_WORDS = 100_000
+#: Words of a file are written as places in a list of them, up to this size of the list.
+DICTIONARY_BYTES = 16 << 20
 
 
 def _blocks(batches: Iterator[pa.RecordBatch], block_words: int):
@@ -189,39 +196,84 @@ def score(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, leave_out:
     return told.crossJoin(F.broadcast(size)).select("doc_id", "n_words", *[f"n_order{k}" for k in range(1, order + 1)], "n_unseen", F.round(log_score, 4).alias("log_score"))
 
 
-def score_rows(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, leave_out: bool = True) -> DataFrame:
-    """``score`` with a row for each n-gram: counts by hash, joined to exploded n-grams, summed for each document.
+def gram_rows(texts: DataFrame, order: int, last: Callable[[Column], Column] | None = None) -> DataFrame:
+    """``row, at, gram``: a row for each n-gram of hashed texts (``row, w``), or for those with the ``last`` words asked for; ``at`` is the last word's place times ``order``, and the words but one."""
+    places = texts.select("row", "w", F.posexplode("w").alias("pos", "_word"))
+    if last:
+        places = places.where(last(F.col("_word")))
+    places = places.select("row", "w", "pos", F.explode(F.array(*[F.lit(k) for k in range(1, order + 1)])).alias("k")).where("k <= pos + 1")
+    gram = F.lit(None).cast("long")
+    for k in range(1, order + 1):
+        gram = F.when(F.col("k") == k, F.xxhash64(*[F.get("w", F.col("pos") - j) for j in range(k)], F.lit(k))).otherwise(gram)
+    return places.select("row", (F.col("pos").cast("long") * order + F.col("k") - 1).alias("at"), gram.alias("gram"))
+
+
+def gram_totals(texts: DataFrame, order: int, shared: bool, passes: int) -> DataFrame:
+    """``gram, total`` of all n-grams, or of those ``shared`` by several documents, counted one range of last words after the other."""
+    ranges = []
+    for turn in range(passes):
+        rows = gram_rows(texts, order, lambda word, turn=turn: F.pmod(word, F.lit(passes)) == turn)
+        found = rows.groupBy("gram").agg(F.count("*").alias("total"), F.min("row").alias("_first"), F.max("row").alias("_last"))
+        ranges.append(materialise((found.where("_first < _last") if shared else found).select("gram", "total"), "totals"))
+    return reduce(DataFrame.union, ranges)
 
-    Documents count their own n-grams before any meet those of others, so a
-    common n-gram has at most one row a document on its way to the counts, and
-    the join back to them is one of many rows to one, which the engine splits
-    where a key is hot.
+
+def row_scores(texts: DataFrame, totals: DataFrame, order: int, alpha: float, leave_out: bool) -> DataFrame:
+    """``row, partial, u1.., deep`` of the texts with an n-gram in ``totals``.
+
+    ``partial`` is the log score, without the corpus size, of words that some
+    n-gram in ``totals`` ends with; ``deep`` is how many words the longest
+    n-grams of all those have in total.
     """
-    grams_of = F.array(*[F.struct(F.lit(k).alias("k"), F.when(F.col("pos") >= k - 1, F.xxhash64(*[F.get("w", F.col("pos") - j) for j in range(k)], F.lit(k))).alias("gram")) for k in range(1, order + 1)])
-    hashed = F.transform(F.array_remove(F.split(lower_ascii(F.coalesce(F.col("text").cast("string"), F.lit(""))), BLANK_CLASS), ""), lambda x: F.xxhash64(x))
-    texts = materialise(docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long").alias("doc_id"), hashed.alias("w")), "hashed")
-    places = texts.select("row", "w", F.posexplode("w").alias("pos", "_word")).select("row", "pos", F.inline(grams_of)).where("gram IS NOT NULL")
-    own = places.groupBy("row", "gram").agg(F.count("*").alias("own"))
-    totals = own.groupBy("gram").agg(F.sum("own").alias("total"))
-    seen = own.join(totals, "gram").select("row", "gram", (F.col("total") - (F.col("own") if leave_out else F.lit(0))).alias("seen"))
-    counted = places.join(seen, ["row", "gram"]).groupBy("row", "pos").agg(*[F.max(F.when(F.col("k") == k, F.col("seen"))).alias(f"c{k}") for k in range(1, order + 1)])
+    # All that follows the join is per document, so one exchange by document serves it.
+    met = gram_rows(texts, order).join(totals.hint("shuffle_hash"), "gram").repartition("row")
+    own = F.count("*").over(Window.partitionBy("gram", "row")) if leave_out else F.lit(0)
+    seen = met.select("row", F.expr(f"at div {order}").alias("pos"), (F.col("at") % order + 1).alias("k"), (F.col("total") - own).alias("seen"))
+    counted = seen.groupBy("row", "pos").agg(*[F.max(F.when(F.col("k") == k, F.col("seen"))).alias(f"c{k}") for k in range(1, order + 1)])
     before = Window.partitionBy("row").orderBy("pos")
     used = F.lit(0)
     for k in range(1, order + 1):
         used = F.when(F.coalesce(F.col(f"c{k}"), F.lit(0)) > 0, F.lit(k)).otherwise(used)
+    # Where a longer n-gram is used its context is seen too, so the row before is that of the word before.
     ranked = counted.select("row", "pos", used.alias("used"), *[f"c{k}" for k in range(1, order + 1)], *[F.lag(f"c{k}").over(before).alias(f"b{k}") for k in range(1, order)])
-    log = F.when(F.col("used") == 0, math.log(alpha)).when(F.col("used") == 1, F.log(F.col("c1").cast("double")))
+    log = F.when(F.col("used") == 1, F.log(F.col("c1").cast("double")))
     for k in range(2, order + 1):
         log = log.when(F.col("used") == k, F.log(F.col(f"c{k}").cast("double")) - F.log(F.col(f"b{k - 1}").cast("double")))
-    value = (F.least(F.col("pos") + 1, F.lit(order)) - F.greatest("used", F.lit(1))) * math.log(alpha) + log
-    told = ranked.groupBy("row").agg(F.sum(value).alias("partial"), *[F.count_if(F.col("used") == k).alias(f"u{k}") for k in range(order + 1)])
-    size = texts.agg(F.coalesce(F.sum(F.size("w")), F.lit(0)).alias("_size"))
-    none = lambda c: F.coalesce(c, F.lit(0))
-    n = F.size("w").cast("long")
-    others = F.greatest(F.col("_size") - (n if leave_out else F.lit(0)), F.lit(1))
-    score = none("partial") - (none("u1") + none("u0")) * F.log(others.cast("double"))
-    rows = texts.join(told, "row", "left").crossJoin(F.broadcast(size))
-    return rows.select("doc_id", n.alias("n_words"), *[none(f"u{k}").alias(f"n_order{k}") for k in range(1, order + 1)], none("u0").alias("n_unseen"), F.round(score, 4).alias("log_score"))
+    deep = F.least(F.col("pos") + 1, F.lit(order))
+    value = (deep - F.col("used")) * math.log(alpha) + log
+    return ranked.where("used > 0").groupBy("row").agg(F.sum(value).alias("partial"), *[F.count_if(F.col("used") == k).alias(f"u{k}") for k in range(1, order + 1)], F.sum(deep).alias("deep"))
+
+
+def score_rows(docs: DataFrame, order: int = ORDER, alpha: float = ALPHA, leave_out: bool = True, pass_words: int = PASS_WORDS) -> DataFrame:
+    """``score`` with a row for each n-gram: counts by hash, joined to exploded n-grams, summed for each document.
+
+    Not all rows are on disk at a time: n-grams are counted one range of last
+    words after the other, and documents joined back to the counts one share after
+    the other, each a fixed part of the input. With ``leave_out``, only n-grams
+    of several documents have a count left, so others are not kept. Counts are
+    summed before they are shuffled, and the join back to them is one of many
+    rows to one, which the engine splits where a key is hot.
+    """
+    spark = docs.sparkSession
+    hashed = F.transform(F.array_remove(F.split(lower_ascii(F.coalesce(F.col("text").cast("string"), F.lit(""))), BLANK_CLASS), ""), lambda x: F.xxhash64(x))
+    with scratch(spark), swept(spark):
+        texts = docs.select(F.monotonically_increasing_id().alias("row"), F.col("doc_id").cast("long").alias("doc_id"), hashed.alias("w")).withColumn("n", F.size("w").cast("long"))
+        texts = materialise(texts, "hashed", **{"parquet.dictionary.page.size": DICTIONARY_BYTES})
+        size = texts.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
+        ranges, shares = (max(1, min(most, -(-size // pass_words))) for most in (RANGES, SHARES))
+        totals = gram_totals(texts, order, leave_out, ranges)
+        told = [materialise(row_scores(texts.where(F.pmod(F.xxhash64("row"), F.lit(shares)) == turn), totals, order, alpha, leave_out), "told") for turn in range(shares)]
+        rows = texts.select("row", "doc_id", "n").join(reduce(DataFrame.union, told), "row", "left")
+        none = lambda c: F.coalesce(c, F.lit(0))
+        used = [none(f"u{k}") for k in range(1, order + 1)]
+        unseen = F.col("n") - sum(used[1:], used[0])
+        # Words from the last one of the first n-gram on have all orders, those before it one for each word.
+        start = F.least(F.col("n"), F.lit(order - 1))
+        deep = (F.col("n") - start) * order + (start * (start + 1) / 2).cast("long") - none("deep")
+        others = F.greatest(F.lit(size) - (F.col("n") if leave_out else F.lit(0)), F.lit(1))
+        score = none("partial") + deep * math.log(alpha) - (used[0] + unseen) * F.log(others.cast("double"))
+        found = rows.select("doc_id", F.col("n").alias("n_words"), *[u.alias(f"n_order{k}") for k, u in enumerate(used, 1)], unseen.alias("n_unseen"), F.round(score, 4).alias("log_score"))
+        return keep(found, "row-scores")
 
 
 def op1_backoff_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
